@@ -5,13 +5,25 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pagesieve.llm import block_names, chat_windows, simhash, url_rules
+from pagesieve.llm import block_names, byte_bpe, chat_windows, mpeg_audio, recompression, simhash, url_rules
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_mpeg_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mpeg_audio.digest(mpeg_audio.parse_media(mpeg_audio.store(_table(spark, sf_dir, "documents"))))
+
+
+def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from pagesieve import _tokenizer_assets
+
+    ranks = byte_bpe.read_ranks(_tokenizer_assets.path("byte_bpe_50k.tiktoken"))
+    coded = byte_bpe.encode(_table(spark, sf_dir, "documents"), ranks, _tokenizer_assets.PATTERN)
+    return byte_bpe.digest(byte_bpe.decode(coded, ranks))
+
+
 def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_groups(_table(spark, sf_dir, "documents")).select("doc_id", "fingerprint", "component_id")
 
@@ -33,7 +45,12 @@ def op8_block_names(spark: SparkSession, sf_dir: str) -> DataFrame:
     return block_names.exact_groups(_table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op4_simhash, op5_chat, op7_url_rules, op8_block_names)}
+def op9_recompression(spark: SparkSession, sf_dir: str) -> DataFrame:
+    made = recompression.remove_repeats(_table(spark, sf_dir, "documents"))
+    return made.select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
+
+
+QUERIES = {f.__name__: f for f in (op1_mpeg_audio, op3_byte_bpe, op4_simhash, op5_chat, op7_url_rules, op8_block_names, op9_recompression)}
 
 ORACLES = {
     "op7_url_rules": r"""
