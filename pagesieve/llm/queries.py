@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pagesieve.llm import block_names, byte_bpe, chat_windows, mpeg_audio, recompression, simhash, url_rules
+from pagesieve.llm import block_names, byte_bpe, chat_windows, mpeg_audio, recompression, simhash, toxicity, url_rules
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -37,6 +37,11 @@ def op5_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     return back.select("conv_id", "n_turns", digest("transcript").alias("turns_sha256"), F.length("targets").cast("long").alias("loss_chars"), digest("targets").alias("loss_sha256"), "formatted_chars")
 
 
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    labels = _table(spark, sf_dir, "labels").select("doc_id", "toxic")
+    return toxicity.judge(_table(spark, sf_dir, "documents"), labels)
+
+
 def op7_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_rules.judge(_table(spark, sf_dir, "pages")).select("page_id", "host", "path", "rule", "verdict")
 
@@ -50,7 +55,7 @@ def op9_recompression(spark: SparkSession, sf_dir: str) -> DataFrame:
     return made.select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
 
 
-QUERIES = {f.__name__: f for f in (op1_mpeg_audio, op3_byte_bpe, op4_simhash, op5_chat, op7_url_rules, op8_block_names, op9_recompression)}
+QUERIES = {f.__name__: f for f in (op1_mpeg_audio, op3_byte_bpe, op4_simhash, op5_chat, op6_toxicity, op7_url_rules, op8_block_names, op9_recompression)}
 
 ORACLES = {
     "op7_url_rules": r"""
