@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pagesieve.llm import block_names, byte_bpe, chat_windows, mpeg_audio, recompression, simhash, toxicity, url_rules
+from pagesieve.llm import block_names, byte_bpe, chat_windows, licenses, mixing, mpeg_audio, recompression, simhash, toxicity, url_rules
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -16,6 +16,10 @@ def op1_mpeg_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mpeg_audio.digest(mpeg_audio.parse_media(mpeg_audio.store(_table(spark, sf_dir, "documents"))))
 
 
+def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(_table(spark, sf_dir, "documents"))
+
+
 def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from pagesieve import _tokenizer_assets
 
@@ -55,7 +59,11 @@ def op9_recompression(spark: SparkSession, sf_dir: str) -> DataFrame:
     return made.select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
 
 
-QUERIES = {f.__name__: f for f in (op1_mpeg_audio, op3_byte_bpe, op4_simhash, op5_chat, op6_toxicity, op7_url_rules, op8_block_names, op9_recompression)}
+def op10_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan(_table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_mpeg_audio, op2_mixing, op3_byte_bpe, op4_simhash, op5_chat, op6_toxicity, op7_url_rules, op8_block_names, op9_recompression, op10_licenses)}
 
 ORACLES = {
     "op7_url_rules": r"""
