@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import pickle
 import tempfile
 import uuid
 
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 
 
@@ -33,3 +35,23 @@ def materialise(df: DataFrame) -> DataFrame:
     target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(target)
     return spark.read.schema(df.schema).parquet(path)
+
+
+class Shared:
+    """A value sent to all tasks once, pickled so that workers need no copy of this package.
+
+    For values whose size has been checked, or is bounded by their kind.
+    """
+
+    def __init__(self, spark: SparkSession, value):
+        self._sent = spark.sparkContext.broadcast(cloudpickle.dumps(value))
+        self._held = None
+
+    @property
+    def value(self):
+        if self._held is None:
+            self._held = (pickle.loads(self._sent.value),)
+        return self._held[0]
+
+    def __getstate__(self):
+        return {"_sent": self._sent, "_held": None}
