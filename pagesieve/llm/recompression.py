@@ -6,8 +6,9 @@ a "right" symbol, where a symbol's side is a bit of its name. Names are made fro
 names alone, so equal substrings get equal symbols everywhere, but near their ends.
 Each symbol carries the stretch of words that its parse depends on; where that
 stretch lies within a window of ``window`` words, every copy of the window has
-the symbol. The anchor of a window is the smallest such name on the highest level
-that has one (single words always qualify), so equal windows have equal anchors.
+the symbol. A window takes the symbol of the smallest name on the highest level that
+has one (single words always qualify); its anchor is the name of the words of that
+symbol's stretch, so equal windows have equal anchors.
 
 Spark deals the anchors by name and finds those of two documents or more; only
 windows with such an anchor are dealt again, by a 128-bit name of all their words,
@@ -34,6 +35,8 @@ from pagesieve.storage import materialise
 #: ROUNDS must stay under half a window.
 WINDOW, ROUNDS, CHUNK_BYTES = 13, 2, 4 << 20
 LAST = (1 << 63) - 1
+#: Bits that tell a symbol's place in its chunk, the same in every chunk.
+PLACES = (1 << 28) - 1
 #: Odd multipliers of the mixing steps, fixed values.
 MIX = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93)
 
@@ -118,6 +121,8 @@ def anchors(words, docs, window: int = WINDOW, rounds: int = ROUNDS):
     for _ in range(rounds):
         level = level.runs().pairs()
         levels.append(level)
+    if n > PLACES:
+        raise ValueError("too many words in one chunk")
     out, todo = np.zeros(n, np.uint64), whole.copy()
     for level in reversed(levels):
         m = len(level.names)
@@ -130,25 +135,46 @@ def anchors(words, docs, window: int = WINDOW, rounds: int = ROUNDS):
         first, stop = counted[i], ended[i + window]
         size = stop - first
         i, first, stop, size = (x[size > 0] for x in (i, first, stop, size))
-        tables = [level.names]
+        # the smallest name, the first of equal ones; the low bits tell which symbol it is
+        tables = [(level.names & np.uint64(~PLACES & (1 << 64) - 1)) | np.arange(m, dtype=np.uint64)]
         while 2 << (len(tables) - 1) <= int(size.max(initial=0)):
             step = 1 << (len(tables) - 1)
             tables.append(np.minimum(tables[-1][:-step], tables[-1][step:]))
         power = np.zeros(len(size), np.int64)
         for k in range(1, len(tables)):
             power[size >= 1 << k] = k
+        chosen = np.zeros(len(size), np.int64)
         for k, table in enumerate(tables):
             mine = power == k
-            out[i[mine]] = np.minimum(table[first[mine]], table[stop[mine] - (1 << k)])
-        # a name says its level, so a word and a pair are never taken for one another
+            chosen[mine] = np.minimum(table[first[mine]], table[stop[mine] - (1 << k)]) & np.uint64(PLACES)
+        used = np.zeros(m, bool)
+        used[chosen] = True
+        at = np.flatnonzero(used)
+        named = np.zeros(m, np.uint64)
+        named[at] = _name_stretches(words, level.low[at], level.high[at])
+        out[i] = named[chosen]
         todo[i] = False
     return out, whole
 
 
+def _name_stretches(words, low, high):
+    """Names of the words low ... high-1, all stretches at once."""
+    import numpy as np
+
+    size = high - low
+    out = size.astype(np.uint64)
+    for j in range(int(size.max(initial=0))):
+        has = np.flatnonzero(size > j)
+        out[has] = _mix(out[has] * np.uint64(MIX[2]) + words[low[has] + j])
+    return out
+
+
 class Chunk:
     """The words of the documents of a chunk, in order of their ids."""
 
     def __init__(self, table, buckets: int, window: int, rounds: int):
+        from itertools import chain
+
         import numpy as np
         import xxhash
 
@@ -160,7 +186,7 @@ class Chunk:
         self.words = [(texts[i] or b"").split() for i in order]
         self.counts = np.array(list(map(len, self.words)), np.int64)
         total = int(self.counts.sum())
-        self.names = np.fromiter((h for ws in self.words for h in map(xxhash.xxh64_intdigest, ws)), np.uint64, total)
+        self.names = np.fromiter(map(xxhash.xxh64_intdigest, chain.from_iterable(self.words)), np.uint64, total)
         self.doc_of = np.repeat(np.arange(len(self.rows)), self.counts)
         self.buckets, self.window = buckets, window
         # a window lies in one row: two rows with one id are one document, but not one text
