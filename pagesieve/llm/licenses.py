@@ -4,8 +4,9 @@ A text is looked at whole, by blocks between empty lines, by lines and by senten
 unit is normalised (lower case, anything but letters and digits a space) and becomes
 the set of its word bigrams. With A the unit's bigrams and B a template's, Dice is
 2|A and B| / (|A| + |B|), at most 2 min / (|A| + |B|), so it can reach a threshold t only if
-|A| lies between t/(2-t) |B| and (2-t)/t |B|; other templates are never compared. The
-templates are a constant of the plan, so nothing is shuffled before units have matched.
+|A| lies between t/(2-t) |B| and (2-t)/t |B|; other templates are never compared. It must also
+share t(|A| + |B|)/2 bigrams, and as a unit's bigrams are its text's, texts that share fewer
+with every template, at the least |A|, are not cut up at all. The templates are a constant of the plan, so nothing is shuffled before units have matched.
 
 Defined cases: a null text counts as empty; a text of under two words has no bigrams and matches
 nothing; of templates that are equally near the one with more bigrams wins, then the first
@@ -91,6 +92,37 @@ def _template_rows(templates: dict[str, str], threshold: float) -> Column:
     return F.array(*rows)
 
 
+def shared_bound(n: int, threshold: float) -> int:
+    """The fewest bigrams that a set must share with ``n`` to reach the threshold, whatever its size."""
+    return ceil(threshold * (size_bounds(n, threshold)[0] + n) / 2 - 1e-9)
+
+
+def _words(text: Column) -> Column:
+    return F.split(F.trim(F.regexp_replace(F.lower(text), r"[^\p{L}\p{N}]+", " ")), " ")
+
+
+def _pairs(words: Column) -> Column:
+    n = F.greatest(F.size(words) - 1, F.lit(0))
+    return F.zip_with(F.slice(words, 1, n), F.slice(words, 2, n), lambda a, b: F.concat(a, F.lit(" "), b))
+
+
+def _once(value: Column, condition) -> Column:
+    """Rows whose ``value`` meets the condition; it is computed once, where a filter over a projection would do so twice."""
+    return F.explode(F.filter(F.array(value), condition))
+
+
+def _with_enough(texts: DataFrame, templates: dict[str, str], threshold: float, least: int) -> DataFrame:
+    """Texts that share as many bigrams with a template as any of their units needs; a unit's bigrams are its text's."""
+    grams = {name: g for name, t in templates.items() if (g := bigrams_of(t))}
+    every = sorted({x for g in grams.values() for x in g})
+    fewest = min(shared_bound(len(g), threshold) for g in grams.values())
+    rows = texts.select("doc_id", "t", _once(_words(F.col("t")), lambda w: F.size(w) > least).alias("w"))
+    shared = F.array_distinct(F.filter(_pairs(F.col("w")), lambda x: x.isin(every)))
+    rows = rows.select("doc_id", "t", _once(shared, lambda s: F.size(s) >= fewest).alias("shared"))
+    needs = F.array(*(F.struct(F.lit(shared_bound(len(g), threshold)).alias("need"), F.array(*map(F.lit, g)).alias("grams")) for g in grams.values()))
+    return rows.where(F.exists(needs, lambda t: F.size(F.array_intersect("shared", t["grams"])) >= t["need"])).select("doc_id", "t")
+
+
 def scan(docs: DataFrame, templates: dict[str, str] = TEMPLATES, threshold: float = THRESHOLD, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, license, dice, unit, n_matches: the nearest template of each document, null where none reaches the threshold."""
     sizes = [len(g) for t in templates.values() if (g := bigrams_of(t))]
@@ -100,7 +132,9 @@ def scan(docs: DataFrame, templates: dict[str, str] = TEMPLATES, threshold: floa
     if not sizes:
         return ids.distinct().select("doc_id", F.lit(None).cast("string").alias("license"), F.lit(None).cast("double").alias("dice"), F.lit(None).cast("string").alias("unit"), F.lit(0).cast("long").alias("n_matches"))
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
-    cut = docs.select(F.col(id_col).alias("doc_id"), text.alias("t")).select("doc_id", "t", F.split("t", SENTENCE_END).alias("s"), F.split("t", LINE).alias("l"), F.split("t", BLOCK).alias("b"))
+    held = _template_rows(templates, threshold)
+    texts = _with_enough(docs.select(F.col(id_col).alias("doc_id"), text.alias("t")), templates, threshold, least)
+    cut = texts.select("doc_id", "t", F.split("t", SENTENCE_END).alias("s"), F.split("t", LINE).alias("l"), F.split("t", BLOCK).alias("b"))
     # where two ways of cutting give the same pieces, one is enough
     named = lambda c, kind: F.transform(c, lambda x: F.struct(F.lit(kind).alias("unit"), x.alias("x")))
     none = F.array().cast("array<struct<unit:string,x:string>>")
@@ -110,11 +144,9 @@ def scan(docs: DataFrame, templates: dict[str, str] = TEMPLATES, threshold: floa
         F.when((F.size("b") != F.size("l")) & (F.size("b") > 1), named(F.col("b"), "block")).otherwise(none),
         F.when(F.size("s") > 1, named(F.array("t"), "document")).otherwise(none),
     )
-    rows = cut.select("doc_id", F.explode(units).alias("u")).select("doc_id", "u.unit", F.trim(F.regexp_replace(F.lower("u.x"), r"[^\p{L}\p{N}]+", " ")).alias("x"))
-    rows = rows.select("doc_id", "unit", F.split("x", " ").alias("w")).where(F.size("w") > least)
-    pairs = F.zip_with(F.slice("w", 1, F.size("w") - 1), F.slice("w", 2, F.size("w") - 1), lambda a, b: F.concat(a, F.lit(" "), b))
-    rows = rows.select("doc_id", "unit", F.array_distinct(pairs).alias("grams")).where(F.size("grams").between(least, most))
-    fits = F.filter(_template_rows(templates, threshold), lambda t: F.size("grams").between(t["low"], t["high"]))
+    rows = cut.select("doc_id", F.explode(units).alias("u")).select("doc_id", "u.unit", _once(_words(F.col("u.x")), lambda w: F.size(w) > least).alias("w"))
+    rows = rows.select("doc_id", "unit", _once(F.array_distinct(_pairs(F.col("w"))), lambda g: F.size(g).between(least, most)).alias("grams"))
+    fits = F.filter(held, lambda t: F.size("grams").between(t["low"], t["high"]))
     rows = rows.select("doc_id", "unit", "grams", F.explode(fits).alias("t"))
     dice = F.lit(2.0) * F.size(F.array_intersect("grams", "t.grams")) / (F.size("grams") + F.col("t.n"))
     rows = rows.select("doc_id", "unit", dice.alias("dice"), F.col("t.n").alias("n"), F.col("t.name").alias("name")).where(F.col("dice") >= threshold)
