@@ -4,7 +4,8 @@ Documents are taken in chunks of about CHUNK_BYTES. A chunk lists its distinct
 pre-tokens once, and for every position the place of its pre-token in that list, the
 commonest first, so positions cost little more than a byte. The listed words are
 dealt by word, every distinct word is encoded once, and the ids go back to the chunks,
-which put them at their positions. A word comes at most once from each chunk, so
+which put them at their positions. The texts are split twice, once for the lists and once for the
+positions, which is cheaper than moving the positions twice. A word comes at most once from each chunk, so
 the commonest word is no hot key. Decoding joins the table of token bytes, which
 has one row for each id of the vocabulary and is therefore sent to all tasks.
 
@@ -20,13 +21,17 @@ from __future__ import annotations
 
 import base64
 import hashlib
+from collections import defaultdict
+from itertools import chain, count
 
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pagesieve.llm.packing import pack_numbers, spans_to_indices, unpack_numbers, worker_cache
+from pagesieve.storage import Shared, materialise
 
-CHUNK_BYTES = 6 << 20
+CHUNK_BYTES = 10 << 20
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -34,20 +39,52 @@ def read_ranks(path: str) -> dict[bytes, int]:
         return {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
 
 
-def _chunks(batches, size: int):
-    """Lists of (id, text) with about ``size`` characters, whatever the batches."""
-    held, n = [], 0
+class _Chunk:
+    """Pre-tokens of the documents of a chunk, by their place in the list of distinct ones."""
+
+    def __init__(self):
+        self.places: dict[str, int] = defaultdict(count().__next__)
+        self.keys, self.counts, self.flat, self.size = [], [], [], 0
+
+    def add(self, key, text: str, find) -> None:
+        import numpy as np
+
+        words = find(text)
+        self.keys.append(key)
+        self.counts.append(len(words))
+        self.flat.append(np.fromiter(map(self.places.__getitem__, words), np.int32, len(words)))
+        self.size += len(text) + 1
+
+
+def _chunks(batches, size: int, find):
+    """Chunks of about ``size`` characters, whatever the batches."""
+    held = _Chunk()
     for batch in batches:
         for key, text in zip(batch.column(0), batch.column(1), strict=True):
-            held.append((key.as_py(), text.as_py() or ""))
-            n += len(held[-1][1]) + 1
-            if n >= size:
+            held.add(key.as_py(), text.as_py() or "", find)
+            if held.size >= size:
                 yield held
-                held, n = [], 0
-    if held:
+                held = _Chunk()
+    if held.keys:
         yield held
 
 
+def _pack_ranks(ranks) -> bytes:
+    """Two halves of 16 bits, the low ones nearly incompressible, the high ones nearly all zero."""
+    import numpy as np
+
+    low, high = (zstandard.compress((ranks >> k & 0xFFFF).astype("<u2").tobytes(), level) for k, level in ((0, 9), (16, 3)))
+    return len(low).to_bytes(8, "big") + low + high
+
+
+def _unpack_ranks(packed: bytes):
+    import numpy as np
+
+    n = int.from_bytes(packed[:8], "big")
+    low, high = (np.frombuffer(zstandard.decompress(x), "<u2").astype(np.int32) for x in (packed[8 : 8 + n], packed[8 + n :]))
+    return low | high << 16
+
+
 def _bucket_of(words: list[bytes], buckets: int):
     import numpy as np
     import xxhash
@@ -56,7 +93,7 @@ def _bucket_of(words: list[bytes], buckets: int):
 
 
 def _pack_words(words: list[bytes]) -> tuple[bytes, bytes]:
-    return pack_numbers(list(map(len, words))), b"".join(words)
+    return pack_numbers(list(map(len, words))), zstandard.compress(b"".join(words), 3)
 
 
 def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, id_col: str = "doc_id", text_col: str = "text", chunk_bytes: int = CHUNK_BYTES, buckets: int | None = None) -> DataFrame:
@@ -64,47 +101,54 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, id_col: str =
     spark = docs.sparkSession
     kind = docs.schema[id_col].dataType.simpleString()
     buckets = buckets or 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))
-    table = spark.sparkContext.broadcast(ranks)  # as large as the vocabulary
-    flow = f"route int, chunk long, keys array<{kind}>, places binary, a binary, b binary"
+    table = Shared(spark, ranks)  # as large as the vocabulary
+    id_type = "<u2" if max(ranks.values(), default=0) < 1 << 16 else "<u4"
+    listed_row, frame_row = "route int, chunk long, places binary, a binary, b binary", f"chunk long, keys array<{kind}>, counts binary, ranks binary, listed long"
 
-    def list_words(batches):
+    def read_chunks(batches):
         import numpy as np
-        import pyarrow as pa
         import regex
         from pyspark import TaskContext
 
         find = regex.compile(pattern).findall
         part = TaskContext.get().partitionId()
-        schema = None
-        for k, held in enumerate(_chunks(batches, chunk_bytes)):
-            seen: dict[str, int] = {}
-            place = seen.setdefault
-            counts, flat = [], []
-            for _, text in held:
-                words = find(text)
-                counts.append(len(words))
-                flat.append(np.fromiter((place(w, len(seen)) for w in words), np.int64, len(words)))
-            flat = np.concatenate(flat)
-            uses = np.bincount(flat, minlength=len(seen))
-            order = np.argsort(-uses, kind="stable")
-            rank = np.empty(len(seen), np.int64)
-            rank[order] = np.arange(len(seen))
-            listed = list(map(str.encode, seen))
-            sign = hashlib.blake2b(repr((part, k, len(held))).encode(), digest_size=8)
-            for key, text in held:
-                sign.update(repr((key, len(text))).encode())
-            chunk = int.from_bytes(sign.digest(), "big", signed=True)
-            rows = [(chunk % buckets, chunk, [key for key, _ in held], pack_numbers(counts), pack_numbers(rank[flat]), len(seen).to_bytes(8, "big"))]
+        for k, held in enumerate(_chunks(batches, chunk_bytes, find)):
+            flat = np.concatenate(held.flat)
+            held.flat = None
+            listed = list(map(str.encode, held.places))
+            uses = np.bincount(flat, minlength=len(listed))
+            # the commonest first; equally common ones in order of their text, which compresses well
+            order = np.array(sorted(range(len(listed)), key=listed.__getitem__), np.int64)
+            order = order[np.argsort(-uses[order], kind="stable")]
+            rank = np.empty(len(listed), np.int32)
+            rank[order] = np.arange(len(listed), dtype=np.int32)
+            sign = hashlib.blake2b(repr((part, k)).encode(), digest_size=8)
+            for key, n in zip(held.keys, held.counts, strict=True):
+                sign.update(repr((key, n)).encode())
+            yield int.from_bytes(sign.digest(), "big", signed=True), held, listed, rank, flat
+
+    def list_words(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        for chunk, _, listed, rank, _ in read_chunks(batches):
             home = _bucket_of(listed, buckets)
             by_home = np.argsort(home, kind="stable")
             edges = np.searchsorted(home[by_home], np.arange(buckets + 1, dtype=np.uint64))
+            rows = []
             for bucket in np.flatnonzero(np.diff(edges)):
                 mine = by_home[edges[bucket] : edges[bucket + 1]]
                 mine = mine[np.argsort(rank[mine])]
-                rows.append((int(bucket), chunk, None, pack_numbers(np.diff(rank[mine], prepend=0)), *_pack_words([listed[i] for i in mine])))
-            schema = schema or pa.schema([("route", pa.int32()), ("chunk", pa.int64()), ("keys", pa.list_(batch_type[0])), ("places", pa.binary()), ("a", pa.binary()), ("b", pa.binary())])
-            for at in range(0, len(rows), 64):
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows[at : at + 64], strict=True), schema.types, strict=True)], schema=schema)
+                rows.append((int(bucket), chunk, pack_numbers(np.diff(rank[mine], prepend=0)), *_pack_words([listed[i] for i in mine])))
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.int64(), *[pa.binary()] * 3), strict=True)], ["route", "chunk", "places", "a", "b"])
+
+    def frame_chunks(batches):
+        import pyarrow as pa
+
+        for chunk, held, listed, rank, flat in read_chunks(batches):
+            columns = [pa.array([chunk], pa.int64()), pa.array([held.keys], pa.list_(key_type)), pa.array([pack_numbers(held.counts)], pa.binary()), pa.array([_pack_ranks(rank[flat])], pa.binary()), pa.array([len(listed)], pa.int64())]
+            yield pa.RecordBatch.from_arrays(columns, ["chunk", "keys", "counts", "ranks", "listed"])
 
     def name_words(group):
         import numpy as np
@@ -113,97 +157,109 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, id_col: str =
 
         coder = worker_cache(("bpe", len(table.value), pattern), lambda: tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=table.value, special_tokens={}))
         known: dict[bytes, list[int]] = {}
-        columns = {name: group.column(name).to_pylist() for name in ("keys", "a", "b")}
         a, b = [], []
-        for keys, sizes, joined in zip(columns["keys"], columns["a"], columns["b"], strict=True):
-            if keys is not None:
-                a.append(sizes)
-                b.append(joined)
-                continue
-            ends = np.cumsum(unpack_numbers(sizes).astype(np.int64)).tolist()
+        for sizes, joined in zip(group.column("a").to_pylist(), group.column("b").to_pylist(), strict=True):
+            ends, joined = np.cumsum(unpack_numbers(sizes).astype(np.int64)).tolist(), zstandard.decompress(joined)
             words = [joined[i:j] for i, j in zip([0, *ends], ends, strict=False)]
             new = [w for w in words if w not in known]
-            known.update(zip(new, coder.encode_ordinary_batch([w.decode() for w in new], num_threads=1), strict=True))
+            known.update((w, coder.encode_ordinary(w.decode())) for w in new)
             found = [known[w] for w in words]
             a.append(pack_numbers(list(map(len, found))))
-            b.append(np.fromiter((i for ids in found for i in ids), np.uint32).tobytes())
-        return group.set_column(4, "a", pa.array(a, pa.binary())).set_column(5, "b", pa.array(b, pa.binary()))
+            b.append(zstandard.compress(np.fromiter(chain.from_iterable(found), id_type).tobytes(), 3))
+        return pa.Table.from_arrays([group.column("route"), group.column("chunk"), group.column("places"), pa.array(a, pa.binary()), pa.array(b, pa.binary())], ["route", "chunk", "places", "a", "b"])
 
-    def put_back(group):
+    def put_back(frame, named):
         import numpy as np
         import pyarrow as pa
 
-        columns = {name: group.column(name).to_pylist() for name in ("keys", "places", "a", "b")}
-        frame = [i for i, keys in enumerate(columns["keys"]) if keys is not None]
         if len(frame) != 1:
             raise RuntimeError(f"a chunk has {len(frame)} frames; was its input recomputed in another order?")
-        (frame,) = frame
-        keys, counts = columns["keys"][frame], unpack_numbers(columns["places"][frame]).astype(np.int64)
-        flat, listed = unpack_numbers(columns["a"][frame]).astype(np.int64), int.from_bytes(columns["b"][frame], "big")
+        keys, counts = frame.column("keys")[0].values, unpack_numbers(frame.column("counts")[0].as_py()).astype(np.int64)
+        flat, listed = _unpack_ranks(frame.column("ranks")[0].as_py()), frame.column("listed")[0].as_py()
         starts, sizes, pools, base = np.full(listed, -1, np.int64), np.zeros(listed, np.int64), [], 0
-        for i, places in enumerate(columns["places"]):
-            if i != frame:
-                mine, n = np.cumsum(unpack_numbers(places).astype(np.int64)), unpack_numbers(columns["a"][i]).astype(np.int64)
-                starts[mine], sizes[mine] = base + np.cumsum(n) - n, n
-                pools.append(np.frombuffer(columns["b"][i], np.uint32))
-                base += len(pools[-1])
+        for places, lengths, ids in zip(*(named.column(c).to_pylist() for c in ("places", "a", "b")), strict=True):
+            mine, n = np.cumsum(unpack_numbers(places).astype(np.int64)), unpack_numbers(lengths).astype(np.int64)
+            starts[mine], sizes[mine] = base + np.cumsum(n) - n, n
+            pools.append(np.frombuffer(zstandard.decompress(ids), id_type))
+            base += len(pools[-1])
         if (starts < 0).any():
             raise RuntimeError("words of a chunk did not come back; was its input recomputed in another order?")
-        pool = np.concatenate(pools) if pools else np.zeros(0, np.uint32)
-        ids = pool[spans_to_indices(starts[flat], sizes[flat])].astype(np.int32)
+        pool = np.concatenate(pools) if pools else np.zeros(0, id_type)
+        step = 1 << 19  # gathered piece by piece, as the indices take more room than the ids
+        ids = [pool[spans_to_indices(starts[part], sizes[part])].astype(np.int32) for part in (flat[k : k + step] for k in range(0, len(flat), step))]
         word_ends = np.concatenate(([0], np.cumsum(sizes[flat])))
         edges = word_ends[np.concatenate(([0], np.cumsum(counts)))]
+        ids = np.concatenate(ids) if ids else np.zeros(0, np.int32)
         lists = pa.ListArray.from_arrays(pa.array(edges, pa.int32()), pa.array(ids, pa.int32()))
-        return pa.Table.from_arrays([pa.array(keys, group.schema.field("keys").type.value_type), lists], ["doc_id", "ids"])
+        return pa.Table.from_arrays([keys.cast(key_type), lists], ["doc_id", "ids"])
 
     from pyspark.sql.pandas.types import to_arrow_type
 
-    batch_type = [to_arrow_type(docs.schema[id_col].dataType)]
+    key_type = to_arrow_type(docs.schema[id_col].dataType)
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    named = rows.mapInArrow(list_words, flow).groupBy("route").applyInArrow(name_words, flow)
-    return named.groupBy("chunk").applyInArrow(put_back, f"doc_id {kind}, ids array<int>")
+    if "Exchange" in rows._jdf.queryExecution().executedPlan().toString():
+        rows = materialise(rows)  # both passes over it have to see the same chunks
+    named = rows.mapInArrow(list_words, listed_row).groupBy("route").applyInArrow(name_words, listed_row)
+    frames = rows.mapInArrow(frame_chunks, frame_row)
+    return frames.groupBy("chunk").cogroup(named.groupBy("chunk")).applyInArrow(put_back, f"doc_id {kind}, ids array<int>")
+
+
+class TokenBytes:
+    """The table of token bytes, laid out for gathering."""
+
+    def __init__(self, ranks: dict[bytes, int]):
+        import numpy as np
+
+        ordered = sorted(ranks.items(), key=lambda x: x[1])
+        self.sizes = np.zeros(max(ranks.values(), default=-1) + 1, np.int64)
+        self.sizes[[i for _, i in ordered]] = [len(b) for b, _ in ordered]
+        self.starts = np.cumsum(self.sizes) - self.sizes
+        self.joined = np.frombuffer(b"".join(b for b, _ in ordered), np.uint8)
+
+    def of(self, column):
+        """The bytes of each list of ids of an Arrow column, null for a null list."""
+        import numpy as np
+
+        for k in range(0, len(column), 64):
+            part = column.slice(k, 64)
+            ids = part.flatten().to_numpy(zero_copy_only=False)
+            raw = self.joined[spans_to_indices(self.starts[ids], self.sizes[ids])].tobytes()
+            counts = np.asarray(part.value_lengths().fill_null(0))
+            ends = np.concatenate(([0], np.cumsum(self.sizes[ids])))[np.cumsum(counts)].tolist()
+            yield from (raw[i:j] if there else None for i, j, there in zip([0, *ends], ends, part.is_valid().to_pylist(), strict=False))
 
 
 def decode(rows: DataFrame, ranks: dict[bytes, int], ids_col: str = "ids", out_col: str = "decoded") -> DataFrame:
     """All columns of ``rows`` and ``out_col`` (binary): the bytes of the ids, null for null ids."""
-    import numpy as np
     from pyspark.sql import types as T
 
-    ordered = sorted(ranks.items(), key=lambda x: x[1])
-    sizes = np.zeros(max(ranks.values(), default=-1) + 1, np.int64)
-    sizes[[i for _, i in ordered]] = [len(b) for b, _ in ordered]
-    table = rows.sparkSession.sparkContext.broadcast((np.cumsum(sizes) - sizes, sizes, np.frombuffer(b"".join(b for b, _ in ordered), np.uint8)))
+    table = Shared(rows.sparkSession, TokenBytes(ranks))  # as large as the vocabulary
     kept = [f for f in rows.schema.fields if f.name != out_col]
 
     def each(batches):
         import pyarrow as pa
 
-        starts, sizes, joined = table.value
         for batch in batches:
-            column = batch.column(batch.schema.get_field_index(ids_col))
-            out = []
-            for k in range(0, len(column), 256):
-                part = column.slice(k, 256)
-                ids = part.flatten().to_numpy(zero_copy_only=False).astype(np.int64)
-                raw = joined[spans_to_indices(starts[ids], sizes[ids])].tobytes()
-                counts = np.asarray(part.value_lengths().fill_null(0))
-                ends = np.concatenate(([0], np.cumsum(sizes[ids])))[np.cumsum(counts)].tolist()
-                out += [raw[i:j] if there else None for i, j, there in zip([0, *ends], ends, part.is_valid().to_pylist(), strict=False)]
-            yield pa.RecordBatch.from_arrays([batch.column(f.name) for f in kept] + [pa.array(out, pa.binary())], [f.name for f in kept] + [out_col])
+            out = pa.array(table.value.of(batch.column(batch.schema.get_field_index(ids_col))), pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column(f.name) for f in kept] + [out], [f.name for f in kept] + [out_col])
 
     return rows.select(*(f.name for f in kept)).mapInArrow(each, T.StructType([*kept, T.StructField(out_col, T.BinaryType())]))
 
 
-def digest(rows: DataFrame) -> DataFrame:
-    """doc_id, n_tokens, ids_sha256 (of little-endian unsigned 32-bit integers), decoded_sha256."""
+def decoded_digest(rows: DataFrame, ranks: dict[bytes, int]) -> DataFrame:
+    """doc_id, n_tokens, ids_sha256 (of little-endian unsigned 32-bit integers), decoded_sha256 of ``rows`` (doc_id, ids)."""
     kind = rows.schema["doc_id"].dataType.simpleString()
+    table = Shared(rows.sparkSession, TokenBytes(ranks))  # as large as the vocabulary
 
     def each(batches):
         import numpy as np
         import pyarrow as pa
 
+        sign = lambda b: hashlib.sha256(b).hexdigest()
         for batch in batches:
-            ids = [hashlib.sha256(x.values.to_numpy(zero_copy_only=False).astype("<u4").tobytes()).hexdigest() for x in batch.column(1)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.asarray(batch.column(1).value_lengths()), pa.int64()), pa.array(ids, pa.string()), batch.column(2)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+            lists = batch.column(1)
+            ids = pa.array((sign(x.values.to_numpy(zero_copy_only=False).astype("<u4").tobytes()) for x in lists), pa.string())
+            decoded = pa.array(map(sign, table.value.of(lists)), pa.string())
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.asarray(lists.value_lengths()), pa.int64()), ids, decoded], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
-    return rows.select("doc_id", "ids", F.sha2("decoded", 256).alias("decoded_sha256")).mapInArrow(each, f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return rows.select("doc_id", "ids").mapInArrow(each, f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")
