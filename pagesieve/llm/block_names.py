@@ -22,6 +22,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from pagesieve.llm.packing import fresh
 from pagesieve.storage import materialise
 
 BLOCK_BYTES = 4096
@@ -51,6 +52,7 @@ def _names(rows: DataFrame, hash_bits: int) -> DataFrame:
     first = F.transform("keys", lambda k: F.struct(_bucket(k, hash_bits).alias("bucket"), F.lit(0).alias("ordinal")))
     if later is None:
         return rows.withColumn("names", first).drop("keys")
+    rows = materialise(rows)  # the same rid on both sides of the join
     found = rows.select("rid", F.posexplode("keys").alias("pos", "key")).withColumn("bucket", _bucket(F.col("key"), hash_bits)).join(later, ["bucket", "key"])
     found = found.groupBy("rid").agg(F.map_from_entries(F.collect_list(F.struct("pos", "ordinal"))).alias("later"))
     fixed = F.transform("names", lambda n, i: F.struct(n["bucket"].alias("bucket"), F.coalesce(F.try_element_at("later", i), n["ordinal"]).alias("ordinal")))
@@ -90,7 +92,8 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     """doc_id, keep_id, group_size, kept, text_sha256: of equal texts the row with the largest id stays."""
     rows = identities(docs, id_col, text_col, block_bytes, hash_bits)
     key = ["levels", "bucket", "ordinal"]
-    groups = rows.groupBy(*key).agg(F.max(F.struct("doc_id", "rid")).alias("last"), F.count("*").alias("group_size"))
+    # written, so that the join below deals both sides itself and can split a large group
+    groups = materialise(rows.groupBy(*key).agg(F.max(F.struct("doc_id", "rid")).alias("last"), F.count("*").alias("group_size")))
     return rows.join(groups, key).select(
         "doc_id", F.col("last.doc_id").alias("keep_id"), "group_size", (F.col("rid") == F.col("last.rid")).alias("kept"), "text_sha256"
     )
@@ -98,8 +101,9 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of ``docs`` that stay, with all their columns."""
-    kept = materialise(exact_groups(docs, id_col, text_col).where("kept").groupBy(F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_sha")).agg(F.max("group_size").alias("_n")))
-    keyed = docs.withColumn("_sha_of", F.sha2(F.encode(F.coalesce(F.col(text_col), F.lit("")), "UTF-8"), 256))
-    stay = keyed.join(kept, F.col(id_col).eqNullSafe(F.col("_id")) & (F.col("_sha_of") == F.col("_sha")), "left_semi").drop("_sha_of")
+    kept = materialise(exact_groups(docs, id_col, text_col).where("kept").select("doc_id", "text_sha256").distinct())
+    sign = fresh(docs.columns, "text_sha256")
+    keyed = docs.withColumn(sign, F.sha2(F.encode(F.coalesce(F.col(text_col), F.lit("")), "UTF-8"), 256))
+    stay = keyed.join(kept, keyed[id_col].eqNullSafe(kept["doc_id"]) & (keyed[sign] == kept["text_sha256"]), "left_semi").drop(sign)
     repeated = docs.groupBy(id_col).count().where("count > 1").limit(1)
     return stay if repeated.isEmpty() else stay.dropDuplicates([id_col, text_col])

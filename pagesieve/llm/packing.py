@@ -6,6 +6,14 @@ import sys
 import types
 
 
+def fresh(columns, name: str) -> str:
+    """``name``, with underscores before it until no column is called so."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name = f"_{name}"
+    return name
+
+
 def worker_cache(key, make):
     """``make()`` once for each Python process and key."""
     held = sys.modules.setdefault("_pagesieve_worker", types.ModuleType("_pagesieve_worker")).__dict__.setdefault("cache", {})
