@@ -35,7 +35,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def encode_texts(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Operator 3: ids and digests of the ids and of what they decode to."""
     ranks = byte_bpe.read_ranks(_tokenizer_assets.path("byte_bpe_50k.tiktoken"))
-    return byte_bpe.digest(byte_bpe.decode(byte_bpe.encode(docs, ranks, _tokenizer_assets.PATTERN), ranks))
+    return byte_bpe.decoded_digest(byte_bpe.encode(docs, ranks, _tokenizer_assets.PATTERN), ranks)
 
 
 STAGES = [

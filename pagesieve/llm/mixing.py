@@ -23,6 +23,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from pagesieve.llm.packing import fresh
 from pagesieve.storage import materialise
 
 CELLS, ROUNDS, CLOSE = 100_000, 200, 1e-9
@@ -180,22 +181,29 @@ def chance(id_col: str, text_col: str, seed: int = SEED) -> Column:
     return F.shiftrightunsigned(own, 11) / F.lit(float(1 << 53))
 
 
-def _placed(docs: DataFrame, id_col: str, text_col: str, seed: int, most_cells: int, **how) -> DataFrame:
+def _placed(docs: DataFrame, id_col: str, text_col: str, seed: int, most_cells: int, **how) -> tuple[DataFrame, dict[str, str]]:
+    """``docs`` with its cell's columns, and what those are called here."""
     shape = {k: how.pop(k) for k in ("source_col", "lang_col", "topic") if k in how}
-    cells = plan(docs, most_cells=most_cells, text_col=text_col, **shape, **how).withColumnRenamed("tokens", "_cell_tokens").withColumnRenamed("share", "_share").withColumnRenamed("probability", "_p")
-    cells = F.broadcast(cells) if cells.count() <= most_cells else cells
-    rows = docs.select("*", *cell_columns(docs, text_col, **shape), chance(id_col, text_col, seed).alias("_chance"))
-    return rows.join(cells, [f"_{m}" for m in MARGINS])
+    cells = plan(docs, most_cells=most_cells, text_col=text_col, **shape, **how)
+    few = cells.count() <= most_cells
+    called = {k: fresh(docs.columns, f"_{k}") for k in (*MARGINS, "tokens", "share", "probability", "chance")}
+    keys = [called[m] for m in MARGINS]
+    cells = cells.select(*(F.col(f"_{m}").alias(called[m]) for m in MARGINS), F.col("share").alias(called["share"]), F.col("probability").alias(called["probability"]))
+    own = cell_columns(docs, text_col, **shape)
+    own = [c.alias(called[k]) for c, k in zip(own, (*MARGINS, "tokens"), strict=True)]
+    rows = docs.select("*", *own, chance(id_col, text_col, seed).alias(called["chance"]))
+    return rows.join(F.broadcast(cells) if few else cells, keys), called
 
 
 def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", seed: int = SEED, most_cells: int = CELLS, **how) -> DataFrame:
     """doc_id, source, lang, topic, tokens, target_share, probability, sampled: one row for each row of ``docs``."""
-    rows = _placed(docs, id_col, text_col, seed, most_cells, **how)
-    named = [F.col(f"_{m}").alias(m) for m in MARGINS]
-    return rows.select(F.col(id_col).alias("doc_id"), *named, F.col("_tokens").alias("tokens"), F.col("_share").alias("target_share"), F.col("_p").alias("probability"), (F.col("_chance") < F.col("_p")).alias("sampled"))
+    rows, at = _placed(docs, id_col, text_col, seed, most_cells, **how)
+    named = [F.col(at[m]).alias(m) for m in MARGINS]
+    taken = F.col(at["chance"]) < F.col(at["probability"])
+    return rows.select(F.col(id_col).alias("doc_id"), *named, F.col(at["tokens"]).alias("tokens"), F.col(at["share"]).alias("target_share"), F.col(at["probability"]).alias("probability"), taken.alias("sampled"))
 
 
 def sample(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", seed: int = SEED, most_cells: int = CELLS, **how) -> DataFrame:
     """The rows of ``docs`` that are taken, with all their columns."""
-    rows = _placed(docs, id_col, text_col, seed, most_cells, **how)
-    return rows.where(F.col("_chance") < F.col("_p")).select(*docs.columns)
+    rows, at = _placed(docs, id_col, text_col, seed, most_cells, **how)
+    return rows.where(F.col(at["chance"]) < F.col(at["probability"])).select(*docs.columns)

@@ -25,7 +25,7 @@ def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     ranks = byte_bpe.read_ranks(_tokenizer_assets.path("byte_bpe_50k.tiktoken"))
     coded = byte_bpe.encode(_table(spark, sf_dir, "documents"), ranks, _tokenizer_assets.PATTERN)
-    return byte_bpe.digest(byte_bpe.decode(coded, ranks))
+    return byte_bpe.decoded_digest(coded, ranks)
 
 
 def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

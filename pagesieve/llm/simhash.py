@@ -130,7 +130,7 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
     """The row with the smallest id of each component, with all its columns."""
     groups = near_groups(docs, id_col, text_col, **how)
-    gone = materialise(groups.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("_id")).distinct())
-    stay = docs.join(gone, F.col(id_col) == F.col("_id"), "left_anti")
+    gone = materialise(groups.where(F.col("doc_id") != F.col("component_id")).select("doc_id").distinct())
+    stay = docs.join(gone, docs[id_col] == gone["doc_id"], "left_anti")
     repeated = docs.groupBy(id_col).count().where("count > 1").limit(1)
     return stay if repeated.isEmpty() else stay.dropDuplicates([id_col])

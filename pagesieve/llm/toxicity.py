@@ -30,7 +30,7 @@ from collections import Counter
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pagesieve.storage import materialise
+from pagesieve.storage import Shared, materialise
 
 EXAMPLES, VOCABULARY, NEIGHBOURS, THRESHOLD = 20_000, 512, 15, 0.7
 PREFIXES, CONSTANT, BLOCK, LEAST_DF = (4, 5, 6), 8.0, 64, 3
@@ -46,7 +46,7 @@ def terms_of(word: str) -> list[str]:
 class Reader:
     """Counts of vocabulary terms in a text; remembers words, up to a bound."""
 
-    def __init__(self, vocabulary: dict[str, int], most: int = 400_000):
+    def __init__(self, vocabulary: dict[str, int], most: int = 150_000):
         self.vocabulary, self.known, self.most = vocabulary, {}, most
 
     def __call__(self, text: str) -> dict[int, int]:
@@ -262,7 +262,7 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     n, n_toxic = (size["df"], size["toxic_df"]) if size else (0, 0)
     words = choose_vocabulary(seen.where("term is not null"), n, n_toxic, vocabulary)
     known = {t: i for i, t in enumerate(words)}
-    table = docs.sparkSession.sparkContext.broadcast(known)
+    table = Shared(docs.sparkSession, known)
     kind = docs.schema[id_col].dataType.simpleString()
 
     def read(batches):
@@ -286,7 +286,7 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
 
 def score(model: Model, read_rows: DataFrame) -> DataFrame:
     """doc_id, score, evidence (doc_id, cosine, toxic) for each row that ``fit`` has read."""
-    table = read_rows.sparkSession.sparkContext.broadcast(model)
+    table = Shared(read_rows.sparkSession, model)
     kind = read_rows.schema["doc_id"].dataType.simpleString()
 
     def each(batches):
@@ -315,6 +315,6 @@ def judge(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
 
 
 def keep_clean(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", **how) -> DataFrame:
-    """The rows of ``docs`` that aren't judged toxic, with all their columns."""
-    bad = materialise(judge(docs, labels, id_col, **how).where("predicted = 1").select(F.col("doc_id").alias("_id")).distinct())
-    return docs.join(bad, F.col(id_col) == F.col("_id"), "left_anti")
+    """The rows of ``docs`` that aren't judged toxic, with all their columns; rows without an id stay."""
+    bad = materialise(judge(docs, labels, id_col, **how).where("predicted = 1").select("doc_id").distinct())
+    return docs.join(bad, docs[id_col] == bad["doc_id"], "left_anti")
