@@ -9,6 +9,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from pagesieve.operators import index, relax, rolling, stage, trie
+from pagesieve.storage import materialise
 
 ENGINES = ("auto", "rolling", "gram", "trie")
 
@@ -74,15 +75,19 @@ def run(docs: DataFrame, filters: DataFrame, k: int = 32, selectivity: DataFrame
     picked = relax.pick_predicate(filters, selectivity)
     lone = filters.join(picked.select("filter_id", "pred_no"), "filter_id").select("filter_id", "client_id", F.array(F.expr("preds[pred_no]")).alias("preds"))
     text = relax.literals(lone.join(picked.where("index = 'gram'").select("filter_id"), "filter_id", "left_semi"))
-    anchors = relax.longest(text, k)
+    anchors = materialise(relax.longest(text, k))
     attrs = [r["attr"] for r in anchors.select("attr").distinct().collect()]
     parts = [partial(docs, anchors.where(F.col("attr") == a), a, engine) for a in attrs if a in docs.columns]
+    # patterns that ignore case have their lane: literals and attribute in lower case
+    folded = materialise(relax.longest(relax.folded_literals(lone.join(picked.where("index = 'gram'").select("filter_id"), "filter_id", "left_semi")), k))
+    lanes = [r["attr"] for r in folded.select("attr").distinct().collect() if r["attr"] in docs.columns]
+    parts += [partial(docs.select("doc_id", F.lower(a).alias(a)), folded.where(F.col("attr") == a), a, engine) for a in lanes]
     parts += [index.equal_hits(docs, picked.where("index = 'equal'")), index.number_hits(docs, picked.where("index = 'number'"))]
     out = parts[0]
     for part in parts[1:]:
         out = out.unionByName(part)
     unserved = filters.join(picked.where("index is not null"), "filter_id", "left_anti")
-    no_literal = filters.join(picked.where("index = 'gram'").select("filter_id"), "filter_id", "left_semi").join(anchors.select("filter_id"), "filter_id", "left_anti")
+    no_literal = filters.join(picked.where("index = 'gram'").select("filter_id"), "filter_id", "left_semi").join(anchors.select("filter_id").unionByName(folded.select("filter_id")), "filter_id", "left_anti")
     out = stage.verify(out, docs, filters, which) if verify else out
     return out.unionByName(naive(docs, unserved.unionByName(no_literal))).distinct()
 

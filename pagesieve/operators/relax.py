@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from pagesieve.functions.grams import tier, windows
-from pagesieve.functions.rxlit import literals_column
+from pagesieve.functions.rxlit import folded_literals_column, literals_column
 from pagesieve.model import COST, INDEX_OF, TIERS
 
 
@@ -22,6 +22,12 @@ def literals(filters: DataFrame) -> DataFrame:
     return plain.unionByName(regex).where("length(literal) > 0")
 
 
+def folded_literals(filters: DataFrame) -> DataFrame:
+    """The same for patterns that ignore case: literals in lower case, to be sought in the attribute in lower case."""
+    rows = filters.select("filter_id", "client_id", F.posexplode("preds").alias("pred_no", "p")).where(F.col("p.op") == "matches")
+    return rows.select("filter_id", "client_id", "pred_no", "p.attr", "p.op", F.explode(folded_literals_column(F.col("p.s"))).alias("literal"))
+
+
 def _anchored(rows: DataFrame, start: Column, k: int, policy: str, short: str) -> DataFrame:
     """The k characters from ``start`` (0 ...) on, or a literal shorter than k as ``short`` says: whole, or its tier."""
     n = F.length("literal")

@@ -181,6 +181,14 @@ def w14_alerts_by_client(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.client_selectivity(hits, held, 1).select("client_id", "docs")
 
 
+def w18_messages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id (conversation and turn), filter_id: words of part names in a feed of messages."""
+    feed = table(spark, sf_dir, "conversations").select((F.col("conv_id") * 1000 + F.col("turn")).alias("doc_id"), "text")
+    words = names(spark, sf_dir).select(F.explode(F.array("first", "last")).alias("literal")).distinct()
+    held = materialise(as_literals(numbered(words, "literal")))
+    return match.staged_literals(feed, relax.prefix(held, 32))
+
+
 def w15_client_selectivity(spark: SparkSession, sf_dir: str) -> DataFrame:
     """class, filters, docs, selectivity of four kinds of clients."""
     docs = materialise(ingest.documents(spark, sf_dir).select("doc_id", "text", "sample_u"))
@@ -199,7 +207,7 @@ def w15_client_selectivity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {f.__name__: f for f in (
     w10_names_naive, w10_names_relaxed, w10_names_staged, w10_names_alternation, w10_common_names, w11_copies_docs, w11_copies_pages, w11_hits_per_doc, w11_hit_shares, w11_filters_hit,
-    w12_signatures_naive, w12_signatures_relaxed, w12_signatures_staged, w12_signatures_unhot, w12_tracks, w12_secrets, w12_rejected, w12_top_signatures, w13_sample, w13_features, w14_alerts_by_client, w15_client_selectivity,
+    w12_signatures_naive, w12_signatures_relaxed, w12_signatures_staged, w12_signatures_unhot, w12_tracks, w12_secrets, w12_rejected, w12_top_signatures, w13_sample, w13_features, w14_alerts_by_client, w15_client_selectivity, w18_messages,
 )}
 
 _NAMES = """WITH names AS (SELECT row_number() OVER (ORDER BY p_name) AS filter_id, split_part(p_name, ' ', 1) AS a, split_part(p_name, ' ', 2) AS b FROM (SELECT DISTINCT p_name FROM part))"""
@@ -234,6 +242,7 @@ SELECT page_id AS doc_id, filter_id FROM pages JOIN best ON r = 1 AND contains(h
     "w13_sample": f"SELECT doc_id FROM documents WHERE CAST('0x' || substr(md5(CAST(doc_id AS VARCHAR)), 1, 8) AS BIGINT) / 4294967296.0 < {SAMPLE}",
     "w13_features": "SELECT page_id AS doc_id, CAST(1 AS BIGINT) AS filter_id FROM pages WHERE contains(html, '<br><p>') UNION ALL SELECT page_id, 2 FROM pages WHERE contains(html, '&amp;') UNION ALL SELECT page_id, 3 FROM pages WHERE contains(url, 'spam-farm')",
     "w14_alerts_by_client": f"{_ALERTS} SELECT client_id, count(DISTINCT doc_id) AS docs FROM wanted LEFT JOIN seen USING (no) GROUP BY 1",
+    "w18_messages": f"{_NAMES}, words AS (SELECT a AS word FROM names UNION SELECT b FROM names), ids AS (SELECT word, row_number() OVER (ORDER BY word) AS filter_id FROM words) SELECT conv_id * 1000 + turn AS doc_id, filter_id FROM conversations JOIN ids ON contains(text, word)",
     "w15_client_selectivity": f"""{_ALERTS}, rows AS (
 SELECT 'copies' AS class, (SELECT count(*) FROM p) AS filters, (SELECT count(DISTINCT d.doc_id) FROM documents d JOIN p ON contains(d.text, p.s)) AS docs
 UNION ALL SELECT 'keywords', (SELECT count(*) FROM wanted), (SELECT count(DISTINCT doc_id) FROM wanted JOIN seen USING (no))

@@ -194,6 +194,18 @@ def test_bytes_and_nulls(spark):
     assert pairs(match.naive(docs, rows)) == {(1, 1), (1, 2), (2, 2)} == pairs(match.run(docs, rows))
 
 
+def test_patterns_that_ignore_case_have_their_lane(spark):
+    docs = spark.createDataFrame([(1, "The LICENCE of all"), (2, "licence"), (3, "nothing")], "doc_id long, text string")
+    rows = lang.to_rows(spark, {1: lang.attr("text").matches("(?i)licence .f"), 2: lang.attr("text").matches("(?i)[a-z]{3}ence")})
+    assert rxlit.folded_literals("(?i)Licence .f") == ["licence ", "f"]
+    assert pairs(match.run(docs, rows)) == pairs(match.naive(docs, rows)) == {(1, 1), (1, 2), (2, 2)}
+
+
+def test_quoted_text_matches_itself():
+    for text in ("a.b*c", "x-y [z]", "(1+1)=2?", "back\\slash^$|{}"):
+        assert re.fullmatch(rxlit.quote(text), text) and rxlit.required_literals(rxlit.quote(text)) == [text]
+
+
 def test_blacklisting_spreads_shared_anchors(spark):
     shared = "prefix of thirty-two characters "
     literals = [shared + f"and then number {i} differs" for i in range(6)] + ["something quite different from them"]
