@@ -26,7 +26,7 @@ class GramIndex:
         import numpy as np
 
         self.k = k
-        hashes = np.array([int(window_hashes(codes_of(a), k)[0]) for a in anchors], np.uint64)
+        hashes = window_hashes(codes_of("".join(anchors)), k)[::k] if anchors else np.zeros(0, np.uint64)
         order = np.argsort(hashes, kind="stable")
         self.hashes = hashes[order]
         self.anchors = [anchors[i] for i in order]
@@ -76,15 +76,15 @@ def window_hashes(codes, k: int):
 
 def build(anchors: DataFrame, verify: bool = False) -> list[GramIndex]:
     """Indexes by anchor size. ``anchors``: filter_id, anchor, k, and literal if ``verify``. Collected: check ``too_large`` first."""
-    what = [F.collect_list(F.struct("filter_id", *(["literal"] if verify else []))).alias("own")]
-    rows = anchors.where("k > 0").groupBy("k", "anchor").agg(*what).collect()
-    held: dict[int, tuple[list, list, list]] = {}
-    for r in sorted(rows, key=lambda r: (r["k"], r["anchor"])):
-        a, o, lit = held.setdefault(r["k"], ([], [], []))
-        a.append(r["anchor"])
-        o.append([x["filter_id"] for x in r["own"]])
-        lit.append([x["literal"] for x in r["own"]] if verify else None)
-    return [GramIndex(k, a, o, lit if verify else None) for k, (a, o, lit) in sorted(held.items())]
+    rows = anchors.where("k > 0").select("k", "anchor", "filter_id", *(["literal"] if verify else [])).toArrow()
+    held: dict[int, dict[str, tuple[list, list]]] = {}
+    for k, anchor, filter_id, *literal in zip(*(c.to_pylist() for c in rows.columns), strict=True):
+        owners, literals = held.setdefault(k, {}).setdefault(anchor, ([], []))
+        owners.append(filter_id)
+        literals.extend(literal)
+    return [
+        GramIndex(k, list(own := dict(sorted(found.items()))), [o for o, _ in own.values()], [x for _, x in own.values()] if verify else None) for k, found in sorted(held.items())
+    ]
 
 
 def too_large(anchors: DataFrame, most: int = MOST_ANCHORS) -> bool:

@@ -45,13 +45,10 @@ class Shared:
 
     def __init__(self, spark: SparkSession, value):
         self._sent = spark.sparkContext.broadcast(cloudpickle.dumps(value))
-        self._held = None
 
     @property
     def value(self):
-        if self._held is None:
-            self._held = (pickle.loads(self._sent.value),)
-        return self._held[0]
-
-    def __getstate__(self):
-        return {"_sent": self._sent, "_held": None}
+        """Unpickled once in each Python process, which keeps the broadcast from task to task."""
+        if not hasattr(self._sent, "_unpickled"):
+            self._sent._unpickled = pickle.loads(self._sent.value)
+        return self._sent._unpickled
