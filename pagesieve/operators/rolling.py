@@ -9,6 +9,8 @@ it shouldn't be sent.
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -17,6 +19,7 @@ from pagesieve.storage import Shared
 #: Anchors for which the index is sent to every task; more are joined.
 MOST_ANCHORS = 4_000_000
 BASE = 0x9E3779B97F4A7C15
+GROUP = 1 << 17
 
 
 class GramIndex:
@@ -36,13 +39,13 @@ class GramIndex:
         self.bitmap = np.zeros(1 << (64 - int(self.shift)), bool)
         self.bitmap[(self.hashes >> self.shift).astype(np.int64)] = True
 
-    def places(self, codes):
-        """Positions whose window has an anchor's hash, and the first such anchor of each."""
+    def places(self, parts):
+        """Positions whose window has an anchor's hash, and the first such anchor of each; ``parts`` from ``doublings``."""
         import numpy as np
 
-        if len(codes) < self.k:
+        if len(parts[0]) < self.k or not len(self.hashes):
             return [], []
-        hashed = window_hashes(codes, self.k)
+        hashed = joined_hashes(parts, self.k)
         at = np.flatnonzero(self.bitmap[(hashed >> self.shift).astype(np.int64)])
         found = np.searchsorted(self.hashes, hashed[at])
         found[found == len(self.hashes)] = 0
@@ -56,22 +59,33 @@ def codes_of(text: str):
     return np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
 
 
-def window_hashes(codes, k: int):
-    """Hashes of all windows of k codes: h(2m) = h(m) * B^m + h(m) shifted by m, put together for the bits of k."""
+def doublings(codes, most: int):
+    """Hashes of all windows of 1, 2, 4 ... codes up to ``most``: h(2m) = h(m) * B^m + h(m) shifted by m."""
     import numpy as np
 
-    n = len(codes) - k + 1
-    base, size, power, part = np.uint64(BASE), 1, BASE, codes + np.uint64(1)
-    out, covered = np.zeros(n, np.uint64), 0
-    while True:
-        if k & size:
-            out = out * np.uint64(pow(BASE, size, 1 << 64)) + part[covered : covered + n]
-            covered += size
-        if size * 2 > k:
-            break
-        part = part[:-size] * np.uint64(power) + part[size:]
+    parts, size, power = [codes + np.uint64(1)], 1, BASE
+    while size * 2 <= most and len(parts[-1]) > size:
+        parts.append(parts[-1][:-size] * np.uint64(power) + parts[-1][size:])
         size, power = size * 2, power * power % (1 << 64)
-    return (out ^ (out >> np.uint64(29))) * base
+    return parts
+
+
+def joined_hashes(parts, k: int):
+    """Hashes of all windows of k codes, put together from those of the powers of two in k."""
+    import numpy as np
+
+    n = len(parts[0]) - k + 1
+    out, covered = np.zeros(n, np.uint64), 0
+    for j in range(k.bit_length()):
+        if k >> j & 1:
+            out = out * np.uint64(pow(BASE, 1 << j, 1 << 64)) + parts[j][covered : covered + n]
+            covered += 1 << j
+    return (out ^ (out >> np.uint64(29))) * np.uint64(BASE)
+
+
+def window_hashes(codes, k: int):
+    """Hashes of all windows of k codes."""
+    return joined_hashes(doublings(codes, k), k)
 
 
 def build(anchors: DataFrame, verify: bool = False) -> list[GramIndex]:
@@ -91,46 +105,73 @@ def too_large(anchors: DataFrame, most: int = MOST_ANCHORS) -> bool:
     return anchors.select("anchor").limit(most + 1).count() > most
 
 
-def scan(docs: DataFrame, anchors: DataFrame, attr: str = "text", verify: bool = False) -> DataFrame:
+@dataclass(frozen=True)
+class Prepared:
+    """An index at the tasks, to be used batch after batch until the filters change."""
+
+    table: Shared
+    verify: bool
+
+
+def prepare(anchors: DataFrame, verify: bool = False) -> Prepared:
+    return Prepared(Shared(anchors.sparkSession, build(anchors, verify)), verify)
+
+
+def _groups(texts: list[str]):
+    """Lists of texts of about GROUP characters, which stay in a processor's cache."""
+    group, size = [], 0
+    for text in texts:
+        group.append(text)
+        size += len(text)
+        if size >= GROUP:
+            yield group
+            group, size = [], 0
+    if group:
+        yield group
+
+
+def _hits(texts: list[str], indexes: list[GramIndex], verify: bool, most: int) -> list[set[int]]:
+    """Filters of each text. Texts are laid end to end; a window over the end of one fails the comparison with its anchor."""
+    import numpy as np
+
+    parts = doublings(codes_of("".join(texts)), most)
+    ends = np.cumsum([len(t) for t in texts])
+    found: list[set[int]] = [set() for _ in texts]
+    for index in indexes:
+        places, firsts = index.places(parts)
+        for at, first, doc in zip(places, firsts, np.searchsorted(ends, places, side="right").tolist(), strict=True):
+            text, i = texts[doc], first
+            begin = at - int(ends[doc]) + len(text)
+            while i < len(index.hashes) and index.hashes[i] == index.hashes[first]:
+                if text.startswith(index.anchors[i], begin):
+                    if verify:
+                        found[doc].update(f for f, lit in zip(index.owners[i], index.literals[i], strict=True) if f not in found[doc] and lit in text)
+                    else:
+                        found[doc].update(index.owners[i])
+                i += 1
+    return found
+
+
+def scan(docs: DataFrame, anchors: DataFrame | Prepared, attr: str = "text", verify: bool = False) -> DataFrame:
     """doc_id, filter_ids (sorted): one row for each document with a hit."""
-    indexes = build(anchors, verify)
-    table = Shared(docs.sparkSession, indexes)
+    prepared = anchors if isinstance(anchors, Prepared) else prepare(anchors, verify)
+    table, verify = prepared.table, prepared.verify
 
     def each(batches):
-        import numpy as np
         import pyarrow as pa
 
+        most = max((index.k for index in table.value), default=1)
         for batch in batches:
-            ids, texts = batch.column(0), batch.column(1).to_pylist()
-            # a window over the end of a text fails the comparison with its anchor
-            keys, found = [], []
-            joined = [t or "" for t in texts]
-            codes = codes_of("".join(joined))
-            ends = np.cumsum([len(t) for t in joined])
-            hit: list[set[int]] = [set() for _ in joined]
-            for index in table.value:
-                places, firsts = index.places(codes)
-                owners = np.searchsorted(ends, places, side="right").tolist()
-                for at, first, doc in zip(places, firsts, owners, strict=True):
-                    text, begin = joined[doc], int(ends[doc]) - len(joined[doc])
-                    i = first
-                    while i < len(index.hashes) and index.hashes[i] == index.hashes[first]:
-                        if text.startswith(index.anchors[i], at - begin):
-                            if verify:
-                                hit[doc].update(f for f, lit in zip(index.owners[i], index.literals[i], strict=True) if f not in hit[doc] and lit in text)
-                            else:
-                                hit[doc].update(index.owners[i])
-                        i += 1
-            for i, h in enumerate(hit):
-                if h:
-                    keys.append(ids[i].as_py())
-                    found.append(sorted(h))
-            yield pa.RecordBatch.from_arrays([pa.array(keys, ids.type), pa.array(found, pa.list_(pa.int64()))], ["doc_id", "filter_ids"])
+            ids, found = batch.column(0).to_pylist(), []
+            for group in _groups(batch.column(1).to_pylist()):
+                found += _hits(group, table.value, verify, most)
+            rows = [(k, sorted(h)) for k, h in zip(ids, found, strict=True) if h]
+            yield pa.RecordBatch.from_arrays([pa.array([k for k, _ in rows], batch.column(0).type), pa.array([h for _, h in rows], pa.list_(pa.int64()))], ["doc_id", "filter_ids"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     return docs.select("doc_id", attr).where(F.col(attr).isNotNull()).mapInArrow(each, f"doc_id {kind}, filter_ids array<long>")
 
 
-def hits(docs: DataFrame, anchors: DataFrame, attr: str = "text", verify: bool = False) -> DataFrame:
+def hits(docs: DataFrame, anchors: DataFrame | Prepared, attr: str = "text", verify: bool = False) -> DataFrame:
     """doc_id, filter_id, each pair once."""
     return scan(docs, anchors, attr, verify).select("doc_id", F.explode("filter_ids").alias("filter_id"))

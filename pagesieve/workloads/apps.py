@@ -61,7 +61,7 @@ def w10_common_names(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _copies(docs: DataFrame, held: DataFrame) -> DataFrame:
-    return match.staged_literals(docs, relax.prefix(held, 32))
+    return match.staged_literals(docs, relax.prefix(held, 32, short="tier"))
 
 
 def html(spark: SparkSession, sf_dir: str) -> DataFrame:

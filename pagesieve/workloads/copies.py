@@ -39,7 +39,7 @@ def w1_relaxed(spark: SparkSession, sf_dir: str, k: int) -> DataFrame:
 
 
 def w1_staged(spark: SparkSession, sf_dir: str, k: int) -> DataFrame:
-    return _hits(spark, sf_dir, lambda d, s: match.staged_literals(d, relax.prefix(s, k)))
+    return _hits(spark, sf_dir, lambda d, s: match.staged_literals(d, relax.prefix(s, k, short="tier")))
 
 
 def w1_relaxed_random32(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -25,7 +25,7 @@ def pods_weighted(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _owned(spark: SparkSession, sf_dir: str):
     """Protected sentences dealt to clients, and their hits in the documents."""
     held = materialise(protected(spark, sf_dir).withColumn("client_id", F.pmod("filter_id", F.lit(CLIENTS))))
-    return held, match.staged_literals(documents(spark, sf_dir), relax.prefix(held, 32))
+    return held, match.staged_literals(documents(spark, sf_dir), relax.prefix(held, 32, short="tier"))
 
 
 def _joined(events: DataFrame) -> DataFrame:
