@@ -250,6 +250,11 @@ ORACLES = {
     "w1_relaxed_trie32": f"{WITH}, {partial_sql(32)} SELECT doc_id, filter_id FROM part",
     "w1_relaxed_random32": f"""{WITH}, a AS (SELECT filter_id, owner, CASE WHEN length(s) >= 32 THEN substr(s, 1 + {_MD5.format(x="filter_id || ':0'")} % greatest(length(s) - 31, 1), 32) ELSE s END AS anchor FROM f)
 SELECT d.doc_id, a.filter_id FROM documents d JOIN a ON contains(d.text, a.anchor) AND d.doc_id <> a.owner""",
+    "w1_relaxed_rarest32": f"""{WITH}, cand AS (SELECT filter_id, owner, i AS start, substr(s, i + 1, 32) AS a FROM f, unnest(range(0, length(s) - 31, 8)) t(i)),
+wins AS (SELECT DISTINCT doc_id, substr(text, i, 32) AS a FROM documents, unnest(range(1, length(text) - 30)) t(i)),
+seen AS (SELECT a, count(*) AS df FROM wins WHERE a IN (SELECT a FROM cand) GROUP BY a),
+best AS (SELECT filter_id, owner, a, row_number() OVER (PARTITION BY filter_id ORDER BY coalesce(df, 0), start) AS r FROM cand LEFT JOIN seen USING (a))
+SELECT d.doc_id, filter_id FROM documents d JOIN best ON r = 1 AND contains(d.text, a) AND d.doc_id <> owner""",
     "w1_partially_staged": f"""{WITH} SELECT d.doc_id, f.filter_id FROM documents d JOIN f
 ON contains(d.text, CASE WHEN length(s) >= 100 THEN s ELSE left(s, 16) END) AND d.doc_id <> f.owner""",
     "w1_auto_staged": f"""{WITH}, {partial_sql(16)}, {EXACT_SQL}, n AS (SELECT filter_id, count(*) AS p FROM part GROUP BY 1), m AS (SELECT filter_id, count(*) AS e FROM exact GROUP BY 1)
