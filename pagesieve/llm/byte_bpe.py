@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 from pagesieve.llm.packing import pack_numbers, spans_to_indices, unpack_numbers, worker_cache
 from pagesieve.storage import Shared, materialise
 
-CHUNK_BYTES = 10 << 20
+CHUNK_BYTES = 5 << 20
 
 
 def read_ranks(path: str) -> dict[bytes, int]:

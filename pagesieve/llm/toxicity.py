@@ -33,6 +33,7 @@ from pyspark.sql import functions as F
 from pagesieve.storage import Shared, materialise
 
 EXAMPLES, VOCABULARY, NEIGHBOURS, THRESHOLD = 20_000, 512, 15, 0.7
+EXAMPLES_AT_ONCE = 200
 PREFIXES, CONSTANT, BLOCK, LEAST_DF = (4, 5, 6), 8.0, 64, 3
 #: chi-squared of one degree of freedom at 0.1 %, a fixed value
 STANDS_OUT = 10.83
@@ -46,7 +47,7 @@ def terms_of(word: str) -> list[str]:
 class Reader:
     """Counts of vocabulary terms in a text; remembers words, up to a bound."""
 
-    def __init__(self, vocabulary: dict[str, int], most: int = 150_000):
+    def __init__(self, vocabulary: dict[str, int], most: int = 60_000):
         self.vocabulary, self.known, self.most = vocabulary, {}, most
 
     def __call__(self, text: str) -> dict[int, int]:
@@ -243,20 +244,22 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
         import pyarrow as pa
 
         for batch in batches:
-            df, toxic_df = Counter(), Counter()
-            n = n_toxic = 0
-            for text, label in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                found = {t for w in set(WORD.findall(text.lower())) for t in terms_of(w)}
-                df.update(found)
-                n += 1
-                if label:
-                    toxic_df.update(found)
-                    n_toxic += 1
-            rows = [(None, n, n_toxic), *((t, c, toxic_df[t]) for t, c in df.items())]  # None counts the examples
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), (pa.string(), pa.int64(), pa.int64()), strict=True)], ["term", "df", "toxic_df"])
+            for k in range(0, len(batch), EXAMPLES_AT_ONCE):
+                df, toxic_df = Counter(), Counter()
+                n = n_toxic = 0
+                part = batch.slice(k, EXAMPLES_AT_ONCE)
+                for text, label in zip(part.column(0), part.column(1).to_pylist(), strict=True):
+                    found = {t for w in set(WORD.findall(text.as_py().lower())) for t in terms_of(w)}
+                    df.update(found)
+                    n += 1
+                    if label:
+                        toxic_df.update(found)
+                        n_toxic += 1
+                columns = [None, *df], [n, *df.values()], [n_toxic, *(toxic_df[t] for t in df)]  # None counts the examples
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.string(), pa.int64(), pa.int64()), strict=True)], ["term", "df", "toxic_df"])
 
     sample = materialise(_examples(docs, labels, id_col, text_col, label_col, examples))
-    counted = sample.coalesce(8).select("_text", "_label").mapInArrow(count_terms, "term string, df long, toxic_df long")
+    counted = sample.select("_text", "_label").mapInArrow(count_terms, "term string, df long, toxic_df long")
     seen = materialise(counted.groupBy("term").agg(F.sum("df").alias("df"), F.sum("toxic_df").alias("toxic_df")).where("term is null or toxic_df > 0"))
     size = seen.where("term is null").first()
     n, n_toxic = (size["df"], size["toxic_df"]) if size else (0, 0)
