@@ -28,7 +28,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pagesieve.llm.packing import pack_numbers, spans_to_indices, unpack_numbers, worker_cache
+from pagesieve.llm.packing import pack_numbers, small_batches, spans_to_indices, unpack_numbers, worker_cache
 from pagesieve.storage import Shared, materialise
 
 CHUNK_BYTES = 5 << 20
@@ -98,6 +98,7 @@ def _pack_words(words: list[bytes]) -> tuple[bytes, bytes]:
 
 def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, id_col: str = "doc_id", text_col: str = "text", chunk_bytes: int = CHUNK_BYTES, buckets: int | None = None) -> DataFrame:
     """doc_id, ids (array<int>) for each row of ``docs``."""
+    small_batches(docs.sparkSession)
     spark = docs.sparkSession
     kind = docs.schema[id_col].dataType.simpleString()
     buckets = buckets or 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))

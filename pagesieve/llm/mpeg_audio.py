@@ -20,6 +20,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from pagesieve.llm.packing import small_batches
+
 UNIT, PAD = 576, 255
 #: Fixed values of the format: kbit/s by (version 1 or 2, layer), Hz by version, samples by (version, layer), side information bytes by (version 1, mono).
 KBITS = {
@@ -254,6 +256,7 @@ def payload(media: bytes, parsed: dict) -> bytes:
 
 def store(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_bytes, media: each whole text as a stream."""
+    small_batches(docs.sparkSession)
     kind = docs.schema[id_col].dataType.simpleString()
 
     def each(batches):

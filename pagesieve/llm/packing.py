@@ -5,6 +5,8 @@ from __future__ import annotations
 import sys
 import types
 
+BATCH_ROWS, BATCH_BYTES = 2000, 8 << 20
+
 
 def fresh(columns, name: str) -> str:
     """``name``, with underscores before it until no column is called so."""
@@ -14,6 +16,21 @@ def fresh(columns, name: str) -> str:
     return name
 
 
+def small_batches(spark) -> None:
+    """Hand Python at most BATCH_ROWS rows or BATCH_BYTES at once, where the session allows more.
+
+    Whole texts come as rows, so the usual batches are tens of megabytes, held several times over by executor and
+    worker. The setting stays in the session, as plans read it when they run; it changes no result.
+    """
+    rows, size = "spark.sql.execution.arrow.maxRecordsPerBatch", "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = int(spark.conf.get(rows))
+    if not 0 < now <= BATCH_ROWS:
+        spark.conf.set(rows, str(BATCH_ROWS))
+    held = spark.conf.get(size, "64m")
+    if not (held.rstrip("b").isdigit() and 0 < int(held.rstrip("b")) <= BATCH_BYTES):
+        spark.conf.set(size, f"{BATCH_BYTES}b")
+
+
 def worker_cache(key, make):
     """``make()`` once for each Python process and key."""
     held = sys.modules.setdefault("_pagesieve_worker", types.ModuleType("_pagesieve_worker")).__dict__.setdefault("cache", {})

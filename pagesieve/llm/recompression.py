@@ -30,6 +30,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from pagesieve.llm.packing import small_batches
 from pagesieve.storage import materialise
 
 #: ROUNDS must stay under half a window.
@@ -316,6 +317,7 @@ def _answers(group, bits, sent):
 
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, rounds: int = ROUNDS, chunk_bytes: int = CHUNK_BYTES) -> DataFrame:
     """doc_id, n_words, n_removed, kept (binary, UTF-8): one row for each row of ``docs``."""
+    small_batches(docs.sparkSession)
     kind = docs.schema[id_col].dataType.simpleString()
     total = docs.agg(F.sum(F.octet_length(text_col))).first()[0] or 0
     chunks = max(1, -(-total // chunk_bytes))

@@ -25,6 +25,7 @@ from itertools import combinations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from pagesieve.llm.packing import small_batches
 from pagesieve.storage import materialise
 
 #: Fixed values of the contract: shingle length, hash seed, largest distance.
@@ -55,6 +56,7 @@ def simhash(body: bytes, shingle: int = SHINGLE, seed: int = SEED) -> int:
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, seed: int = SEED) -> DataFrame:
     """doc_id, fp (long): one row for each row of ``docs``."""
+    small_batches(docs.sparkSession)
 
     def each(batches):
         import pyarrow as pa

@@ -30,6 +30,7 @@ from collections import Counter
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from pagesieve.llm.packing import small_batches
 from pagesieve.storage import Shared, materialise
 
 EXAMPLES, VOCABULARY, NEIGHBOURS, THRESHOLD = 20_000, 512, 15, 0.7
@@ -239,6 +240,7 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
 
     ``labels`` (doc_id and ``label_col``) must hold only rows to learn from.
     """
+    small_batches(docs.sparkSession)
 
     def count_terms(batches):
         import pyarrow as pa
