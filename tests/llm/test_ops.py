@@ -144,6 +144,22 @@ def test_simhash_groups(docs, none):
     assert sorted(kept) == sorted(set(want.values()))
 
 
+def test_simhash_keep_one_decides_by_row(spark):
+    rng = random.Random(8)
+    a, b, c, d, e = (" ".join(f"w{rng.randrange(10**6)}" for _ in range(80)) for _ in range(5))
+    made = [(None, a), (None, b), (None, b), (None, c), (1, c), (7, d), (7, e), (7, e), (9, d), (8, None), (None, "")]
+    frame = spark.createDataFrame(made, "doc_id long, text string").repartition(3)
+    kept = Counter((r.doc_id, r.text) for r in simhash.keep_one(frame).collect())
+    assert kept == Counter([(None, a), (None, b), (1, c), (7, d), (7, e), (8, None)])
+
+
+def test_simhash_links_run_through_rows_without_id(spark, monkeypatch):
+    near = {"x": 0, "y": 0b11, "z": 0b1111}
+    monkeypatch.setattr(simhash, "fingerprints", lambda docs, *_: spark.createDataFrame([(i, near[t]) for i, t in docs.collect()], "doc_id long, fp long"))
+    frame = spark.createDataFrame([(1, "x"), (None, "y"), (2, "z")], "doc_id long, text string")
+    assert {r.component_id for r in simhash.near_groups(frame).collect()} == {1}
+
+
 @pytest.mark.parametrize("drawer", [2, 1000])
 def test_simhash_links_in_full_and_in_large_drawers(spark, drawer):
     rng = random.Random(5)
