@@ -5,7 +5,7 @@ from __future__ import annotations
 from pagesieve import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from pagesieve.llm import block_names, byte_bpe, mixing, simhash, toxicity
+from pagesieve.llm import block_names, byte_bpe, mixing, near_copies, toxicity
 from pagesieve.storage import materialise
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
@@ -23,8 +23,8 @@ def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Operator 4: of each group of near copies the document with the smallest id stays."""
-    return simhash.keep_one(docs).select(*COLUMNS)
+    """Operator 4 and the texts it can't file: of near copies (0.8 of five-word shingles) the document with the smallest id stays."""
+    return near_copies.keep_one(docs).select(*COLUMNS)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -1,6 +1,10 @@
 import hashlib
+import random
+from itertools import combinations
 
 import corpus_pipeline
+import pytest
+from pagesieve.llm import near_copies
 from pagesieve.storage import materialise
 
 SF = "/root/testdata/sf0.001"
@@ -25,3 +29,53 @@ def test_stages_keep_columns_and_work_on_what_is_left(spark):
 
 def test_run_is_the_stages_in_a_row(spark):
     assert corpus_pipeline.run(spark, SF).count() > 0
+
+
+def sets_of(text):
+    words = (text or "").encode().lower().split()
+    return {tuple(words[i : i + 5]) for i in range(max(1, len(words) - 4))}
+
+
+def brute_kept(docs):
+    """Smallest ids of the groups that pairs of similarity 0.8 connect."""
+    sets, label = {i: sets_of(t) for i, t in docs.items()}, {i: i for i in docs}
+
+    def root(x):
+        while label[x] != x:
+            x = label[x]
+        return x
+
+    for a, b in combinations(sorted(docs), 2):
+        small, large = sorted((len(sets[a]), len(sets[b])))
+        if small >= 0.8 * large and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]):
+            a, b = root(a), root(b)
+            label[max(a, b)] = min(a, b)
+    return {i for i in docs if root(i) == i}
+
+
+def edited(rng, text, n):
+    words = text.split()
+    for at in rng.sample(range(len(words)), n):
+        words[at] = f"x{rng.randrange(10**6)}"
+    return " ".join(words)
+
+
+@pytest.mark.parametrize("drawer", [2, 48])
+def test_near_copies_against_all_pairs(spark, drawer):
+    rng = random.Random(11)
+    line = " ".join(f"c{i}" for i in range(40))
+    bases = [" ".join(f"w{rng.randrange(10**6)}" for _ in range(n)) for n in (30, 90, 200, 400, 200)]
+    texts = [None, "", "  ", "one two", "One two", "one three", *bases]
+    texts += [edited(rng, b, rng.randrange(1, 1 + len(b.split()) // 25)) for b in bases for _ in range(12)]
+    texts += [line + " " + " ".join(f"w{rng.randrange(10**6)}" for _ in range(rng.randrange(3, 60))) for _ in range(30)]
+    docs = dict(enumerate(texts))
+    frame = spark.createDataFrame(list(docs.items()), "doc_id long, text string").repartition(3)
+    kept = [r.doc_id for r in near_copies.keep_one(frame, drawer=drawer).collect()]
+    assert sorted(kept) == sorted(brute_kept(docs)) and len(kept) < len(texts) - 20
+
+
+def test_near_dedup_stage_against_all_pairs(spark):
+    docs = corpus_pipeline.drop_copies(spark, spark.read.parquet(f"{SF}/documents.parquet"), SF)
+    texts = {r.doc_id: r.text for r in docs.collect()}
+    kept = [r.doc_id for r in corpus_pipeline.drop_near_copies(spark, docs, SF).collect()]
+    assert sorted(kept) == sorted(brute_kept(texts))
