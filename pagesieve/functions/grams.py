@@ -10,6 +10,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from pagesieve.model import TIERS
+
 PIECE = 128
 
 
@@ -33,8 +35,8 @@ def anchor_of(literal: Column, k: int) -> Column:
     return F.substring(literal, 1, k)
 
 
-def tier(length: Column, tiers=(4, 8, 16, 32, 64), most: int = 64) -> Column:
-    """The largest tier that a literal of this length fills, ``most`` at the outside; null below the smallest."""
+def tier(length: Column, tiers=TIERS, most: int = 64) -> Column:
+    """The largest tier that a literal of this length fills, ``most`` at the outside; null for an empty one."""
     out = F.lit(None).cast("int")
     for t in (t for t in tiers if t <= most):
         out = F.when(length >= t, F.lit(t)).otherwise(out)

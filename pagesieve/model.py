@@ -41,24 +41,42 @@ DOCUMENT = T.StructType(
         T.StructField("source", T.StringType()),
         T.StructField("is_textual", T.BooleanType()),
         T.StructField("sample_u", T.DoubleType()),
+        T.StructField("raw_bytes", T.BinaryType()),
     ]
 )
+#: The attributes that pages and documents always have; others are known by the type of their column.
 STRINGS = ("url", "host", "raw", "text", "title", "mimetype", "lang", "source")
 NUMBERS = ("content_length", "sample_u")
 BOOLEANS = ("is_textual",)
 BINARIES = ("raw_bytes",)
-#: Which operators read which kind of attribute.
-OPERATORS = {
-    "contains": STRINGS, "matches": STRINGS, "eq": STRINGS, "in_set": STRINGS, "contains_bytes": (*STRINGS, *BINARIES),
-    "lt": NUMBERS, "le": NUMBERS, "gt": NUMBERS, "ge": NUMBERS, "ne": NUMBERS, "eq_n": NUMBERS, "between": NUMBERS, "sample": ("sample_u",),
-    "is_true": BOOLEANS, "is_false": BOOLEANS,
+KINDS = {name: kind for kind, names in (("string", STRINGS), ("number", NUMBERS), ("boolean", BOOLEANS), ("binary", BINARIES)) for name in names}
+#: Which kinds of attribute an operator reads.
+READS = {
+    "contains": ("string",), "matches": ("string",), "eq": ("string",), "in_set": ("string",), "contains_bytes": ("string", "binary"), "eq_bytes": ("binary",),
+    "lt": ("number",), "le": ("number",), "gt": ("number",), "ge": ("number",), "ne": ("number",), "eq_n": ("number",), "between": ("number",), "sample": ("number",),
+    "is_true": ("boolean",), "is_false": ("boolean",),
 }
 #: The index that serves an operator; the rest are scanned.
 INDEX_OF = {
-    "contains": "gram", "contains_bytes": "gram", "matches": "gram", "eq": "equal", "eq_n": "number", "in_set": "equal", "is_true": "equal", "is_false": "equal",
-    "lt": "number", "le": "number", "gt": "number", "ge": "number", "between": "number", "sample": "number",
+    "contains": "gram", "contains_bytes": "gram", "matches": "gram", "eq": "equal", "eq_bytes": "equal", "eq_n": "number", "in_set": "equal", "is_true": "equal", "is_false": "equal",
+    "lt": "number", "le": "number", "gt": "number", "ge": "number", "between": "number", "sample": "number", "ne": "number",
 }
-#: Rough costs of evaluating an operator once, cheapest first; the order in which predicates of a conjunction are tried.
-COST = {"is_true": 1, "is_false": 1, "eq": 2, "eq_n": 2, "ne": 2, "lt": 2, "le": 2, "gt": 2, "ge": 2, "between": 3, "sample": 2, "in_set": 4, "contains": 20, "contains_bytes": 20, "matches": 100}
 HITS = "doc_id long, filter_id long"
-TIERS = (4, 8, 16, 32, 64)
+#: Sizes of anchors; every literal fills one of them, as the smallest is a single sign.
+TIERS = (1, 2, 3, 4, 8, 16, 32, 64)
+
+
+def kind_of(kind: T.DataType) -> str | None:
+    """Which kind of attribute a column holds; None for what filters can't read. Points in time count as seconds."""
+    if isinstance(kind, T.StringType):
+        return "string"
+    if isinstance(kind, (T.NumericType, T.DateType, T.TimestampType, T.TimestampNTZType)):
+        return "number"
+    if isinstance(kind, T.BooleanType):
+        return "boolean"
+    return "binary" if isinstance(kind, T.BinaryType) else None
+
+
+def attributes(schema: T.StructType, id_col: str = "doc_id") -> dict[str, str]:
+    """The attributes of documents with this schema, by kind."""
+    return {f.name: kind for f in schema.fields if f.name != id_col and (kind := kind_of(f.dataType)) is not None}

@@ -6,20 +6,22 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pagesieve.functions.rxlit import literals_column
-from pagesieve.model import OPERATORS
+from pagesieve.model import KINDS, READS
 
 SMALLEST = 4
 
 
-def check(filters: DataFrame, hot_literals: DataFrame | None = None, expected: DataFrame | None = None, budget: float | None = None) -> DataFrame:
-    """filter_id, status, reason.
+def check(
+    filters: DataFrame, hot_literals: DataFrame | None = None, expected: DataFrame | None = None, budget: float | None = None, attributes: dict[str, str] = KINDS
+) -> DataFrame:
+    """filter_id, status, reason. ``attributes``: kinds by name, as model.attributes reads them from a schema.
 
     Rejected: unknown attributes or operators; filters with nothing that can be indexed, as all their predicates are
     patterns or phrases without a required literal of SMALLEST characters; filters of which every literal is hot
     (``hot_literals``: literal); filters above the budget of matches for each document (``expected``: filter_id, share).
     """
     rows = filters.select("filter_id", F.explode("preds").alias("p"))
-    allowed = F.create_map(*[x for op, attrs in OPERATORS.items() for x in (F.lit(op), F.array(*map(F.lit, attrs)))])
+    allowed = F.create_map(*[x for op, kinds in READS.items() for x in (F.lit(op), F.array(*(F.lit(a) for a, k in attributes.items() if k in kinds)).cast("array<string>"))])
     known = F.coalesce(F.array_contains(allowed[F.col("p.op")], F.col("p.attr")), F.lit(False))
     found = F.when(F.col("p.op") == "matches", literals_column(F.when(F.col("p.op") == "matches", F.col("p.s")))).when(F.col("p.op") == "contains", F.array("p.s"))
     rows = rows.select("filter_id", known.alias("known"), F.col("p.op").isin("matches", "contains").alias("textual"), F.filter(F.coalesce(found, F.array().cast("array<string>")), lambda x: F.length(x) >= SMALLEST).alias("literals"))

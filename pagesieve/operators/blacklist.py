@@ -30,23 +30,25 @@ def hot(docs: DataFrame, anchors: DataFrame, share: float, attr: str = "text") -
 
 
 def anomalous(stats: DataFrame, deviations: float = 6.0) -> DataFrame:
-    """anchor, df of ``stats`` that lie far over the median, measured by the median distance from it."""
-    mid = stats.agg(F.percentile_approx("df", 0.5).alias("m")).first()["m"] or 0
-    away = stats.agg(F.percentile_approx(F.abs(F.col("df") - mid), 0.5).alias("a")).first()["a"] or 0
+    """anchor, df of ``stats`` that lie far over the median, measured by the median distance from it.
+
+    Anchors are counted by df first, so the medians are exact and few rows meet."""
+    mid = stats.agg(F.percentile("df", F.lit(0.5)).alias("m")).first()["m"] or 0
+    away = stats.agg(F.percentile(F.abs(F.col("df") - mid), F.lit(0.5)).alias("a")).first()["a"] or 0
     return stats.where(F.col("df") > mid + deviations * max(1, away))
 
 
 def reselect(rows: DataFrame, docs: DataFrame, k: int, most: int, share: float, tries: int = 4, step: int = 8, attr: str = "text") -> tuple[DataFrame, DataFrame]:
     """Anchors for ``rows`` (literals) of which none is shared by over ``most`` filters or hot, and the filters rejected.
 
-    Each filter's candidates are its windows from the start on, ``step`` apart. Round by round, filters whose
-    anchor is blacklisted take their next one that isn't. A filter is rejected when no more than ``tries`` others help.
+    Each filter's candidates are windows of its literals from the start on, ``step`` apart and up to ``tries`` after the first of a
+    literal, those of longer literals before those of shorter ones. Round by round, filters whose anchor is blacklisted take their next
+    one that isn't. A filter is rejected when none is left, or ``tries`` rounds don't help.
     """
     from pagesieve.storage import materialise
 
     drawn = relax.candidates(rows, k, step)
-    order = Window.partitionBy("filter_id", "pred_no").orderBy("start")
-    drawn = drawn.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= tries + 1)
+    drawn = drawn.where(F.col("start") <= tries * step).withColumn("rank", F.row_number().over(Window.partitionBy("filter_id", "pred_no").orderBy(F.length("literal").desc(), "literal", "start")))
     frequent = hot(docs, drawn, share, attr).select("anchor")
     drawn = materialise(drawn.join(frequent, "anchor", "left_anti"))
     for _ in range(tries + 1):

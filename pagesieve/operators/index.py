@@ -11,8 +11,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from pagesieve.functions.grams import windows
-from pagesieve.model import BOOLEANS, STRINGS
+from pagesieve.model import attributes
 from pagesieve.operators.rolling import codes_of, window_hashes
+from pagesieve.operators.stage import as_number
 
 
 def sizes_of(anchors: DataFrame) -> list[int]:
@@ -70,6 +71,7 @@ def minimizer_hits(docs: DataFrame, literals: DataFrame, k: int = 16, w: int = 1
             ids = batch.column(0).take(pa.array(np.repeat(np.arange(len(found)), [len(f) for f in found])))
             yield pa.RecordBatch.from_arrays([ids, pa.array(np.concatenate(found) if found else np.zeros(0, np.int64))], ["doc_id", "gram_hash"])
 
+    literals = literals.where(F.length("literal") > 0)
     short = literals.where(F.length("literal") < k + w - 1).limit(1)
     if not short.isEmpty():
         raise ValueError("literals shorter than k + w - 1 need anchors of a smaller size")
@@ -79,22 +81,23 @@ def minimizer_hits(docs: DataFrame, literals: DataFrame, k: int = 16, w: int = 1
     return sent.join(index, "gram_hash").select("doc_id", "filter_id").distinct()
 
 
-def _long_form(docs: DataFrame, names, kind: str) -> DataFrame:
-    """doc_id, attr, value: one row for each attribute of ``names`` that isn't null."""
-    have = [n for n in names if n in docs.columns]
-    rows = F.explode(F.array(*(F.struct(F.lit(n).alias("attr"), F.col(n).cast(kind).alias("value")) for n in have))).alias("a")
+def _long_form(docs: DataFrame, names, kinds: dict[str, str]) -> DataFrame:
+    """doc_id, attr, value: one row for each attribute of ``names`` that isn't null; bytes as hex digits."""
+    shown = lambda n: F.hex(n) if kinds[n] == "binary" else F.col(n).cast("string")
+    rows = F.explode(F.array(*(F.struct(F.lit(n).alias("attr"), shown(n).alias("value")) for n in names))).alias("a")
     return docs.select("doc_id", rows).select("doc_id", "a.attr", "a.value").where("value is not null")
 
 
 def equal_hits(docs: DataFrame, picked: DataFrame) -> DataFrame:
-    """doc_id, filter_id. ``picked``: filter_id, p with op eq, in_set, is_true or is_false."""
+    """doc_id, filter_id. ``picked``: filter_id, p with op eq, eq_bytes, in_set, is_true or is_false."""
     p = F.col("p")
-    wanted = F.when(p["op"] == "eq", F.array(p["s"])).when(p["op"] == "in_set", p["set"]).when(p["op"] == "is_true", F.array(F.lit("true"))).when(p["op"] == "is_false", F.array(F.lit("false")))
+    kinds = {a: kind for a, kind in attributes(docs.schema).items() if kind != "number"}
+    wanted = F.when(p["op"] == "eq", F.array(p["s"])).when(p["op"] == "in_set", p["set"]).when(p["op"] == "is_true", F.array(F.lit("true"))).when(p["op"] == "is_false", F.array(F.lit("false"))).when(p["op"] == "eq_bytes", F.array(F.hex(p["bin"])))
     keys = picked.select("filter_id", p["attr"].alias("attr"), F.explode(F.array_distinct(wanted)).alias("value"))
-    used = [r["attr"] for r in keys.select("attr").distinct().collect()]
-    values = _long_form(docs, [a for a in (*STRINGS, *BOOLEANS) if a in used], "string") if set(used) & set(docs.columns) else None
-    if values is None:
+    used = sorted(r["attr"] for r in keys.select("attr").distinct().collect() if r["attr"] in kinds)
+    if not used:
         return docs.select("doc_id", F.lit(None).cast("long").alias("filter_id")).where("false")
+    values = _long_form(docs, used, kinds)
     return values.join(keys, ["attr", "value"]).select("doc_id", "filter_id").distinct()
 
 
@@ -116,15 +119,13 @@ def number_hits(docs: DataFrame, picked: DataFrame, buckets: int = 64) -> DataFr
     rows = picked.select("filter_id", F.col("p.attr").alias("attr"), F.col("p.op").alias("op"), low.alias("low"), high.alias("high"), F.col("p.n").alias("n"))
     finite = rows.select("attr", F.explode(F.array("low", "high")).alias("v")).where("abs(v) < double('infinity')")
     cuts = {r["attr"]: sorted(set(r["c"])) for r in finite.groupBy("attr").agg(F.percentile_approx("v", [i / buckets for i in range(1, buckets)], 10_000).alias("c")).collect()}
-    used = [r["attr"] for r in rows.select("attr").distinct().collect()]
+    kinds, types = attributes(docs.schema), {f.name: f.dataType for f in docs.schema.fields}
     out = None
-    for attr in used:
-        if attr not in docs.columns:
-            continue
+    for attr in sorted(r["attr"] for r in rows.select("attr").distinct().collect() if kinds.get(r["attr"]) == "number"):
         edges = F.array(*map(F.lit, cuts.get(attr, []))) if cuts.get(attr) else F.array().cast("array<double>")
         place = lambda v: F.size(F.filter(edges, lambda e: e <= v))
         filed = rows.where(F.col("attr") == attr).where("low <= high").select("filter_id", "op", "low", "high", "n", F.explode(F.sequence(place(F.col("low")), place(F.col("high")))).alias("bucket"))
-        looked = docs.select("doc_id", F.col(attr).cast("double").alias("v")).where("v is not null and not isnan(v)").withColumn("bucket", place(F.col("v")))
+        looked = docs.select("doc_id", as_number(attr, types[attr]).alias("v")).where("v is not null and not isnan(v)").withColumn("bucket", place(F.col("v")))
         strict = F.when(F.col("op").isin("gt", "lt", "sample"), F.col("v") != F.col("n")).when(F.col("op") == "ne", F.col("v") != F.col("n")).otherwise(True)
         found = looked.join(filed, "bucket").where((F.col("v") >= F.col("low")) & (F.col("v") <= F.col("high")) & strict).select("doc_id", "filter_id")
         out = found if out is None else out.unionByName(found)

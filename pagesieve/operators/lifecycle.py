@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from pagesieve.model import CHANGE
@@ -62,15 +62,38 @@ def current(log: DataFrame) -> DataFrame:
     return latest.where(F.col("now.change") != DELETE).select("filter_id", "now.client_id", "now.preds", "now.staging", "now.version")
 
 
-def in_force(log: DataFrame, docs: DataFrame, time_col: str = "batch") -> DataFrame:
-    """doc_id, filter_id, version: the version of each filter in force when each document came, an as-of join.
+def spans(log: DataFrame) -> DataFrame:
+    """filter_id, version, change, since, until: from which batch on, and before which (null: still), each version is in force."""
+    seen = Window.partitionBy("filter_id").orderBy("batch", "version").rowsBetween(Window.unboundedPreceding, -1)
+    newest = F.max(F.struct("version", "batch")).over(seen)
+    # a change that comes late, with a version lower than one already there, is never in force
+    rows = log.withColumn("_newest", newest).where(F.col("_newest").isNull() | (F.struct("version", "batch") >= F.col("_newest")))
+    after = Window.partitionBy("filter_id").orderBy("batch", "version")
+    rows = rows.withColumn("until", F.lead("batch").over(after))
+    return rows.where("until is null or until > batch").withColumn("since", F.col("batch")).drop("_newest", "batch")
 
-    ``docs``: doc_id and ``time_col``; documents of one time share their filters, so times are joined, not documents.
+
+def in_force(hits: DataFrame, spans_: DataFrame, time_col: str = "batch") -> DataFrame:
+    """Rows of ``hits`` (filter_id, version, ``time_col`` ...) whose version was in force at that time: an as-of join by filter."""
+    held = spans_.where(F.col("change") != DELETE).select("filter_id", "version", F.col("since").alias("_since"), F.col("until").alias("_until"))
+    at = F.col(time_col)
+    return hits.join(held, ["filter_id", "version"]).where((at >= F.col("_since")) & (F.col("_until").isNull() | (at < F.col("_until")))).drop("_since", "_until")
+
+
+def match_as_of(docs: DataFrame, log: DataFrame, time_col: str = "batch", k: int = 32) -> DataFrame:
+    """doc_id, filter_id, version: what each document matches among the versions in force when it came.
+
+    Every version is matched as a filter of its own, so hits, not pairs of documents and filters, meet the spans.
     """
-    times = docs.select(F.col(time_col).alias("_t")).distinct()
-    seen = times.join(log.select("filter_id", "version", "change", "batch"), F.col("batch") <= F.col("_t"))
-    held = seen.groupBy("_t", "filter_id").agg(F.max_by(F.struct("version", "change"), F.struct("version", "batch")).alias("now")).where(F.col("now.change") != DELETE)
-    return docs.join(held, docs[time_col] == held["_t"]).select("doc_id", "filter_id", F.col("now.version").alias("version"))
+    from pagesieve.operators.partition import ranks
+    from pagesieve.storage import materialise
+
+    held = spans(log)
+    numbered = materialise(ranks(held.where(F.col("change") != DELETE), "filter_id", "version").withColumnRenamed("filter_id", "owner"))
+    hits = match.run(docs.drop(time_col), numbered.withColumn("filter_id", F.col("rank")), k)
+    owned = hits.join(numbered.select(F.col("rank").alias("filter_id"), "owner", "version"), "filter_id")
+    rows = owned.select("doc_id", F.col("owner").alias("filter_id"), "version").join(docs.select("doc_id", time_col), "doc_id")
+    return in_force(rows, held, time_col).select("doc_id", "filter_id", "version")
 
 
 def overflow(log: DataFrame, upto: int) -> DataFrame:

@@ -8,16 +8,18 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from pagesieve.model import attributes
 from pagesieve.operators import index, relax, rolling, stage, trie
 from pagesieve.storage import materialise
 
-ENGINES = ("auto", "rolling", "gram", "trie")
+ENGINES = ("auto", "rolling", "gram", "trie", "joined")
+#: Minimizers: windows of so many characters, the smallest of so many in a row.
+GRAM, RUN = 16, 16
 
 
 def naive(docs: DataFrame, filters: DataFrame) -> DataFrame:
-    """Every filter on every document; the baseline, and the way for what no index serves."""
-    have = [c for c in docs.columns if c != "doc_id"]
-    ok = F.forall("preds", lambda p: stage.holds(p, have))
+    """Every filter on every document; the baseline, and the way for the few filters that no index serves."""
+    ok = F.forall("preds", lambda p: stage.holds(p, docs.schema))
     return docs.join(filters.select("filter_id", "preds"), ok).select("doc_id", "filter_id")
 
 
@@ -26,24 +28,42 @@ def naive_literals(docs: DataFrame, literals: DataFrame, attr: str = "text") ->
     return docs.select("doc_id", attr).join(literals.select("filter_id", "literal"), F.contains(attr, "literal")).select("doc_id", "filter_id")
 
 
+def _engine(anchors: DataFrame, engine: str, verify: bool = False) -> str:
+    if engine not in ENGINES:
+        raise ValueError(engine)
+    if engine != "auto":
+        return engine
+    from pagesieve.plans import planner
+
+    return planner.choose(anchors, verify=verify).engine
+
+
+def _joined(docs: DataFrame, anchors: DataFrame, attr: str, sought: str) -> DataFrame:
+    """Candidates for a column ``sought`` of ``anchors`` of any number: by minimizers where it is long enough, else by windows of the anchor."""
+    long = F.length(sought) >= GRAM + RUN - 1
+    few = index.minimizer_hits(docs, anchors.where(long).select("filter_id", F.col(sought).alias("literal")), GRAM, RUN, attr)
+    return few.unionByName(index.gram_hits(docs, anchors.where(~long), attr)).distinct()
+
+
 def partial(docs: DataFrame, anchors: DataFrame, attr: str = "text", engine: str = "auto", verify: bool = False) -> DataFrame:
     """Documents that contain a filter's anchor."""
-    if engine == "auto":
-        engine = "gram" if rolling.too_large(anchors) else "rolling"
+    engine = _engine(anchors, engine, verify)
     if engine == "rolling":
         return rolling.hits(docs, anchors, attr, verify)
     if engine == "trie":
         return trie.hits(docs, anchors, attr)
+    if engine == "joined":
+        return stage.verify_literals(_joined(docs, anchors, attr, "anchor"), docs, anchors.select("filter_id", F.col("anchor").alias("literal")), attr)
     return index.gram_hits(docs, anchors, attr)
 
 
 def indexed(docs: DataFrame, literals: DataFrame, attr: str = "text", engine: str = "trie") -> DataFrame:
-    """An index on whole literals. A trie holds them as they are; the others file each under its first window of the largest
-    size that fits, and compare the whole literal as part of the lookup."""
-    if engine == "trie":
-        return trie.hits(docs, relax.identity(literals), attr)
-    anchors = relax.prefix(literals, 64, short="tier")
-    return staged_literals(docs, anchors, attr, engine)
+    """An index on whole literals. A trie holds them as they are, if it has few enough nodes to be sent; the others file each
+    under its first window of the largest size that fits, and compare the whole literal as part of the lookup."""
+    whole = relax.identity(literals)
+    if engine == "trie" and trie.characters(whole) <= trie.MOST_NODES:
+        return trie.hits(docs, whole, attr)
+    return staged_literals(docs, relax.prefix(literals, 64, short="tier"), attr, "auto" if engine == "trie" else engine)
 
 
 def relaxed(docs: DataFrame, anchors: DataFrame, attr: str = "text", engine: str = "auto") -> DataFrame:
@@ -55,9 +75,11 @@ def staged_literals(docs: DataFrame, anchors: DataFrame, attr: str = "text", eng
 
     A scan that has the text at hand compares at once; else the text is joined back for documents with partial hits.
     """
-    if engine == "rolling" or engine == "auto" and not rolling.too_large(anchors):
+    engine = _engine(anchors, engine, verify=True)
+    if engine == "rolling":
         return rolling.hits(docs, anchors, attr, verify=True)
-    return stage.verify_literals(partial(docs, anchors, attr, engine), docs, anchors, attr)
+    found = _joined(docs, anchors, attr, "literal") if engine == "joined" else partial(docs, anchors, attr, engine)
+    return stage.verify_literals(found, docs, anchors, attr)
 
 
 def staged(docs: DataFrame, anchors: DataFrame, filters: DataFrame, attr: str = "text", engine: str = "auto", which: Column | None = None) -> DataFrame:
@@ -72,35 +94,38 @@ def minimizer(docs: DataFrame, literals: DataFrame, k: int = 16, w: int = 16, at
 def run(docs: DataFrame, filters: DataFrame, k: int = 32, selectivity: DataFrame | None = None, verify: bool = True, engine: str = "auto", which: Column | None = None) -> DataFrame:
     """Any filters: the most selective indexable predicate of each is looked up in its index, filters without one are
     evaluated naively, and partial hits are verified (or passed on, if ``verify`` is false)."""
+    kinds = attributes(docs.schema)
     picked = relax.pick_predicate(filters, selectivity)
     lone = filters.join(picked.select("filter_id", "pred_no"), "filter_id").select("filter_id", "client_id", F.array(F.expr("preds[pred_no]")).alias("preds"))
-    text = relax.literals(lone.join(picked.where("index = 'gram'").select("filter_id"), "filter_id", "left_semi"))
-    anchors = materialise(relax.longest(text, k))
-    attrs = [r["attr"] for r in anchors.select("attr").distinct().collect()]
-    parts = [partial(docs, anchors.where(F.col("attr") == a), a, engine) for a in attrs if a in docs.columns]
-    # patterns that ignore case have their lane: literals and attribute in lower case
-    folded = materialise(relax.longest(relax.folded_literals(lone.join(picked.where("index = 'gram'").select("filter_id"), "filter_id", "left_semi")), k))
-    lanes = [r["attr"] for r in folded.select("attr").distinct().collect() if r["attr"] in docs.columns]
-    parts += [partial(docs.select("doc_id", F.lower(a).alias(a)), folded.where(F.col("attr") == a), a, engine) for a in lanes]
+    textual = lone.join(picked.where("index = 'gram'").select("filter_id"), "filter_id", "left_semi")
+    # three lanes: texts as they are, texts and literals in lower case for patterns that ignore case, and bytes as signs
+    lanes = ((relax.literals, F.col), (relax.folded_literals, F.lower), (relax.byte_literals, lambda a: relax.as_signs(a, kinds[a])))
+    parts, filed = [], None
+    for literals, shown in lanes:
+        anchors = materialise(relax.longest(literals(textual), k))
+        filed = anchors.select("filter_id") if filed is None else filed.unionByName(anchors.select("filter_id"))
+        for attr in sorted(r["attr"] for r in anchors.select("attr").distinct().collect() if r["attr"] in kinds):
+            parts.append(partial(docs.select("doc_id", shown(attr).alias(attr)), anchors.where(F.col("attr") == attr), attr, engine))
     parts += [index.equal_hits(docs, picked.where("index = 'equal'")), index.number_hits(docs, picked.where("index = 'number'"))]
     out = parts[0]
     for part in parts[1:]:
         out = out.unionByName(part)
-    unserved = filters.join(picked.where("index is not null"), "filter_id", "left_anti")
-    no_literal = filters.join(picked.where("index = 'gram'").select("filter_id"), "filter_id", "left_semi").join(anchors.select("filter_id").unionByName(folded.select("filter_id")), "filter_id", "left_anti")
     out = stage.verify(out, docs, filters, which) if verify else out
-    return out.unionByName(naive(docs, unserved.unionByName(no_literal))).distinct()
+    # filters without an index, or with nothing to file them under; admission turns nearly all of these away
+    unserved = picked.where("index is null").select("filter_id").unionByName(textual.select("filter_id").join(filed, "filter_id", "left_anti"))
+    return out.unionByName(naive(docs, filters.join(unserved, "filter_id", "left_semi"))).distinct()
 
 
 def conj_intersect(docs: DataFrame, filters: DataFrame) -> DataFrame:
     """Every predicate looked up on its own, and documents kept that have all: an ablation of ``run``."""
+    from pagesieve.operators.partition import ranks
+
     each = filters.select("filter_id", "client_id", "staging", "version", F.posexplode("preds").alias("pred_no", "p"))
-    spread = each.withColumn("owner", F.col("filter_id")).withColumn("filter_id", F.col("owner") * 1000 + F.col("pred_no"))
-    single = spread.select("filter_id", "client_id", F.array("p").alias("preds"), "staging", "version")
-    hits = run(docs, single).withColumn("owner", F.floor(F.col("filter_id") / 1000))
-    sizes = filters.select("filter_id", F.size("preds").alias("n"))
-    whole = hits.groupBy("doc_id", F.col("owner").alias("filter_id")).agg(F.countDistinct(hits["filter_id"]).alias("seen"))
-    return whole.join(sizes, "filter_id").where("seen = n").select("doc_id", "filter_id")
+    dealt = materialise(ranks(each, "filter_id", "pred_no"))
+    single = dealt.select(F.col("rank").alias("filter_id"), "client_id", F.array("p").alias("preds"), "staging", "version")
+    hits = run(docs, single).join(dealt.select(F.col("rank").alias("single"), F.col("filter_id").alias("owner")), F.col("filter_id") == F.col("single"))
+    whole = hits.groupBy("doc_id", F.col("owner").alias("filter_id")).agg(F.count("*").alias("seen"))
+    return whole.join(filters.select("filter_id", F.size("preds").alias("n")), "filter_id").where("seen = n").select("doc_id", "filter_id")
 
 
 def alternation_prefilter(docs: DataFrame, patterns: DataFrame, attr: str = "text", most: int = 500) -> DataFrame:

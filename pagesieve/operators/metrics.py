@@ -12,16 +12,6 @@ from pyspark.sql import functions as F
 from pagesieve.operators.trie import node_counts
 
 
-def doc_hit_rate(hits: DataFrame, n_docs: int) -> DataFrame:
-    """docs_hit, rate."""
-    return hits.agg(F.countDistinct("doc_id").alias("docs_hit")).withColumn("rate", F.col("docs_hit") / F.lit(n_docs))
-
-
-def false_hits(partial: DataFrame, exact: DataFrame) -> DataFrame:
-    """doc_id, filter_id of partial hits that aren't true."""
-    return partial.join(exact, ["doc_id", "filter_id"], "left_anti")
-
-
 def accuracy(partial: DataFrame, exact: DataFrame, n_docs: int) -> DataFrame:
     """partial_hits, exact_hits, docs_partial, docs_exact, fp_per_doc, false_doc_share."""
     a = partial.agg(F.count("*").alias("partial_hits"), F.countDistinct("doc_id").alias("docs_partial"))
@@ -41,11 +31,13 @@ def throughput(make: Callable[[], DataFrame], n_docs: int) -> float:
 
 
 def footprint(anchors: DataFrame, staged: bool) -> DataFrame:
-    """trie_nodes, index_chars, stage_chars: nodes of a trie over the anchors, their characters, and those of what stage two keeps."""
+    """trie_nodes, index_chars, index_bytes, stage_bytes: nodes of a trie over the anchors, their characters, bytes of the scanned index
+    (a hash, an owner and the anchor each), and bytes of what stage two keeps."""
     nodes = node_counts(anchors)
-    chars = anchors.select("anchor").distinct().agg(F.coalesce(F.sum(F.length("anchor")), F.lit(0)).cast("long").alias("index_chars"))
-    kept = anchors.agg(F.coalesce(F.sum(F.length("literal")), F.lit(0)).cast("long").alias("s"))
-    return nodes.join(chars).join(kept).select("trie_nodes", "index_chars", (F.col("s") if staged else F.lit(0).cast("long")).alias("stage_chars"))
+    total = lambda c: F.coalesce(F.sum(c), F.lit(0)).cast("long")
+    size = anchors.groupBy("anchor").agg(F.count("*").alias("owners")).agg(total(F.length("anchor")).alias("index_chars"), total(F.octet_length("anchor") + 8 + 8 * F.col("owners")).alias("index_bytes"))
+    kept = anchors.agg(total(F.octet_length("literal")).alias("s"))
+    return nodes.join(size).join(kept).select("trie_nodes", "index_chars", "index_bytes", (F.col("s") if staged else F.lit(0).cast("long")).alias("stage_bytes"))
 
 
 def capacity(filters: int, docs_per_s: float, node_docs_per_s: float, filters_per_node: int) -> dict[str, float]:

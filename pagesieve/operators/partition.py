@@ -6,6 +6,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 POLICIES = ("random", "alphabetic")
+#: Alphabetic over the anchors that blacklisting leaves (operators.blacklist.reselect).
+BLACKLISTED = "alphabetic_blacklisted"
 
 
 def drawn(key: Column) -> Column:
@@ -100,6 +102,16 @@ def node_cost(load: DataFrame, scanned_chars: int, per_char: float = 1.0, per_hi
     return load.select("shard_id", (F.lit(float(scanned_chars)) * per_char + F.col("partial_hits") * per_hit + F.col("stage2_chars") * per_stage2_char).alias("cost"))
 
 
+def rebalance_rounds(shards_: DataFrame, load: DataFrame, rounds: int, groups_per_shard: int = 8, most_moves: int = 4) -> list[DataFrame]:
+    """Placements (filter_id, anchor, shard_id), the given one and that after each round of moving, groups being cut anew in each."""
+    from pagesieve.storage import materialise
+
+    out = [shards_]
+    for _ in range(rounds):
+        out.append(materialise(rebalance(out[-1], load, groups_per_shard, most_moves).drop("moved")))
+    return out
+
+
 def rebalance(shards_: DataFrame, load: DataFrame, groups_per_shard: int = 8, most_moves: int = 4) -> DataFrame:
     """filter_id, anchor, shard_id, moved: groups of neighbouring anchors go from the slowest node to the fastest while that narrows the gap.
 

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from pagesieve.functions.grams import tier, windows
 from pagesieve.functions.rxlit import folded_literals_column, literals_column
-from pagesieve.model import COST, INDEX_OF, TIERS
+from pagesieve.model import INDEX_OF, TIERS
 
 
 def literals(filters: DataFrame) -> DataFrame:
@@ -28,8 +28,19 @@ def folded_literals(filters: DataFrame) -> DataFrame:
     return rows.select("filter_id", "client_id", "pred_no", "p.attr", "p.op", F.explode(folded_literals_column(F.col("p.s"))).alias("literal"))
 
 
+def byte_literals(filters: DataFrame) -> DataFrame:
+    """The same for sequences of bytes, each byte a sign of an 8-bit set; to be sought in ``as_signs`` of the attribute."""
+    rows = filters.select("filter_id", "client_id", F.posexplode("preds").alias("pred_no", "p")).where("p.op = 'contains_bytes' and octet_length(p.bin) > 0")
+    return rows.select("filter_id", "client_id", "pred_no", "p.attr", "p.op", F.decode(F.col("p.bin"), "ISO-8859-1").alias("literal"))
+
+
+def as_signs(attr: str, kind: str) -> Column:
+    """The bytes of an attribute (of a string those of its UTF-8) as signs of an 8-bit set."""
+    return F.decode(F.col(attr) if kind == "binary" else F.encode(attr, "UTF-8"), "ISO-8859-1")
+
+
 def _anchored(rows: DataFrame, start: Column, k: int, policy: str, short: str) -> DataFrame:
-    """The k characters from ``start`` (0 ...) on, or a literal shorter than k as ``short`` says: whole, or its tier."""
+    """The k characters from ``start`` (0 ...) on, or a literal shorter than k as ``short`` says: whole, or its tier. Every literal gets an anchor."""
     n = F.length("literal")
     size = F.when(n >= k, F.lit(k)).otherwise(n if short == "whole" else tier(n, TIERS, k))
     at = F.when(n >= k, start).otherwise(F.lit(0))
@@ -63,12 +74,6 @@ def longest(rows: DataFrame, k: int | None = None) -> DataFrame:
     return identity(rows).withColumn("policy", F.lit("longest")) if k is None else prefix(rows, k).withColumn("policy", F.lit(f"longest{k}"))
 
 
-def word_of(rows: DataFrame, rank: int = 1) -> DataFrame:
-    """The ``rank``-th longest required literal of each predicate."""
-    best = Window.partitionBy("filter_id", "pred_no").orderBy(F.length("literal").desc(), "literal")
-    return identity(rows.withColumn("_r", F.row_number().over(best)).where(F.col("_r") == rank).drop("_r"))
-
-
 def candidates(rows: DataFrame, k: int = 32, step: int = 1) -> DataFrame:
     """All k-windows of each literal (a shorter literal whole): filter_id, pred_no, attr, literal, start, anchor, k."""
     n = F.length("literal")
@@ -111,16 +116,13 @@ def pick_predicate(filters: DataFrame, selectivity: DataFrame | None = None) ->
     serves = F.create_map(*[x for op, index in INDEX_OF.items() for x in (F.lit(op), F.lit(index))])
     rows = rows.withColumn("index", serves[F.col("p.op")])
     guess = (
-        F.when(F.col("p.op") == "contains", F.lit(1.0) / F.pow(F.lit(2.0), F.length("p.s") / 2)).when(F.col("p.op") == "matches", F.lit(0.05)).when(F.col("p.op") == "sample", F.coalesce("p.n", F.lit(1.0)))
-        .when(F.col("p.op").isin("eq", "in_set"), F.lit(0.2)).when(F.col("p.op").isin("is_true", "is_false"), F.lit(0.5)).otherwise(F.lit(0.3))
-    )
+        F.when(F.col("p.op") == "contains", F.lit(1.0) / F.pow(F.lit(2.0), F.length("p.s") / 2)).when(F.col("p.op") == "contains_bytes", F.lit(1.0) / F.pow(F.lit(2.0), F.octet_length("p.bin") / 2))
+        .when(F.col("p.op") == "matches", F.lit(0.05)).when(F.col("p.op") == "sample", F.coalesce("p.n", F.lit(1.0))).when(F.col("p.op") == "eq_bytes", F.lit(0.01))
+        .when(F.col("p.op").isin("eq", "in_set"), F.lit(0.2)).when(F.col("p.op").isin("is_true", "is_false"), F.lit(0.5)).when(F.col("p.op") == "ne", F.lit(0.95)).otherwise(F.lit(0.3))
+    )
     if selectivity is not None:
         rows = rows.join(selectivity.select("filter_id", "pred_no", "share"), ["filter_id", "pred_no"], "left").withColumn("share", F.coalesce("share", guess))
     else:
         rows = rows.withColumn("share", guess)
     best = Window.partitionBy("filter_id").orderBy(F.col("index").isNull(), "share", "pred_no")
     return rows.withColumn("_r", F.row_number().over(best)).where("_r = 1").drop("_r")
-
-
-def exact_cost(op: Column) -> Column:
-    return F.create_map(*[x for k, v in COST.items() for x in (F.lit(k), F.lit(v))])[op]

@@ -3,8 +3,9 @@
 For an anchor size k the hashes of all k-character windows come from log2(k) doubling steps over the
 characters of a whole batch; a bitmap of the anchors' hashes sorts out nearly all windows, a
 search among the sorted hashes the rest, and the characters themselves decide. Nothing is
-exploded or shuffled. The index costs about 12 bytes and its text for each anchor; ``too_large`` tells when
-it shouldn't be sent.
+exploded or shuffled. Anchors under SHORT characters are sought one by one, as nearly every window would have
+their hash. ``size_of`` bounds the bytes of an index from what is cheap to count; ``planner.choose`` keeps
+larger ones from being sent.
 """
 
 from __future__ import annotations
@@ -16,14 +17,14 @@ from pyspark.sql import functions as F
 
 from pagesieve.storage import Shared
 
-#: Anchors for which the index is sent to every task; more are joined.
-MOST_ANCHORS = 4_000_000
+#: Bytes up to which an index is sent to every task; larger ones are joined.
+MOST_BYTES = 256 << 20
 BASE = 0x9E3779B97F4A7C15
-GROUP = 1 << 17
+GROUP, SHORT = 1 << 17, 4
 
 
 class GramIndex:
-    """Anchors of one size: bitmap, sorted hashes, and the filters of each."""
+    """Anchors of one size: bitmap, sorted hashes, and the filters of each, as arrays and as texts laid end to end."""
 
     def __init__(self, k: int, anchors: list[str], owners: list[list[int]], literals: list[list[str]] | None, bits: int = 20):
         import numpy as np
@@ -32,13 +33,31 @@ class GramIndex:
         hashes = window_hashes(codes_of("".join(anchors)), k)[::k] if anchors else np.zeros(0, np.uint64)
         order = np.argsort(hashes, kind="stable")
         self.hashes = hashes[order]
-        self.anchors = [anchors[i] for i in order]
-        self.owners = [owners[i] for i in order]
-        self.literals = None if literals is None else [literals[i] for i in order]
+        self.joined = "".join(anchors[i] for i in order)
+        self.edges = np.concatenate(([0], np.cumsum([len(owners[i]) for i in order], dtype=np.int64)))
+        self.owners = np.array([f for i in order for f in owners[i]], np.int64)
+        if literals is not None:
+            each = [x for i in order for x in literals[i]]
+            self.literals, self.literal_ends = "".join(each), np.cumsum([len(x) for x in each], dtype=np.int64)
         self.shift = np.uint64(64 - max(bits, min(30, len(anchors).bit_length() + 4)))
         self.bitmap = np.zeros(1 << (64 - int(self.shift)), bool)
         self.bitmap[(self.hashes >> self.shift).astype(np.int64)] = True
 
+    def anchor(self, i: int) -> str:
+        return self.joined[i * self.k : (i + 1) * self.k]
+
+    def owned(self, i: int, text: str | None, known: set[int]):
+        """Filters of anchor ``i``; those whose literal ``text`` has, if it is given, and that aren't ``known``."""
+        first, stop = int(self.edges[i]), int(self.edges[i + 1])
+        if text is None:
+            return self.owners[first:stop].tolist()
+        found = []
+        for j in range(first, stop):
+            owner, end = int(self.owners[j]), int(self.literal_ends[j])
+            if owner not in known and self.literals[int(self.literal_ends[j - 1]) if j else 0 : end] in text:
+                found.append(owner)
+        return found
+
     def places(self, parts):
         """Positions whose window has an anchor's hash, and the first such anchor of each; ``parts`` from ``doublings``."""
         import numpy as np
@@ -101,8 +120,11 @@ def build(anchors: DataFrame, verify: bool = False) -> list[GramIndex]:
     ]
 
 
-def too_large(anchors: DataFrame, most: int = MOST_ANCHORS) -> bool:
-    return anchors.select("anchor").limit(most + 1).count() > most
+def size_of(anchors: DataFrame, verify: bool = False) -> int:
+    """An upper bound of the bytes that the indexes take in a worker: four for a character, 64 for the arrays' share of an anchor."""
+    chars = F.length("anchor") + F.length("literal") if verify else F.length("anchor")
+    n, signs = anchors.where("k > 0").agg(F.count("*"), F.coalesce(F.sum(chars.cast("long")), F.lit(0))).first()
+    return 64 * n + 4 * signs
 
 
 @dataclass(frozen=True)
@@ -113,7 +135,9 @@ class Prepared:
     verify: bool
 
 
-def prepare(anchors: DataFrame, verify: bool = False) -> Prepared:
+def prepare(anchors: DataFrame, verify: bool = False, most_bytes: int = MOST_BYTES) -> Prepared:
+    if (size := size_of(anchors, verify)) > most_bytes:
+        raise ValueError(f"an index of up to {size} bytes isn't sent to tasks; let planner.choose pick an engine, or shard the filters")
     return Prepared(Shared(anchors.sparkSession, build(anchors, verify)), verify)
 
 
@@ -138,16 +162,22 @@ def _hits(texts: list[str], indexes: list[GramIndex], verify: bool, most: int) -
     ends = np.cumsum([len(t) for t in texts])
     found: list[set[int]] = [set() for _ in texts]
     for index in indexes:
+        if index.k < SHORT:
+            for i in range(len(index.hashes)):
+                anchor = index.anchor(i)
+                for text, mine in zip(texts, found, strict=True):
+                    if anchor in text:
+                        mine.update(index.owned(i, text if verify else None, mine))
+            continue
         places, firsts = index.places(parts)
+        seen: set[tuple[int, int]] = set()
         for at, first, doc in zip(places, firsts, np.searchsorted(ends, places, side="right").tolist(), strict=True):
             text, i = texts[doc], first
             begin = at - int(ends[doc]) + len(text)
             while i < len(index.hashes) and index.hashes[i] == index.hashes[first]:
-                if text.startswith(index.anchors[i], begin):
-                    if verify:
-                        found[doc].update(f for f, lit in zip(index.owners[i], index.literals[i], strict=True) if f not in found[doc] and lit in text)
-                    else:
-                        found[doc].update(index.owners[i])
+                if (doc, i) not in seen and text.startswith(index.anchor(i), begin):
+                    seen.add((doc, i))
+                    found[doc].update(index.owned(i, text if verify else None, found[doc]))
                 i += 1
     return found
 

@@ -4,28 +4,40 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from pagesieve.model import BOOLEANS, NUMBERS, STRINGS
+from pagesieve.model import attributes
 
 
-def _attribute(p: Column, names, have) -> Column:
+def as_number(name: str, kind: T.DataType) -> Column:
+    """A numeric attribute as a double; days and points in time as seconds."""
+    if isinstance(kind, (T.DateType, T.TimestampType, T.TimestampNTZType)):
+        return F.col(name).cast("timestamp").cast("double")
+    return F.col(name).cast("double")
+
+
+def _attribute(p: Column, columns: dict[str, Column]) -> Column:
     out = None
-    for name in names:
-        if name in have:
-            out = F.when(p["attr"] == name, F.col(name)) if out is None else out.when(p["attr"] == name, F.col(name))
+    for name, value in columns.items():
+        out = F.when(p["attr"] == name, value) if out is None else out.when(p["attr"] == name, value)
     return F.lit(None) if out is None else out
 
 
-def holds(p: Column, have) -> Column:
-    """Does predicate ``p`` hold for the row's attributes? False where an attribute is null or unknown."""
-    s, n, b = _attribute(p, STRINGS, have).cast("string"), _attribute(p, NUMBERS, have).cast("double"), _attribute(p, BOOLEANS, have).cast("boolean")
+def holds(p: Column, schema: T.StructType) -> Column:
+    """Does predicate ``p`` hold for the attributes of a row of ``schema``? False where an attribute is null, unknown or of another kind."""
+    known, types = attributes(schema), {f.name: f.dataType for f in schema.fields}
+    of = lambda kind, value: _attribute(p, {a: value(a) for a, k in known.items() if k == kind})
+    s, n = of("string", F.col).cast("string"), of("number", lambda a: as_number(a, types[a])).cast("double")
+    b, raw = of("boolean", F.col).cast("boolean"), of("binary", F.col).cast("binary")
     op = p["op"]
     out = (
-        F.when(op == "eq", s == p["s"]).when(op.isin("eq_n"), n == p["n"]).when(op == "ne", n != p["n"]).when(op == "lt", n < p["n"]).when(op == "le", n <= p["n"]).when(op == "gt", n > p["n"]).when(op == "ge", n >= p["n"])
+        F.when(op == "eq", s == p["s"]).when(op == "eq_n", n == p["n"]).when(op == "ne", n != p["n"]).when(op == "lt", n < p["n"]).when(op == "le", n <= p["n"]).when(op == "gt", n > p["n"]).when(op == "ge", n >= p["n"])
         .when(op == "between", (n >= p["lo"]) & (n <= p["hi"])).when(op == "sample", n < p["n"]).when(op == "is_true", b).when(op == "is_false", ~b).when(op == "in_set", F.array_contains(p["set"], s))
-        .when(op == "contains", F.contains(s, p["s"])).when(op == "contains_bytes", F.contains(F.encode(s, "UTF-8"), p["bin"])).when(op == "matches", F.rlike(s, p["s"]))
-    )
-    return F.coalesce(out, F.lit(False))
+        .when(op == "contains", F.contains(s, p["s"])).when(op == "contains_bytes", F.contains(F.coalesce(raw, F.encode(s, "UTF-8")), p["bin"])).when(op == "eq_bytes", raw == p["bin"])
+        .when(op == "matches", F.rlike(s, p["s"]))
+    )
+    # a number that isn't one compares with nothing
+    return F.coalesce(out, F.lit(False)) & ~F.coalesce(F.isnan(n), F.lit(False))
 
 
 def verify(partial: DataFrame, docs: DataFrame, filters: DataFrame, staged: Column | None = None) -> DataFrame:
@@ -33,10 +45,9 @@ def verify(partial: DataFrame, docs: DataFrame, filters: DataFrame, staged: Colu
 
     The text of a document travels only if the document has a partial hit.
     """
-    have = [c for c in docs.columns if c != "doc_id"]
     hits = partial.join(filters.select("filter_id", "preds", *([] if staged is None else [staged.alias("_staged")])), "filter_id")
     rows = hits.join(docs, "doc_id")
-    ok = F.forall("preds", lambda p: holds(p, have))
+    ok = F.forall("preds", lambda p: holds(p, docs.schema))
     return rows.where(ok if staged is None else ~F.col("_staged") | ok).select("doc_id", "filter_id")
 
 

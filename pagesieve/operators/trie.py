@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from pagesieve.storage import Shared
 
 #: Nodes up to which a trie is sent to every task.
-MOST_NODES = 20_000_000
+MOST_NODES = 4_000_000
 
 
 class Trie:
@@ -65,11 +65,18 @@ class Trie:
         return {f for at in seen for f in out[at]}
 
 
-def build(anchors: DataFrame) -> Trie:
+def build(anchors: DataFrame, most_nodes: int = MOST_NODES) -> Trie:
+    """A trie of all anchors; no more nodes than they have characters, which ``most_nodes`` bounds."""
+    if (chars := characters(anchors)) > most_nodes:
+        raise ValueError(f"a trie of up to {chars} nodes isn't sent to tasks; let planner.choose pick an engine, or shard the filters")
     rows = anchors.groupBy("anchor").agg(F.collect_list("filter_id").alias("own")).collect()
     return Trie(sorted((r["anchor"], sorted(r["own"])) for r in rows))
 
 
+def characters(anchors: DataFrame) -> int:
+    return anchors.select("anchor").distinct().agg(F.coalesce(F.sum(F.length("anchor").cast("long")), F.lit(0))).first()[0]
+
+
 def hits(docs: DataFrame, anchors: DataFrame, attr: str = "text") -> DataFrame:
     """doc_id, filter_id, each pair once."""
     table = Shared(docs.sparkSession, build(anchors))

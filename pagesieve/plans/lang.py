@@ -11,7 +11,7 @@ from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 
-from pagesieve.model import FILTER, OPERATORS, PREDICATE
+from pagesieve.model import FILTER, KINDS, PREDICATE, READS
 
 
 class FilterError(ValueError):
@@ -29,11 +29,13 @@ class Predicate:
     b: bool | None = None
     bin: bytes | None = None
     set: tuple[str, ...] | None = None
+    #: Kind of an attribute that isn't one of model.KINDS.
+    kind: str | None = field(default=None, compare=False)
 
     def check(self) -> None:
-        if self.op not in OPERATORS:
+        if self.op not in READS:
             raise FilterError(f"no operator {self.op}")
-        if self.attr not in OPERATORS[self.op]:
+        if (self.kind or KINDS.get(self.attr)) not in READS[self.op]:
             raise FilterError(f"{self.op} can't be used on {self.attr}")
         if self.op == "matches":
             try:
@@ -62,12 +64,13 @@ class Filter:
 
 @dataclass(frozen=True)
 class attr:  # noqa: N801
-    """An attribute, from which predicates are built."""
+    """An attribute, from which predicates are built; ``kind`` (string, number, boolean, binary) for one that not all documents have."""
 
     name: str
+    kind: str | None = None
 
     def _made(self, op: str, **value) -> Filter:
-        return Filter((Predicate(self.name, op, **value),)).check()
+        return Filter((Predicate(self.name, op, **value, kind=self.kind),)).check()
 
     def contains(self, s: str) -> Filter:
         return self._made("contains", s=s)
@@ -79,6 +82,10 @@ class attr:  # noqa: N801
         return self._made("matches", s=pattern)
 
     def eq(self, value) -> Filter:
+        if isinstance(value, bool):
+            return self.is_true() if value else self.is_false()
+        if isinstance(value, bytes):
+            return self._made("eq_bytes", bin=value)
         return self._made("eq", s=value) if isinstance(value, str) else self._made("eq_n", n=float(value))
 
     def in_set(self, values) -> Filter:
@@ -118,8 +125,11 @@ _TOKEN = re.compile(r"\s*(?:(?P<str>'(?:[^']|'')*')|(?P<num>-?\d+(?:\.\d+)?)|(?P
 _SIGNS = {"<": "lt", "<=": "le", ">": "gt", ">=": "ge", "!=": "ne", "<>": "ne"}
 
 
-def parse(text: str) -> Filter:
-    """Predicates joined by AND: CONTAINS, MATCHES, =, <, <=, >, >=, !=, BETWEEN .. AND .., IN (..), IS TRUE, IS FALSE, SAMPLE p."""
+def parse(text: str, attributes: dict[str, str] | None = None) -> Filter:
+    """Predicates joined by AND: CONTAINS, MATCHES, =, <, <=, >, >=, !=, BETWEEN .. AND .., IN (..), IS TRUE, IS FALSE, SAMPLE p.
+
+    ``attributes``: kinds of further attributes by name.
+    """
     tokens, at = [], 0
     text = text.rstrip()
     while at < len(text):
@@ -147,7 +157,7 @@ def parse(text: str) -> Filter:
         else:
             kind, value = tokens[place]
             place += 1
-            a, op = attr(name), value.upper()
+            a, op = attr(name, (attributes or {}).get(name)), value.upper()
             if op == "CONTAINS":
                 out &= a.contains(take("str"))
             elif op == "MATCHES":

@@ -9,6 +9,9 @@ from pyspark.sql import functions as F
 
 from pagesieve.operators import rolling
 
+#: Bytes of a trie node: a small dictionary and its links.
+NODE_BYTES = 250
+
 
 @dataclass(frozen=True)
 class Choice:
@@ -18,15 +21,18 @@ class Choice:
     reason: str
 
 
-def choose(anchors: DataFrame, budget_bytes: int = 1 << 30, most_sizes: int = 8) -> Choice:
-    """Rolling scan while the index fits the budget and anchors have few sizes, a trie for few nodes of many sizes, else windows joined."""
-    n, chars, sizes = anchors.agg(F.count("*"), F.coalesce(F.sum(F.length("anchor")), F.lit(0)), F.countDistinct("k")).first()
-    size = 12 * n + 2 * chars
-    if size <= budget_bytes and n <= rolling.MOST_ANCHORS and sizes <= most_sizes:
+def choose(anchors: DataFrame, budget_bytes: int = rolling.MOST_BYTES, most_sizes: int = 80, verify: bool = False) -> Choice:
+    """Rolling scan while the index fits the budget and anchors have few sizes, a trie for few nodes of many sizes, else windows joined.
+
+    Only what has been sized here is sent to tasks. Beyond the budget long anchors meet by minimizers and short ones by windows.
+    """
+    n, chars, sizes = anchors.agg(F.count("*"), F.coalesce(F.sum(F.length("anchor").cast("long")), F.lit(0)), F.countDistinct("k")).first()
+    size = rolling.size_of(anchors, verify)
+    if size <= budget_bytes and sizes <= most_sizes:
         return Choice("rolling", n, size, "the index fits a task")
-    if 100 * chars <= budget_bytes:
-        return Choice("trie", n, 100 * chars, "many anchor sizes, few characters")
-    return Choice("gram", n, size, "the index is too large to send")
+    if NODE_BYTES * chars <= budget_bytes:
+        return Choice("trie", n, NODE_BYTES * chars, "many anchor sizes, few characters")
+    return Choice("joined", n, size, "the index is too large to send")
 
 
 def passes(index_bytes: int, budget_bytes: int, window_bytes: float, scan_bytes: float) -> str:

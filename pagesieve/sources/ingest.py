@@ -33,6 +33,7 @@ def from_documents(rows: DataFrame) -> DataFrame:
     return rows.select(
         "doc_id", none.alias("url"), none.alias("host"), F.col("text").alias("raw"), "text", none.alias("title"), F.lit("text/plain").alias("mimetype"),
         F.col("n_chars").cast("long").alias("content_length"), "lang", "source", F.lit(True).alias("is_textual"), sample_u(F.col("doc_id")).alias("sample_u"),
+        F.encode("text", "UTF-8").alias("raw_bytes"),
     )
 
 
@@ -43,6 +44,7 @@ def pages(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.col("page_id").alias("doc_id"), "url", F.lower(F.regexp_extract("url", r"://([^/?#]*)", 1)).alias("host"), F.col("html").alias("raw"), visible_text(F.col("html")).alias("text"),
         F.regexp_extract("html", "<title>([^<]*)", 1).alias("title"), F.lit("text/html").alias("mimetype"), F.length("html").cast("long").alias("content_length"),
         F.regexp_extract("html", '<html lang="([a-z]*)"', 1).alias("lang"), F.lit(None).cast("string").alias("source"), F.lit(True).alias("is_textual"), sample_u(F.col("page_id")).alias("sample_u"),
+        F.encode("html", "UTF-8").alias("raw_bytes"),
     )
 
 
@@ -52,6 +54,7 @@ def vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/embeddings.parquet").select(
         F.col("vec_id").alias("doc_id"), *(none.alias(c) for c in ("url", "host", "raw", "text", "title")), F.lit("application/octet-stream").alias("mimetype"),
         (F.size("embedding") * 4).cast("long").alias("content_length"), none.alias("lang"), none.alias("source"), F.lit(False).alias("is_textual"), sample_u(F.col("vec_id")).alias("sample_u"),
+        F.lit(None).cast("binary").alias("raw_bytes"),
     )
 
 

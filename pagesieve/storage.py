@@ -18,23 +18,38 @@ def shared_dir(spark: SparkSession) -> str:
     held = spark.sparkContext._jsc.sc().getCheckpointDir()
     if held.isDefined():
         return held.get()
-    made = tempfile.mkdtemp(prefix="pagesieve-")
-    spark.sparkContext.setCheckpointDir(made)
+    if spark.sparkContext.master.split("[")[0] != "local":
+        raise RuntimeError("spark.checkpoint.dir is not set: on a cluster, executors and the driver need a folder that they share")
+    spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="pagesieve-"))
     return spark.sparkContext._jsc.sc().getCheckpointDir().get()
 
 
+def _folder(spark: SparkSession, path: str):
+    target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), target
+
+
 def materialise(df: DataFrame) -> DataFrame:
     """Write ``df`` once as Parquet in the shared folder and read it back.
 
-    The copy survives lost executors, has a short lineage and known sizes, and
-    is removed when the driver's JVM ends.
+    The copy survives lost executors, has a short lineage and known sizes. It is removed by ``discard``, or else
+    when the driver's JVM ends.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/pagesieve-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(target)
-    return spark.read.schema(df.schema).parquet(path)
+    system, target = _folder(spark, path)
+    system.deleteOnExit(target)
+    made = spark.read.schema(df.schema).parquet(path)
+    made._pagesieve_path = path
+    return made
+
+
+def discard(*tables: DataFrame) -> None:
+    """Remove the files of tables that ``materialise`` returned; nothing that is still to run may read them."""
+    for made in tables:
+        system, target = _folder(made.sparkSession, made._pagesieve_path)
+        system.delete(target, True)
 
 
 class Shared:

@@ -5,16 +5,19 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pagesieve.operators import admit, match, metrics, relax, stage
+from pagesieve.operators import admit, blacklist, match, metrics, relax, stage
 from pagesieve.sources import ingest
 from pagesieve.storage import materialise
-from pagesieve.workloads.fixtures import PROTECTED_SQL, as_literals, documents, filters_of, numbered, protected, table
+from pagesieve.workloads.copies import reselect_sql
+from pagesieve.workloads.fixtures import PROTECTED_SQL, SENTENCES_SQL, as_literals, documents, filters_of, numbered, protected, sentences, table
 
 TOP = 10
 #: Patterns sought in documents, and patterns without anything required; fixed values.
 SECRETS = {1: r'token = "[0-9a-f]{40}"', 2: r"@mail[0-9]\.example\.com", 3: r"under the [^\n\r]{1,40} License"}
 UNUSABLE = {101: r"\d{16}", 102: r"[A-Z]{3}", 103: r"a|b"}
 SAMPLE = 0.01
+#: Signatures: an anchor may be shared by so many of them, and found in so large a share of pages.
+SHARED, HOT_SHARE = 100, 0.5
 
 
 def patterns_as_filters(rows: DataFrame, attr: str = "text") -> DataFrame:
@@ -60,6 +63,23 @@ def w10_common_names(spark: SparkSession, sf_dir: str) -> DataFrame:
     return relax.document_frequency(documents(spark, sf_dir), words).select(F.col("anchor").alias("word"), "df")
 
 
+def sentence_names(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """filter_id, first, last, pattern: the first and third words of all sentences, as thousands of names of two words."""
+    words = F.split("literal", " ")
+    rows = sentences(spark, sf_dir).select(F.get(words, F.lit(0)).alias("first"), F.get(words, F.lit(2)).alias("last"))
+    rows = rows.where(F.rlike("first", F.lit("^[A-Za-z]{3,}$")) & F.rlike("last", F.lit("^[A-Za-z]{3,}$"))).distinct()
+    return numbered(rows, "first", "last").withColumn("pattern", F.concat("first", F.lit(r"[^\n\r]{1,20}"), "last"))
+
+
+def w10_sentence_names_relaxed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _patterns_hits(documents(spark, sf_dir), sentence_names(spark, sf_dir), "relaxed")
+
+
+def w10_sentence_names_staged(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Patterns to their required literals of up to 32 signs, of these the longest, then the pattern itself."""
+    return _patterns_hits(documents(spark, sf_dir), sentence_names(spark, sf_dir), "staged")
+
+
 def _copies(docs: DataFrame, held: DataFrame) -> DataFrame:
     return match.staged_literals(docs, relax.prefix(held, 32, short="tier"))
 
@@ -125,6 +145,14 @@ def w12_signatures_unhot(spark: SparkSession, sf_dir: str) -> DataFrame:
     return match.partial(pages, relax.longest(literals.join(frequent.select(F.col("anchor").alias("literal")), "literal", "left_anti")))
 
 
+def w12_signatures_reselected(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Partial hits after blacklisting by the index itself: hot or shared anchors give way to the next window or literal of the signature."""
+    pages = html(spark, sf_dir)
+    literals = materialise(relax.literals(patterns_as_filters(signatures(spark, sf_dir))))
+    chosen, _ = blacklist.reselect(literals, pages, 32, SHARED, HOT_SHARE)
+    return match.partial(pages, chosen)
+
+
 def w12_tracks(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A signature for each page's own call: track, its number in brackets."""
     rows = table(spark, sf_dir, "pages").select(F.col("page_id").alias("filter_id"), F.concat(F.lit(r"track\("), F.col("page_id").cast("string"), F.lit(r"\);")).alias("pattern")).distinct()
@@ -206,11 +234,13 @@ def w15_client_selectivity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (
-    w10_names_naive, w10_names_relaxed, w10_names_staged, w10_names_alternation, w10_common_names, w11_copies_docs, w11_copies_pages, w11_hits_per_doc, w11_hit_shares, w11_filters_hit,
-    w12_signatures_naive, w12_signatures_relaxed, w12_signatures_staged, w12_signatures_unhot, w12_tracks, w12_secrets, w12_rejected, w12_top_signatures, w13_sample, w13_features, w14_alerts_by_client, w15_client_selectivity, w18_messages,
+    w10_names_naive, w10_names_relaxed, w10_names_staged, w10_names_alternation, w10_common_names, w10_sentence_names_relaxed, w10_sentence_names_staged, w11_copies_docs, w11_copies_pages, w11_hits_per_doc, w11_hit_shares, w11_filters_hit,
+    w12_signatures_naive, w12_signatures_relaxed, w12_signatures_staged, w12_signatures_unhot, w12_signatures_reselected, w12_tracks, w12_secrets, w12_rejected, w12_top_signatures, w13_sample, w13_features, w14_alerts_by_client, w15_client_selectivity, w18_messages,
 )}
 
 _NAMES = """WITH names AS (SELECT row_number() OVER (ORDER BY p_name) AS filter_id, split_part(p_name, ' ', 1) AS a, split_part(p_name, ' ', 2) AS b FROM (SELECT DISTINCT p_name FROM part))"""
+_SENTENCE_NAMES = f"""WITH {SENTENCES_SQL.strip()}, pairs AS (SELECT string_split(s, ' ') AS ws FROM f),
+names AS (SELECT row_number() OVER (ORDER BY a, b) AS filter_id, a, b FROM (SELECT DISTINCT ws[1] AS a, ws[3] AS b FROM pairs WHERE regexp_matches(ws[1], '^[A-Za-z]{{3,}}$') AND regexp_matches(ws[3], '^[A-Za-z]{{3,}}$')))"""
 _NAME_HITS = rf"{_NAMES} SELECT d.doc_id, n.filter_id FROM documents d JOIN names n ON regexp_matches(d.text, a || '[^\n\r]{{1,20}}' || b)"
 _SIGS = r"""WITH titles AS (SELECT string_split(regexp_extract(html, '<title>([^<]*)', 1), ' ') AS t FROM pages),
 parts AS (SELECT DISTINCT substr(t[1], 2) AS a, t[3] AS c FROM titles WHERE regexp_matches(t[1], '^[A-Za-z]{4,}$') AND regexp_matches(t[3], '^[A-Za-z]{4,}$')),
@@ -235,6 +265,15 @@ ORACLES = {
     "w12_signatures_unhot": f"""{_SIGS}, lits AS (SELECT filter_id, unnest([a, c]) AS lit FROM sigs), few AS (SELECT lit FROM (SELECT DISTINCT lit FROM lits) JOIN pages ON contains(html, lit) GROUP BY lit HAVING count(*) < 0.5 * (SELECT count(*) FROM pages)),
 best AS (SELECT filter_id, lit, row_number() OVER (PARTITION BY filter_id ORDER BY length(lit) DESC, lit) AS r FROM lits WHERE lit IN (SELECT lit FROM few))
 SELECT page_id AS doc_id, filter_id FROM pages JOIN best ON r = 1 AND contains(html, lit)""",
+    "w12_signatures_reselected": f"""{_SIGS}, lits AS (SELECT DISTINCT filter_id, unnest([a, c, '<meta charset="utf-8"><title>']) AS a FROM sigs),
+hot AS (SELECT l.a FROM (SELECT DISTINCT a FROM lits) l JOIN pages ON contains(html, l.a) GROUP BY 1 HAVING count(*) >= {HOT_SHARE} * (SELECT count(*) FROM pages)),
+{reselect_sql("SELECT filter_id, a, row_number() OVER (PARTITION BY filter_id ORDER BY length(a) DESC, a) AS place FROM lits WHERE a NOT IN (SELECT a FROM hot)", SHARED, 5)}
+SELECT page_id AS doc_id, filter_id FROM pages JOIN chosen ON contains(html, chosen.a)""",
+    "w10_sentence_names_relaxed": f"{_SENTENCE_NAMES} SELECT d.doc_id, n.filter_id FROM documents d JOIN names n ON contains(d.text, CASE WHEN length(a) > length(b) OR (length(a) = length(b) AND a <= b) THEN a ELSE b END)",
+    "w10_sentence_names_staged": f"""{_SENTENCE_NAMES}, starts AS (SELECT doc_id, i, substr(text, i, 3) AS w FROM documents, unnest(range(1, length(text) - 1)) t(i)), firsts AS (SELECT DISTINCT a, left(a, 3) AS w FROM names),
+longest AS (SELECT max(length(a)) + max(length(b)) + 20 AS n FROM names), seen AS (SELECT doc_id, i, substr(text, i, (SELECT n FROM longest)) AS x FROM starts JOIN documents USING (doc_id) WHERE w IN (SELECT w FROM firsts)),
+after AS (SELECT DISTINCT doc_id, a, regexp_extract(substr(x, length(a) + 1), '^[^\n\r]*') AS rest FROM seen JOIN firsts ON left(x, 3) = w AND starts_with(x, a))
+SELECT DISTINCT doc_id, filter_id FROM after JOIN names USING (a) WHERE contains(substr(rest, 2, 19 + length(b)), b)""",
     "w12_tracks": "SELECT a.page_id AS doc_id, b.page_id AS filter_id FROM pages a JOIN pages b ON contains(a.html, 'track(' || b.page_id || ');')",
     "w12_secrets": _SECRETS,
     "w12_rejected": " UNION ALL ".join([f"SELECT CAST({k} AS BIGINT) AS filter_id, 'accepted' AS status, '' AS reason" for k in SECRETS] + [f"SELECT CAST({k} AS BIGINT), 'rejected', 'no required literal'" for k in UNUSABLE]),

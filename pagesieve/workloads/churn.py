@@ -49,10 +49,9 @@ def w17_compacted_match(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def w17_in_force(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """batch, filters, versions: filters in force when documents of each batch came."""
-    docs = documents(spark, sf_dir).select("doc_id", F.pmod("doc_id", F.lit(BATCHES)).cast("int").alias("batch"))
-    held = lifecycle.in_force(change_log(spark, sf_dir), docs)
-    return held.join(docs, "doc_id").groupBy(F.col("batch").cast("long").alias("batch")).agg(F.count("*").alias("pairs"), F.countDistinct("filter_id").alias("filters"), F.sum("version").alias("versions"))
+    """doc_id, filter_id, version: hits of the version of each filter that was in force when the document came, in one of the batches."""
+    docs = documents(spark, sf_dir).withColumn("batch", F.pmod("doc_id", F.lit(BATCHES)).cast("int"))
+    return lifecycle.match_as_of(docs, change_log(spark, sf_dir))
 
 
 def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -99,9 +98,9 @@ _NOW = f"{_LOG} SELECT doc_id, filter_id FROM documents JOIN now ON change <> 'd
 ORACLES = {
     "w17_current_filters": f"{_LOG} SELECT filter_id, CAST(version AS BIGINT) AS version, s AS literal FROM now WHERE change <> 'delete'",
     "w17_naive": _NOW, "w17_overflow_match": _NOW, "w17_compacted_match": _NOW,
-    "w17_in_force": f"""{_LOG}, docs AS (SELECT doc_id % {BATCHES} AS batch, count(*) AS n FROM documents GROUP BY 1),
-held AS (SELECT docs.batch, docs.n, filter_id, max(version) AS version, arg_max(change, version) AS change FROM docs JOIN log ON log.batch <= docs.batch GROUP BY 1, 2, 3)
-SELECT CAST(batch AS BIGINT) AS batch, CAST(sum(n) AS BIGINT) AS pairs, count(DISTINCT filter_id) AS filters, CAST(sum(n * version) AS BIGINT) AS versions FROM held WHERE change <> 'delete' GROUP BY 1""",
+    "w17_in_force": f"""{_LOG}, times AS (SELECT unnest(range({BATCHES})) AS t),
+held AS (SELECT t, filter_id, max(version) AS version, arg_max(change, version) AS change, arg_max(s, version) AS s FROM times JOIN log ON log.batch <= t GROUP BY 1, 2)
+SELECT doc_id, filter_id, CAST(version AS BIGINT) AS version FROM documents JOIN held ON doc_id % {BATCHES} = t AND change <> 'delete' AND contains(text, s)""",
     "ev_tumbling": "SELECT CAST(epoch(date_trunc('hour', ts)) AS BIGINT) AS start_s, event_type, count(*) AS n FROM events GROUP BY 1, 2",
     "ev_sliding": "SELECT CAST(epoch(date_trunc('hour', ts)) AS BIGINT) - 3600 * k AS start_s, count(*) AS n, max(value) AS top FROM events, generate_series(0, 1) g(k) GROUP BY 1",
     "ev_session": """WITH gaps AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 12 HOURS THEN 0 ELSE 1 END AS fresh FROM events),

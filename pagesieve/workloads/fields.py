@@ -37,6 +37,13 @@ def w16_value_gt(spark: SparkSession, sf_dir: str) -> DataFrame:
     return index.number_hits(events, _numbers(spark, 20, 10.0, "value", "gt"))
 
 
+def w16_value_run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same thresholds as filters on an attribute that only events have, matched like any others."""
+    events = table(spark, sf_dir, "events").select(F.col("event_id").alias("doc_id"), "value")
+    filters = lang.to_rows(spark, {i: lang.attr("value", "number").gt(10.0 * i) for i in range(20)})
+    return match.run(events, filters)
+
+
 def w16_price_between(spark: SparkSession, sf_dir: str) -> DataFrame:
     lines = table(spark, sf_dir, "lineitem").select((F.col("l_orderkey") * 10 + F.col("l_linenumber")).alias("doc_id"), "l_extendedprice")
     bounds = spark.range(20).select(F.col("id").alias("filter_id"), ingest.predicate("l_extendedprice", "between", lo=F.col("id") * 5000.0, hi=F.col("id") * 5000.0 + 2500.0).alias("p"))
@@ -129,7 +136,7 @@ def admission(spark: SparkSession, sf_dir: str) -> DataFrame:
     return admit.check(made.unionByName(extra), hot)
 
 
-QUERIES = {f.__name__: f for f in (w16_size_gt, w16_value_gt, w16_price_between, w16_eq, w16_in_set, w16_bool, w19_gate, conj_naive, conj_relaxed, conj_staged, conj_intersect, widen_words, lang_match, admission)}
+QUERIES = {f.__name__: f for f in (w16_size_gt, w16_value_gt, w16_value_run, w16_price_between, w16_eq, w16_in_set, w16_bool, w19_gate, conj_naive, conj_relaxed, conj_staged, conj_intersect, widen_words, lang_match, admission)}
 
 _P = f"WITH {PROTECTED_SQL.strip()}"
 _CONJ = f"{_P} SELECT d.doc_id, p.filter_id FROM documents d JOIN p ON lang = 'en' AND n_chars > 1000 AND contains(text, s)"
@@ -137,6 +144,7 @@ _U = "CAST('0x' || substr(md5(CAST(doc_id AS VARCHAR)), 1, 8) AS BIGINT) / 42949
 ORACLES = {
     "w16_size_gt": "SELECT doc_id, i AS filter_id FROM documents JOIN generate_series(0, 40) g(i) ON n_chars > i * 500",
     "w16_value_gt": "SELECT event_id AS doc_id, i AS filter_id FROM events JOIN generate_series(0, 19) g(i) ON value > i * 10",
+    "w16_value_run": "SELECT event_id AS doc_id, i AS filter_id FROM events JOIN generate_series(0, 19) g(i) ON value > i * 10",
     "w16_price_between": "SELECT i AS filter_id, count(*) AS hits, CAST(sum(l_orderkey * 10 + l_linenumber) AS BIGINT) AS ids FROM lineitem JOIN generate_series(0, 19) g(i) ON l_extendedprice BETWEEN i * 5000 AND i * 5000 + 2500 GROUP BY 1",
     "w16_eq": "SELECT event_id AS doc_id, k.i AS filter_id FROM events JOIN (SELECT event_type, row_number() OVER (ORDER BY event_type) - 1 AS i FROM (SELECT DISTINCT event_type FROM events)) k USING (event_type)",
     "w16_in_set": " UNION ALL ".join(f"SELECT event_id AS doc_id, CAST({k} AS BIGINT) AS filter_id FROM events WHERE event_type IN ({', '.join(repr(x) for x in v)})" for k, v in SETS.items()),

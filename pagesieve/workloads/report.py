@@ -22,6 +22,17 @@ def pods_weighted(spark: SparkSession, sf_dir: str) -> DataFrame:
     return partition.pods_weighted(ingest.documents(spark, sf_dir).select("doc_id", "sample_u"), list(WEIGHTS)).select("doc_id", F.col("pod_id").cast("long").alias("pod_id"))
 
 
+def pods_rebalanced(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """pod_id, load, weight: characters that each pod got by its weight, and the weight that draws it towards the mean."""
+    docs = ingest.documents(spark, sf_dir).select("doc_id", "sample_u", "content_length")
+    dealt = partition.pods_weighted(docs, list(WEIGHTS)).join(docs, "doc_id").groupBy("pod_id").agg(F.sum("content_length").alias("load"))
+    load = {r["pod_id"]: r["load"] for r in dealt.collect()}  # one row for each pod
+    held = [float(load.get(i, 0)) for i in range(len(WEIGHTS))]
+    after = partition.rebalance_weights(held, list(WEIGHTS))
+    rows = [(i, int(x), round(w, 6)) for i, (x, w) in enumerate(zip(held, after, strict=True))]
+    return spark.createDataFrame(rows, "pod_id long, load long, weight double")
+
+
 def _owned(spark: SparkSession, sf_dir: str):
     """Protected sentences dealt to clients, and their hits in the documents."""
     held = materialise(protected(spark, sf_dir).withColumn("client_id", F.pmod("filter_id", F.lit(CLIENTS))))
@@ -88,7 +99,7 @@ def table3_like(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
-QUERIES = {f.__name__: f for f in (pods_assign, pods_weighted, notify_by_doc, notify_by_client, bandwidth_remote, bandwidth_local, app_precision, hits_cube, hits_distinct_sketch, table3_like)}
+QUERIES = {f.__name__: f for f in (pods_assign, pods_weighted, pods_rebalanced, notify_by_doc, notify_by_client, bandwidth_remote, bandwidth_local, app_precision, hits_cube, hits_distinct_sketch, table3_like)}
 
 _U = "CAST('0x' || substr(md5(CAST(doc_id AS VARCHAR)), 1, 8) AS BIGINT)"
 _HITS = f"WITH {PROTECTED_SQL.strip()}, h AS (SELECT doc_id, filter_id, filter_id % {CLIENTS} AS client_id FROM documents JOIN p ON contains(text, s))"
@@ -96,6 +107,9 @@ _edges = [sum(WEIGHTS[: i + 1]) / sum(WEIGHTS) for i in range(len(WEIGHTS) - 1)]
 ORACLES = {
     "pods_assign": f"SELECT doc_id, {_U} % {PODS} AS pod_id FROM documents",
     "pods_weighted": f"SELECT doc_id, CAST(CASE {' '.join(f'WHEN {_U} / 4294967296.0 < {e} THEN {i}' for i, e in enumerate(_edges))} ELSE {len(WEIGHTS) - 1} END AS BIGINT) AS pod_id FROM documents",
+    "pods_rebalanced": f"""WITH dealt AS (SELECT n_chars, CASE {' '.join(f'WHEN {_U} / 4294967296.0 < {e} THEN {i}' for i, e in enumerate(_edges))} ELSE {len(WEIGHTS) - 1} END AS pod_id FROM documents),
+held AS (SELECT pod_id, CAST(coalesce(sum(n_chars), 0) AS BIGINT) AS load, max(w) AS w FROM (VALUES {', '.join(f'({i}, {w})' for i, w in enumerate(WEIGHTS))}) v(pod_id, w) LEFT JOIN dealt USING (pod_id) GROUP BY 1),
+moved AS (SELECT *, w * (0.5 + 0.5 * (avg(load) OVER ()) / load) AS m FROM held) SELECT CAST(pod_id AS BIGINT) AS pod_id, load, round(m / sum(m) OVER (), 6) AS weight FROM moved""",
     "notify_by_doc": f"{_HITS} SELECT doc_id, array_to_string(list_sort(list(DISTINCT filter_id)), ',') AS filter_ids FROM h GROUP BY 1",
     "notify_by_client": f"{_HITS} SELECT client_id, doc_id, array_to_string(list_sort(list(DISTINCT filter_id)), ',') AS filter_ids FROM h GROUP BY 1, 2",
     "bandwidth_remote": f"{_HITS} SELECT client_id, count(*) AS notifications, count(*) * 20 AS bytes FROM (SELECT DISTINCT client_id, doc_id FROM h) GROUP BY 1",

@@ -10,7 +10,9 @@ from pyspark.sql import functions as F
 
 from pagesieve.functions import grams, rxlit
 from pagesieve.operators import admit, blacklist, docindex, index, lifecycle, match, metrics, partition, relax, rolling, stage, trie
+from pagesieve import model, storage
 from pagesieve.plans import lang, planner
+from pagesieve.plans.lang import Filter
 from pagesieve.workloads.fixtures import as_literals, filters_of
 
 ALPHABET = "abcé漢 x"
@@ -31,7 +33,7 @@ def corpus(spark):
             t = rng.choice([t for t in texts if len(t) >= k])
             at = rng.randrange(len(t) - k + 1)
             literals.append(t[at : at + k])
-    literals += ["absent literal", texts[5][:0] or "zz", literals[0]]
+    literals += ["absent literal", texts[5][:0] or "zz", literals[0], "a", "é漢", " x", "漢", "ab"]
     docs = spark.createDataFrame([(i, t) for i, t in enumerate(texts)] + [(1000, None)], "doc_id long, text string")
     held = as_literals(spark.createDataFrame([(i, x, -1) for i, x in enumerate(literals)], "filter_id long, literal string, owner long")).cache()
     want = {(i, j) for i, t in enumerate(texts) for j, x in enumerate(literals) if x in t}
@@ -44,7 +46,7 @@ def pairs(hits):
     return set(rows)
 
 
-@pytest.mark.parametrize("engine", ["rolling", "gram", "trie"])
+@pytest.mark.parametrize("engine", ["rolling", "gram", "trie", "joined"])
 @pytest.mark.parametrize("k", [4, 8, 32])
 def test_staged_is_naive_and_within_relaxed(corpus, engine, k):
     docs, held, want, texts, literals = corpus
@@ -66,8 +68,21 @@ def test_every_policy_loses_nothing(corpus, make):
     docs, held, want, _, literals = corpus
     anchors = make(held, docs).cache()
     assert all(r.anchor in literals[r.filter_id] for r in anchors.collect())
-    kept = {r.filter_id for r in anchors.collect()}
-    assert pairs(match.staged_literals(docs, anchors)) == {x for x in want if x[1] in kept}
+    assert pairs(match.staged_literals(docs, anchors)) == want
+
+
+def test_no_length_of_literal_is_lost(spark):
+    rng = random.Random(12)
+    texts = ["".join(rng.choice("ab ") for _ in range(rng.randrange(60))) for _ in range(40)] + ["q" * 45]
+    literals = [(t[at : at + n] if (at := rng.randrange(max(1, len(t) - n))) + n <= len(t) else "q" * n) for n in range(1, 41) for t in rng.sample(texts, 2)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    held = as_literals(spark.createDataFrame(list(enumerate(literals)), "filter_id long, literal string")).cache()
+    want = {(i, j) for i, t in enumerate(texts) for j, x in enumerate(literals) if x in t}
+    for engine in ("rolling", "gram", "joined", "trie"):
+        assert pairs(match.indexed(docs, held, engine=engine)) == want, engine
+        assert pairs(match.staged_literals(docs, relax.prefix(held, 32, short="tier"), engine=engine)) == want, engine
+    assert pairs(match.relaxed(docs, relax.prefix(held, 32), engine="joined")) == {(i, j) for i, t in enumerate(texts) for j, x in enumerate(literals) if x[:32] in t}
+    assert pairs(match.run(docs, filters_of(held))) == want
 
 
 def test_partial_hits_shrink_with_the_anchor(corpus):
@@ -97,7 +112,13 @@ def test_document_index_is_naive_for_any_batch(spark):
     held = as_literals(spark.createDataFrame(list(enumerate(literals)), "filter_id long, literal string"))
     want = {(i, j) for i, t in enumerate(texts) for j, x in enumerate(literals) if x in t}
     for n in (1, 4, 100):
-        assert pairs(docindex.run(docs, held, n)) == want
+        assert pairs(docindex.run(docs, held, n, keep=n == 4)) == want
+    work = {n: docindex.work(docs, held, n).first() for n in (1, 4, 100)}
+    assert [work[n].batches for n in work] == [15, 4, 1] and len({w.postings for w in work.values()}) == 1
+    assert work[1].terms > work[4].terms > work[100].terms and work[1].lookups > work[4].lookups > work[100].lookups == 2
+    assert work[1].candidates <= work[4].candidates <= work[100].candidates and work[1].mean_wait == 0 < work[4].mean_wait
+    waits = metrics.docindex_delay(100, 10.0, 1.0, 2.0)
+    assert waits["fresh_s"] == 8.0
 
 
 @given(st.lists(st.text(alphabet="ab", min_size=1, max_size=5), min_size=1, max_size=8), st.text(alphabet="ab", max_size=40))
@@ -194,6 +215,33 @@ def test_bytes_and_nulls(spark):
     assert pairs(match.naive(docs, rows)) == {(1, 1), (1, 2), (2, 2)} == pairs(match.run(docs, rows))
 
 
+def test_attributes_of_any_type(spark):
+    import datetime
+
+    day = datetime.datetime(2020, 1, 2)
+    made = [(1, b"\x00\xff\x80abc", 3, 2.5, True, day), (2, b"abc", None, float("nan"), False, None), (3, None, 9, 0.0, None, day + datetime.timedelta(days=1))]
+    docs = spark.createDataFrame(made, "doc_id long, raw_bytes binary, rank int, price double, flag boolean, seen timestamp_ntz")
+    rows = lang.to_rows(spark, {
+        1: lang.attr("raw_bytes").contains_bytes(b"\xff\x80"), 2: lang.attr("raw_bytes").eq(b"abc"), 3: lang.attr("rank", "number").ne(3), 4: lang.attr("price", "number").gt(1),
+        5: lang.attr("flag", "boolean").eq(True), 6: lang.attr("flag", "boolean").eq(False), 7: lang.attr("seen", "number").gt(1577923200) & lang.attr("rank", "number").eq(9), 8: lang.attr("raw_bytes").contains_bytes(b""),
+        9: lang.parse("rank BETWEEN 1 AND 4 AND flag IS TRUE", {"rank": "number", "flag": "boolean"}),
+    })
+    want = {(1, 1), (2, 2), (3, 3), (1, 4), (1, 5), (2, 6), (3, 7), (1, 8), (2, 8), (1, 9)}
+    assert pairs(match.naive(docs, rows)) == want == pairs(match.run(docs, rows)) == pairs(match.conj_intersect(docs, rows))
+    kinds = model.attributes(docs.schema)
+    assert {r.status for r in admit.check(rows.where("filter_id in (2, 3, 5)"), attributes=kinds).collect()} == {"accepted"}
+    for bad in (lambda: lang.attr("rank").gt(1), lambda: lang.attr("flag", "boolean").contains("x"), lambda: lang.parse("rank > 1")):
+        with pytest.raises(lang.FilterError):
+            bad()
+
+
+def test_conjunctions_with_ids_of_any_size(spark):
+    docs = spark.createDataFrame([(1, "alpha beta", 5), (2, "alpha", 50)], "doc_id long, text string, content_length long")
+    both = lang.attr("text").contains("alpha") & lang.attr("content_length").lt(9)
+    rows = lang.to_rows(spark, {2**63 - 1: both, -(2**63): lang.attr("text").contains("beta"), 7: Filter(both.preds * 600)})
+    assert pairs(match.conj_intersect(docs, rows)) == {(1, 2**63 - 1), (1, -(2**63)), (1, 7)}
+
+
 def test_patterns_that_ignore_case_have_their_lane(spark):
     docs = spark.createDataFrame([(1, "The LICENCE of all"), (2, "licence"), (3, "nothing")], "doc_id long, text string")
     rows = lang.to_rows(spark, {1: lang.attr("text").matches("(?i)licence .f"), 2: lang.attr("text").matches("(?i)[a-z]{3}ence")})
@@ -294,7 +342,11 @@ def test_admission(spark):
 def test_planner(corpus):
     _, held, *_ = corpus
     assert planner.choose(relax.prefix(held, 8)).engine == "rolling"
-    assert planner.choose(relax.prefix(held, 8), budget_bytes=10).engine == "gram"
+    assert planner.choose(relax.prefix(held, 8), budget_bytes=10).engine == "joined"
+    with pytest.raises(ValueError):
+        rolling.prepare(relax.prefix(held, 8), most_bytes=10)
+    with pytest.raises(ValueError):
+        trie.build(relax.identity(held), most_nodes=10)
     assert planner.choose(relax.identity(held), most_sizes=2).engine == "trie"
     assert planner.passes(100, 10, 1e6, 1e3) == "shards" and planner.passes(1000, 10, 1e4, 1e3) == "shuffle"
 
@@ -318,5 +370,23 @@ def test_generations(spark, tmp_path):
     base, generation, upto = store.base()
     assert (generation, upto) == (1, 1) and {r.filter_id for r in base.collect()} == {1, 2}
     assert pairs(lifecycle.match_with_overflow(docs, base, store.log(), upto)) == want
-    at = spark.createDataFrame([(10, 0), (11, 1), (12, 2)], "doc_id long, batch int")
-    assert {(r.doc_id, r.filter_id, r.version) for r in lifecycle.in_force(store.log(), at).collect()} == {(10, 1, 1), (10, 2, 1), (10, 3, 1), (11, 1, 1), (11, 2, 2), (12, 1, 1), (12, 2, 2), (12, 3, 3)}
+    at = spark.createDataFrame([(10, "beta gam", 0), (11, "beta gamma delta", 1), (12, "gam delta alpha", 2)], "doc_id long, text string, batch int")
+    got = {(r.doc_id, r.filter_id, r.version) for r in lifecycle.match_as_of(at, store.log()).collect()}
+    assert got == {(10, 3, 1), (11, 2, 2), (12, 1, 1), (12, 2, 2), (12, 3, 3)}
+
+
+def test_spans_of_versions_that_come_late(spark):
+    rows = [(1, 1, "upload", 0), (1, 3, "modify", 2), (1, 2, "modify", 3), (1, 4, "delete", 5), (2, 1, "upload", 1), (2, 2, "modify", 1)]
+    log = spark.createDataFrame(rows, "filter_id long, version long, change string, batch int")
+    got = {(r.filter_id, r.version, r.since, r.until) for r in lifecycle.spans(log).collect()}
+    assert got == {(1, 1, 0, 2), (1, 3, 2, 5), (1, 4, 5, None), (2, 2, 1, None)}
+
+
+def test_written_tables_can_be_dropped(spark):
+    import os
+
+    made = storage.materialise(spark.range(3))
+    path = made._pagesieve_path.removeprefix("file:")
+    assert os.path.isdir(path) and made.count() == 3
+    storage.discard(made)
+    assert not os.path.exists(path)
