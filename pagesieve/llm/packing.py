@@ -5,7 +5,7 @@ from __future__ import annotations
 import sys
 import types
 
-BATCH_ROWS, BATCH_BYTES = 2000, 8 << 20
+BATCH_ROWS, BATCH_BYTES, READER_ROWS = 1000, 4 << 20, 512
 
 
 def fresh(columns, name: str) -> str:
@@ -17,17 +17,17 @@ def fresh(columns, name: str) -> str:
 
 
 def small_batches(spark) -> None:
-    """Hand Python at most BATCH_ROWS rows or BATCH_BYTES at once, where the session allows more.
+    """Read at most READER_ROWS rows of Parquet, and hand Python at most BATCH_ROWS rows or BATCH_BYTES, at once, where the session allows more.
 
     Whole texts come as rows, so the usual batches are tens of megabytes, held several times over by executor and
-    worker. The setting stays in the session, as plans read it when they run; it changes no result.
+    worker, and their buffers are doubled as they grow. The settings stay in the session, as plans read them when they run; they change no result.
     """
-    rows, size = "spark.sql.execution.arrow.maxRecordsPerBatch", "spark.sql.execution.arrow.maxBytesPerBatch"
-    now = int(spark.conf.get(rows))
-    if not 0 < now <= BATCH_ROWS:
-        spark.conf.set(rows, str(BATCH_ROWS))
-    held = spark.conf.get(size, "64m")
-    if not (held.rstrip("b").isdigit() and 0 < int(held.rstrip("b")) <= BATCH_BYTES):
+    for key, most in (("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH_ROWS), ("spark.sql.parquet.columnarReaderBatchSize", READER_ROWS)):
+        if not 0 < int(spark.conf.get(key)) <= most:
+            spark.conf.set(key, str(most))
+    size = "spark.sql.execution.arrow.maxBytesPerBatch"
+    held = spark.conf.get(size, "64m").rstrip("b")
+    if not (held.isdigit() and 0 < int(held) <= BATCH_BYTES):
         spark.conf.set(size, f"{BATCH_BYTES}b")
 
 
