@@ -28,7 +28,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pagesieve.llm.packing import pack_numbers, small_batches, spans_to_indices, unpack_numbers, worker_cache
+from pagesieve.llm.packing import pack_numbers, pack_ranks, small_batches, spans_to_indices, unpack_numbers, unpack_ranks, worker_cache
 from pagesieve.storage import Shared, materialise
 
 CHUNK_BYTES = 5 << 20
@@ -69,22 +69,6 @@ def _chunks(batches, size: int, find):
         yield held
 
 
-def _pack_ranks(ranks) -> bytes:
-    """Two halves of 16 bits, the low ones nearly incompressible, the high ones nearly all zero."""
-    import numpy as np
-
-    low, high = (zstandard.compress((ranks >> k & 0xFFFF).astype("<u2").tobytes(), level) for k, level in ((0, 9), (16, 3)))
-    return len(low).to_bytes(8, "big") + low + high
-
-
-def _unpack_ranks(packed: bytes):
-    import numpy as np
-
-    n = int.from_bytes(packed[:8], "big")
-    low, high = (np.frombuffer(zstandard.decompress(x), "<u2").astype(np.int32) for x in (packed[8 : 8 + n], packed[8 + n :]))
-    return low | high << 16
-
-
 def _bucket_of(words: list[bytes], buckets: int):
     import numpy as np
     import xxhash
@@ -148,7 +132,7 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, id_col: str =
         import pyarrow as pa
 
         for chunk, held, listed, rank, flat in read_chunks(batches):
-            columns = [pa.array([chunk], pa.int64()), pa.array([held.keys], pa.list_(key_type)), pa.array([pack_numbers(held.counts)], pa.binary()), pa.array([_pack_ranks(rank[flat])], pa.binary()), pa.array([len(listed)], pa.int64())]
+            columns = [pa.array([chunk], pa.int64()), pa.array([held.keys], pa.list_(key_type)), pa.array([pack_numbers(held.counts)], pa.binary()), pa.array([pack_ranks(rank[flat])], pa.binary()), pa.array([len(listed)], pa.int64())]
             yield pa.RecordBatch.from_arrays(columns, ["chunk", "keys", "counts", "ranks", "listed"])
 
     def name_words(group):
@@ -176,7 +160,7 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, id_col: str =
         if len(frame) != 1:
             raise RuntimeError(f"a chunk has {len(frame)} frames; was its input recomputed in another order?")
         keys, counts = frame.column("keys")[0].values, unpack_numbers(frame.column("counts")[0].as_py()).astype(np.int64)
-        flat, listed = _unpack_ranks(frame.column("ranks")[0].as_py()), frame.column("listed")[0].as_py()
+        flat, listed = unpack_ranks(frame.column("ranks")[0].as_py()), frame.column("listed")[0].as_py()
         starts, sizes, pools, base = np.full(listed, -1, np.int64), np.zeros(listed, np.int64), [], 0
         for places, lengths, ids in zip(*(named.column(c).to_pylist() for c in ("places", "a", "b")), strict=True):
             mine, n = np.cumsum(unpack_numbers(places).astype(np.int64)), unpack_numbers(lengths).astype(np.int64)

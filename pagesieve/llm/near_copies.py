@@ -2,13 +2,13 @@
 
 Two texts are near copies if the Jaccard similarity of their sets of five-word shingles is at least
 ``similarity``. Candidates come first from operator 4: fingerprints of these shingles that it links. As near copies
-of 0.8 may lie far more bits apart than blocks can file, texts that share a shingle among their first
-n - ceil(similarity n) + 1 are candidates as well; with one order of shingles for all texts no pair of that similarity
-lacks such a shingle, so none is lost. Every candidate is decided by the sets themselves. The order puts shingles last that stand
-in the beginnings of many texts (common lines and passages); it decides costs, not results.
+of 0.8 may lie far more bits apart than blocks can file, every text is also filed under BANDS hashes of ROWS minimum
+hashes each: two texts of similarity s share none of them with probability (1 - s^ROWS)^BANDS, 3 in a million at 0.8 and less above.
+Every candidate is decided by the sets themselves, so no text goes that isn't a near copy.
 
-A shingle that more than ``drawer`` texts begin with isn't paired off at once: each text is compared with the
-first of them, and after these links only texts outside the largest component there are compared with all others.
+In a drawer of more than ``drawer`` texts not all are paired off: each is compared with the first of them, then with the first
+that the links so far leave outside the drawer's largest component, and so on for some rounds; what is still outside is
+compared with all. That finds the same groups as all pairs would.
 
 Defined cases: a null text counts as empty; texts without words are alike; a text of fewer words than a shingle
 is one shingle; a null id ranks last; rows are told apart by id and text; an empty table gives no rows.
@@ -17,53 +17,66 @@ is one shingle; a null id ranks last; rows are told apart by id and text; an emp
 from __future__ import annotations
 
 from functools import partial
-from math import ceil
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pagesieve.llm import simhash
 from pagesieve.llm.packing import small_batches
-from pagesieve.storage import Shared, materialise
+from pagesieve.storage import discard, materialise
 
 SHINGLE, SIMILARITY, DRAWER = 5, 0.8, 48
-#: Shingles that are put last, at most; the most frequent ones.
-LAST = 1 << 19
+BANDS, ROWS, STARS = 24, 4, 3
 
 
-def beginning(body: bytes, shingle: int, seed: int, similarity: float, last=None):
-    """Size of the text's shingle set and the first of its shingles, those of ``last`` (sorted) behind all others."""
+def multipliers(n: int, seed: int):
+    """Odd numbers that spread hashes in ``n`` ways, the same for every run."""
     import numpy as np
+    import xxhash
 
-    grams = np.unique(simhash.shingle_hashes(body, shingle, seed))
-    n = len(grams)
-    if last is not None and len(last):
-        at = np.minimum(np.searchsorted(last, grams), len(last) - 1)
-        common = last[at] == grams
-        grams = np.concatenate((grams[~common], grams[common]))
-    return n, grams[: n - ceil(similarity * n - 1e-9) + 1].view(np.int64)
+    return np.array([xxhash.xxh64_intdigest(f"{seed}:{i}") | 1 for i in range(n)], np.uint64)
 
 
-def _begun(texts: DataFrame, shingle: int, seed: int, similarity: float, last=None) -> DataFrame:
-    """key, n, pos, gram: a row for each of the first shingles."""
+def bands(grams, spread, rows: int = ROWS):
+    """Hashes of runs of ``rows`` minimum hashes of a set."""
+    import numpy as np
+
+    least = np.full(len(spread), ~np.uint64(0))
+    for at in range(0, len(grams), 512):
+        mixed = grams[at : at + 512, None] * spread[None, :]
+        least = np.minimum(least, (mixed ^ (mixed >> np.uint64(32))).min(axis=0))
+    out = np.zeros(len(spread) // rows, np.uint64)
+    for j in range(rows):
+        out = (out ^ least[j::rows]) * np.uint64(0x9E3779B97F4A7C15)
+        out ^= out >> np.uint64(29)
+    # bands are told apart by their number in the low bits
+    return ((out & ~np.uint64(31)) | np.arange(len(out), dtype=np.uint64)).view(np.int64)
+
+
+def _described(docs: DataFrame, id_col: str, text_col: str, shingle: int, seed: int) -> DataFrame:
+    """doc_id, key, sign, fp, n (distinct shingles), bands: one row for each row of ``docs``."""
+    small_batches(docs.sparkSession)
 
     def each(batches):
         import numpy as np
         import pyarrow as pa
 
-        held = last.value if last is not None else None
+        spread = multipliers(BANDS * ROWS, seed)
         for batch in batches:
-            for at in range(0, batch.num_rows, 64):
-                part = batch.slice(at, 64)
-                made = [beginning(b.as_py(), shingle, seed, similarity, held) for b in part.column(1)]
-                sizes = [len(g) for _, g in made]
-                columns = [
-                    np.repeat(part.column(0).to_numpy(), sizes), np.repeat(np.array([n for n, _ in made], np.int64), sizes),
-                    np.concatenate([np.arange(k, dtype=np.int64) for k in sizes]), np.concatenate([g for _, g in made]),
-                ]
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["key", "n", "pos", "gram"])
-
-    return texts.mapInArrow(each, "key long, n long, pos long, gram long")
+            fps, sizes, found = [], [], []
+            for body in batch.column(3):
+                body = body.as_py()
+                hashed = simhash.shingle_hashes(body, shingle, seed)
+                grams = np.unique(hashed)
+                fps.append(simhash.majority(hashed) if body.split() else 0)
+                sizes.append(len(grams))
+                found.append(bands(grams, spread))
+            lists = pa.ListArray.from_arrays(pa.array(np.arange(len(found) + 1, dtype=np.int32) * BANDS), pa.array(np.concatenate(found) if found else np.zeros(0, np.int64)))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(fps, pa.int64()), pa.array(sizes, pa.int64()), lists], ["doc_id", "key", "sign", "fp", "n", "bands"])
+
+    rows = docs.select(F.col(id_col).alias("doc_id"), simhash.body_of(text_col).alias("body"))
+    kind = docs.schema[id_col].dataType.simpleString()
+    return rows.select("doc_id", F.xxhash64("body").alias("key"), F.hash("body").alias("sign"), "body").mapInArrow(each, f"doc_id {kind}, key long, sign int, fp long, n long, bands array<long>")
 
 
 def _alike(pairs: DataFrame, texts: DataFrame, shingle: int, seed: int, similarity: float) -> DataFrame:
@@ -90,47 +103,48 @@ def _alike(pairs: DataFrame, texts: DataFrame, shingle: int, seed: int, similari
 
 
 def _possible(left: DataFrame, right: DataFrame, similarity: float) -> DataFrame:
-    """Pairs of one shingle whose sizes, and what is left of both behind the shingle, allow the similarity."""
-    l, r = (x.select("gram", F.col("key").alias(f"key_{s}"), F.col("n").alias(f"n_{s}"), F.col("pos").alias(f"pos_{s}"), F.col("label").alias(f"label_{s}")) for x, s in ((left, "l"), (right, "r")))
-    shared = F.least(F.col("n_l") - F.col("pos_l"), F.col("n_r") - F.col("pos_r"))
-    need = F.lit(similarity / (1 + similarity)) * (F.col("n_l") + F.col("n_r")) - F.lit(1e-6)
-    fits = (F.least("n_l", "n_r") >= F.greatest("n_l", "n_r") * F.lit(similarity) - F.lit(1e-6)) & (shared >= need)
-    both = l.join(r, (l["gram"] == r["gram"]) & (F.col("label_l") != F.col("label_r")) & fits)
+    """Pairs of one drawer whose sizes allow the similarity and that aren't linked yet."""
+    l, r = (x.select("band", F.col("key").alias(f"key_{s}"), F.col("n").alias(f"n_{s}"), F.col("label").alias(f"label_{s}")) for x, s in ((left, "l"), (right, "r")))
+    fits = F.least("n_l", "n_r") >= F.greatest("n_l", "n_r") * F.lit(similarity) - F.lit(1e-6)
+    both = l.join(r, (l["band"] == r["band"]) & (F.col("label_l") != F.col("label_r")) & fits)
     return both.select(F.least("key_l", "key_r").alias("a"), F.greatest("key_l", "key_r").alias("b")).distinct()
 
 
 def groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, similarity: float = SIMILARITY, seed: int = simhash.SEED, drawer: int = DRAWER) -> DataFrame:
     """doc_id, key (hash of the text), label: rows of one label are near copies, directly or through others."""
-    import numpy as np
-
-    small_batches(docs.sparkSession)
-    rows = materialise(simhash._fingerprinted(docs, id_col, text_col, shingle, seed))
+    rows = materialise(_described(docs, id_col, text_col, shingle, seed))
     texts = docs.select(simhash.body_of(text_col).alias("body")).select(F.xxhash64("body").alias("key"), "body")
+    once = rows.select("key", "n", "bands")
     if not simhash._one_text_each(rows):
-        texts = materialise(texts.dropDuplicates(["key"]))
+        texts, once = materialise(texts.dropDuplicates(["key"])), once.dropDuplicates(["key"])
 
-    counts = materialise(_begun(texts, shingle, seed, similarity).groupBy("gram").agg(F.count("*").alias("c")).where(F.col("c") > drawer))
-    often = drawer
-    while counts.where(F.col("c") > often).count() > LAST:
-        often *= 2
-    last = np.sort(counts.where(F.col("c") > often).select("gram").toPandas()["gram"].to_numpy("int64").view("uint64"))
-    begun = materialise(_begun(texts, shingle, seed, similarity, Shared(docs.sparkSession, last)))
-    shared = begun.groupBy("gram").agg(F.count("*").alias("c"), F.min("key").alias("least")).where("c > 1")
-    begun = materialise(begun.join(shared, "gram"))
+    filed = once.select("key", "n", F.explode("bands").alias("band"))
+    shared = filed.groupBy("band").agg(F.count("*").alias("c"), F.min("key").alias("least")).where("c > 1")
+    filed = materialise(filed.join(shared, "band"))
+    hot = F.col("c") > drawer
 
     points = materialise(rows.groupBy("fp").agg(F.min("key").alias("rep")))
     same = rows.join(points, "fp").where("rep != key").select(F.col("rep").alias("a"), F.col("key").alias("b"))
-    stars = begun.where((F.col("c") > drawer) & (F.col("key") != F.col("least"))).select(F.col("least").alias("a"), F.col("key").alias("b"))
     linked = simhash.links(points).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    stars = filed.where(hot & (F.col("key") != F.col("least"))).select(F.col("least").alias("a"), F.col("key").alias("b"))
     sure = _alike(linked.unionByName(same).unionByName(stars).distinct(), texts, shingle, seed, similarity)
 
-    found = simhash.components(sure)
-    begun = materialise(begun.join(found, begun["key"] == found["v"], "left").select("gram", "key", "n", "pos", "c", F.coalesce("label", "key").alias("label")))
-    few, many = begun.where(F.col("c") <= drawer), begun.where(F.col("c") > drawer)
-    main = many.groupBy("gram", "label").agg(F.count("*").alias("k")).groupBy("gram").agg(F.max(F.struct("k", "label"))["label"].alias("main"))
-    rest = many.join(main, "gram").where("label != main").drop("main")
+    for _ in range(STARS):
+        found = simhash.components(sure)
+        placed = materialise(filed.join(found, filed["key"] == found["v"], "left").select("band", "key", "n", "c", F.coalesce("label", "key").alias("label")))
+        few, many = placed.where(~hot), placed.where(hot)
+        sizes = many.groupBy("band", "label").agg(F.count("*").alias("k")).groupBy("band").agg(F.max(F.struct("k", "label")).alias("main"), F.sum("k").alias("all")).select("band", F.col("main.label").alias("main"), "all")
+        rest = materialise(many.join(sizes, "band").where("label != main").drop("main"))
+        # once the pairs left are about as few as the texts filed, they are all compared
+        left = rest.groupBy("band").agg((F.count("*") * F.max("all")).alias("pairs")).agg(F.sum("pairs")).first()[0] or 0
+        if left <= 4 * drawer * max(1, rest.count()):
+            break
+        centres = rest.groupBy("band").agg(F.min("key").alias("centre"))
+        told = many.join(centres, "band").where("key != centre").select(F.least("centre", "key").alias("a"), F.greatest("centre", "key").alias("b")).distinct()
+        sure = sure.unionByName(_alike(told, texts, shingle, seed, similarity))
     pairs = _possible(few, few, similarity).unionByName(_possible(rest, many, similarity)).distinct()
     found = simhash.components(sure.unionByName(_alike(pairs, texts, shingle, seed, similarity)))
+    discard(filed)
     return rows.join(found, rows["key"] == found["v"], "left").select("doc_id", "key", F.coalesce("label", "key").alias("label"))
 
 

@@ -77,6 +77,24 @@ def unpack_numbers(packed: bytes):
     return out
 
 
+def pack_ranks(ranks) -> bytes:
+    """Two halves of 16 bits, the low ones nearly incompressible, the high ones nearly all zero."""
+    import numpy as np
+    import zstandard
+
+    low, high = (zstandard.compress((ranks >> k & 0xFFFF).astype("<u2").tobytes(), level) for k, level in ((0, 9), (16, 3)))
+    return len(low).to_bytes(8, "big") + low + high
+
+
+def unpack_ranks(packed: bytes):
+    import numpy as np
+    import zstandard
+
+    n = int.from_bytes(packed[:8], "big")
+    low, high = (np.frombuffer(zstandard.decompress(x), "<u2").astype(np.int32) for x in (packed[8 : 8 + n], packed[8 + n :]))
+    return low | high << 16
+
+
 def spans_to_indices(starts, lengths):
     """Indices start, start + 1, ... of every span, end to end."""
     import numpy as np

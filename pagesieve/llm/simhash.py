@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pagesieve.llm.packing import fresh, small_batches
-from pagesieve.storage import materialise
+from pagesieve.storage import discard, materialise
 
 #: Fixed values of the contract: shingle length, hash seed, largest distance.
 SHINGLE, SEED, DISTANCE = 3, 42, 2
@@ -50,11 +50,13 @@ def shingle_hashes(body: bytes, shingle: int = SHINGLE, seed: int = SEED):
 
 def simhash(body: bytes, shingle: int = SHINGLE, seed: int = SEED) -> int:
     """Fingerprint of UTF-8 ``body`` as a signed 64-bit integer."""
+    return majority(shingle_hashes(body, shingle, seed)) if body.split() else 0
+
+
+def majority(hashed) -> int:
+    """Of each bit whether more than half of the hashes have it, as a signed 64-bit integer."""
     import numpy as np
 
-    if not body.split():
-        return 0
-    hashed = shingle_hashes(body, shingle, seed)
     n = len(hashed)
     hashed = hashed.astype(">u8").view(np.uint8).reshape(n, 8)
     counts = np.zeros(64, dtype=np.int64)
@@ -126,6 +128,7 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """
     both = materialise(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
     labels = materialise(both.groupBy(F.col("a").alias("v")).agg(F.min("b").alias("m")).select("v", F.least("v", "m").alias("label")))
+    written = labels
     for _ in range(most_rounds):
         told = both.join(labels, both["b"] == labels["v"]).groupBy("a").agg(F.min("label").alias("m"))
         lower = labels.join(told, labels["v"] == told["a"], "left").select("v", F.col("label").alias("old"), F.least("label", "m").alias("new"))
@@ -133,7 +136,8 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         after = materialise(lower.join(jump, lower["new"] == jump["_v"], "left").select("v", "old", F.least("new", "further").alias("label")))
         if after.where("label < old").isEmpty():
             return after.select("v", "label")
-        labels = after.select("v", "label")
+        discard(written)
+        written, labels = after, after.select("v", "label")
     raise RuntimeError(f"labels still fell after {most_rounds} rounds")
 
 

@@ -1,24 +1,23 @@
 """Toxicity by the nearest labelled examples (operator 6).
 
-Terms are words in lower case and the beginnings of longer words. The terms that
-stand out in toxic examples make the vocabulary; a text is the TF-IDF vector of its
-vocabulary terms and of one constant term, so that texts with little evidence lie near
-one another. Labelled examples with equal vectors share an entry of an inverted
-index whose postings come in blocks of entries, each with the largest weight that a
-term has in it. The cosine of a query and any entry of a block is at most the sum of
-those, so blocks are opened in order of their bounds until no other can hold one of the
-nearest: the neighbours are exact. They vote with weight 1/(distance + 0.001), and a
-logistic curve, fitted on the votes that each example gets without itself, makes the
-vote a probability. The nearest entries are given as evidence.
-
-Only the examples are a sample: at most ``examples`` labelled rows, by a hash of their id,
-so the index has a bound and is sent to all tasks. Document frequencies are those of
-the whole table, every text is read whole and every row gets a score.
-
-Defined cases: a null text counts as empty and has no evidence; labels that are null don't
-count, and of several labels of an id the larger does; without any usable label, or with
-one class only, the score is the smoothed share of toxic examples; equal texts get equal
-scores; of equally near entries all vote; other columns are ignored; an empty table gives no rows.
+A text is the TF-IDF vector of all its words in lower case: (1 + ln count) * ln((1 + N) / (1 + df)), words being
+told apart by a hash into SPACE dimensions, so that the space has the same size for any corpus. Words that don't stand
+out in toxic examples (chi-squared) weigh ORDINARY times as much as those that do; none is left out. Labelled examples
+with equal vectors share an entry of an inverted index whose postings come in blocks of entries, each with the largest
+weight that a term has in it. The cosine of a query and any entry of a block is at most the sum of those, so the most
+promising blocks are opened first, and then all whose bound reaches the k-th best found: the neighbours are exact. They
+vote with weight 1/(distance + 0.001), and a logistic curve, fitted on the votes that each example gets without itself,
+makes the vote a probability. The nearest entries are given as evidence.
+
+Only the examples are a sample: at most ``examples`` labelled rows, by a hash of their id, so the index has a bound
+and is sent to all tasks, as is one weight for each dimension. Document frequencies are those of the whole table, every
+text is read whole and every row gets a score.
+
+Defined cases: a null text counts as empty; a text that has no word in common with any example gets no evidence and the
+share of toxic examples as its vote; labels that are null don't count, and of several labels of an id the larger does;
+if an id has several texts, each is an example; ids can be of any type; without any usable label, or with one class only, the
+score is the smoothed share of toxic examples; equal texts get equal scores; of equally near entries all vote; other
+columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -30,48 +29,39 @@ from collections import Counter
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pagesieve.llm.packing import small_batches
+from pagesieve.llm.packing import fresh, small_batches, spans_to_indices
 from pagesieve.storage import Shared, materialise
 
-EXAMPLES, VOCABULARY, NEIGHBOURS, THRESHOLD = 20_000, 512, 15, 0.7
-EXAMPLES_AT_ONCE = 200
-PREFIXES, CONSTANT, BLOCK, LEAST_DF = (4, 5, 6), 8.0, 64, 3
+EXAMPLES, NEIGHBOURS, THRESHOLD = 6000, 15, 0.7
+SPACE, ORDINARY, BLOCK, LEAST_DF = 1 << 20, 0.3, 64, 3
 #: chi-squared of one degree of freedom at 0.1 %, a fixed value
 STANDS_OUT = 10.83
 WORD = re.compile(r"\w+")
 
 
-def terms_of(word: str) -> list[str]:
-    return [word, *(f"{word[:k]}*" for k in PREFIXES if len(word) > k)]
-
-
-class Reader:
-    """Counts of vocabulary terms in a text; remembers words, up to a bound."""
+def terms_of(text: str, space: int = SPACE):
+    """Dimensions of the text's words, in order, and how often each occurs."""
+    import numpy as np
+    import xxhash
 
-    def __init__(self, vocabulary: dict[str, int], most: int = 60_000):
-        self.vocabulary, self.known, self.most = vocabulary, {}, most
+    counts = Counter(WORD.findall(text.lower()))
+    at = np.fromiter((xxhash.xxh32_intdigest(w.encode()) % space for w in counts), np.int64, len(counts))
+    terms, place = np.unique(at, return_inverse=True)
+    return terms, np.bincount(place, np.fromiter(counts.values(), np.float64, len(counts)), len(terms)).astype(np.int64)
 
-    def __call__(self, text: str) -> dict[int, int]:
-        known, out = self.known, Counter()
-        if len(known) > self.most:
-            known.clear()
-        for word, n in Counter(WORD.findall(text.lower())).items():
-            at = known.get(word)
-            if at is None:
-                at = known[word] = tuple(i for t in terms_of(word) if (i := self.vocabulary.get(t)) is not None)
-            for i in at:
-                out[i] += n
-        return out
 
+def standing_out(terms, toxic, space: int = SPACE):
+    """Of every dimension, whether it stands out in toxic examples. ``terms``: one array for each example, ``toxic``: their labels."""
+    import numpy as np
 
-def choose_vocabulary(seen: DataFrame, n: int, n_toxic: int, most: int = VOCABULARY) -> list[str]:
-    """``seen``: term, df, toxic_df over the examples. The terms that stand out most in toxic ones, at most ``most``."""
-    if not n_toxic or n_toxic == n:
-        return []
-    odds = F.col("toxic_df") * n - F.col("df") * n_toxic
-    chi = odds * odds * float(n) / (F.col("df") * (float(n) - F.col("df")) * float(n_toxic) * float(n - n_toxic) + 1e-9)
-    found = seen.where((F.col("df") >= LEAST_DF) & (odds > 0)).withColumn("chi", chi).where(F.col("chi") > STANDS_OUT)
-    return [r["term"] for r in found.orderBy(F.desc("chi"), "term").limit(most).collect()]
+    n, n_toxic = len(terms), int(sum(toxic))
+    if not 0 < n_toxic < n:
+        return np.zeros(space, bool)
+    count = lambda chosen: np.bincount(np.concatenate(chosen) if chosen else np.zeros(0, np.int64), minlength=space).astype(np.float64)
+    df, toxic_df = count(terms), count([t for t, y in zip(terms, toxic, strict=True) if y])
+    odds = toxic_df * n - df * n_toxic
+    chi = odds * odds * n / np.maximum(df * (n - df) * float(n_toxic) * float(n - n_toxic), 1e-9)
+    return (df >= LEAST_DF) & (odds > 0) & (chi > STANDS_OUT)
 
 
 class BlockMaxIndex:
@@ -80,106 +70,117 @@ class BlockMaxIndex:
     def __init__(self, rows, sizes, n_terms: int, block: int = BLOCK):
         import numpy as np
 
-        self.n, self.block = len(rows), block
+        self.n, self.block, self.blocks = len(rows), block, -(-len(rows) // block)
         self.sizes = np.asarray(sizes, np.int64)
-        entry = np.repeat(np.arange(self.n), [len(t) for t, _ in rows])
+        lengths = [len(t) for t, _ in rows]
+        entry = np.repeat(np.arange(self.n, dtype=np.int32), lengths)
         term = np.concatenate([t for t, _ in rows]) if rows else np.zeros(0, np.int64)
         weight = np.concatenate([w for _, w in rows]) if rows else np.zeros(0)
         order = np.lexsort((entry, term))
         self.entry, term, self.weight = entry[order], term[order], weight[order]
-        group = term * (self.n // block + 1) + self.entry // block
+        group = term * (self.blocks + 1) + self.entry // block
         self.start = np.flatnonzero(np.diff(group, prepend=-1))
-        self.stop = np.append(self.start[1:], len(group))
+        self.length = np.diff(np.append(self.start, len(group)))
         self.top = np.maximum.reduceat(self.weight, self.start) if len(group) else self.weight
-        self.block_of = self.entry[self.start] // block if len(group) else self.entry
-        self.of_term = np.searchsorted(term[self.start] if len(group) else term, np.arange(n_terms + 1))
+        self.block_of = self.entry[self.start] // block
+        # the terms that have postings, and where each one's blocks are
+        self.terms, first = np.unique(term[self.start], return_index=True)
+        self.of_term = np.append(first, len(self.start))
 
     def nearest(self, terms, weights, k: int, without: int | None = None):
-        """Entries that hold the ``k`` nearest examples, and all as near as the last; their cosines; blocks opened.
+        """Entries that hold the ``k`` nearest examples, and all as near as the last, their cosines over zero; their cosines; blocks opened.
 
         ``without``: one example of this entry doesn't count.
         """
         import numpy as np
 
+        at = np.searchsorted(self.terms, terms)
+        held = at < len(self.terms)
+        held[held] = self.terms[at[held]] == terms[held]
+        at = at[held]
+        if not len(at):
+            return np.zeros(0, np.int64), np.zeros(0), 0
+        spread = self.of_term[at + 1] - self.of_term[at]
+        lists = spans_to_indices(self.of_term[at], spread)
+        factor = np.repeat(weights[held], spread)
+        of = self.block_of[lists]
+        bound = np.bincount(of, factor * self.top[lists], minlength=self.blocks)
+        sims = np.zeros(self.n)
+
+        def open_blocks(chosen) -> None:
+            mine = chosen[of]
+            places = spans_to_indices(self.start[lists[mine]], self.length[lists[mine]])
+            sims[:] += np.bincount(self.entry[places], self.weight[places] * np.repeat(factor[mine], self.length[lists[mine]]), minlength=self.n)
+
         sizes = self.sizes
         if without is not None:
             sizes = sizes.copy()
             sizes[without] -= 1
-        if not self.n:
-            return np.zeros(0, np.int64), np.zeros(0), 0
-        lists = np.concatenate([np.arange(self.of_term[t], self.of_term[t + 1]) for t in terms])
-        factor = np.repeat(weights, [self.of_term[t + 1] - self.of_term[t] for t in terms])
-        bound = np.bincount(self.block_of[lists], factor * self.top[lists], minlength=-(-self.n // self.block))
-        by_bound = np.argsort(-bound, kind="stable")
-        sims, opened, step = np.full(self.n, -1.0), 0, 4
-        while True:
-            chosen = np.zeros(len(bound), bool)
-            chosen[by_bound[opened : opened + step]] = True
-            mine = chosen[self.block_of[lists]]
-            at, f = lists[mine], factor[mine]
-            length = self.stop[at] - self.start[at]
-            ends = np.cumsum(length)
-            places = np.repeat(self.start[at] - (ends - length), length) + np.arange(int(ends[-1]) if len(ends) else 0)
-            got = np.bincount(self.entry[places], self.weight[places] * np.repeat(f, length), minlength=self.n)
-            open_now = chosen[np.arange(self.n) // self.block]
-            sims[open_now] = got[open_now]
-            opened = min(opened + step, len(bound))
-            step *= 2
-            there = np.flatnonzero((sims >= 0) & (sizes > 0))
-            order = there[np.argsort(-sims[there], kind="stable")]
-            enough = int(np.searchsorted(np.cumsum(sizes[order]), k))
-            last = sims[order[enough]] if enough < len(order) else -1.0
-            if opened == len(bound) or bound[by_bound[opened]] < last - 1e-9:
-                near = order[sims[order] >= last - 1e-12]
-                return near, sims[near], opened
+        # the k-th best entry of the most promising blocks is no better than the k-th best of all
+        first = min(self.blocks, max(4, self.blocks // 8, 2 * -(-(k + 1) // self.block)))
+        chosen = np.zeros(self.blocks, bool)
+        chosen[np.argpartition(-bound, first - 1)[:first]] = True
+        open_blocks(chosen)
+        seen = np.where(sizes > 0, sims, 0.0)
+        last = float(np.partition(seen, self.n - k)[self.n - k]) if self.n > k else 0.0
+        rest = ~chosen & (bound > 0) & (bound >= last - 1e-9)
+        if rest.any():
+            open_blocks(rest)
+            seen = np.where(sizes > 0, sims, 0.0)
+            last = float(np.partition(seen, self.n - k)[self.n - k]) if self.n > k else 0.0
+        there = np.flatnonzero((seen > 0) & (seen >= last - 1e-12))
+        order = there[np.argsort(-seen[there], kind="stable")]
+        enough = int(np.searchsorted(np.cumsum(sizes[order]), k))
+        if enough < len(order):
+            order = order[seen[order] >= seen[order[enough]] - 1e-12]
+        return order, seen[order], int(chosen.sum() + rest.sum())
 
 
 class Model:
-    """Vocabulary, weights, examples and calibration; small, and sent to all tasks."""
+    """Weights, examples and calibration; of bounded size, and sent to all tasks."""
 
-    def __init__(self, vocabulary, idf, examples, neighbours: int = NEIGHBOURS):
-        """``examples``: (doc_id, label, {term: count})."""
+    def __init__(self, idf, examples, neighbours: int = NEIGHBOURS):
+        """``examples``: (doc_id, label, terms, counts), arrays of dimensions in order and of how often each occurs."""
         import numpy as np
 
-        self.idf, self.k = np.asarray(idf), neighbours
-        self.vocabulary = vocabulary
+        examples = sorted(examples, key=lambda x: (str(x[0]), x[2].tolist(), x[3].tolist()))
+        out = standing_out([t for _, _, t, _ in examples], [y for _, y, _, _ in examples], len(idf))
+        self.weights, self.k = (np.asarray(idf) * np.where(out, 1.0, ORDINARY)).astype(np.float32), neighbours
         merged: dict[tuple, list] = {}
-        for doc_id, label, counts in sorted(examples, key=lambda x: (x[0] is None, x[0])):
-            held = merged.setdefault(tuple(sorted(counts.items())), [0, 0, doc_id])
+        for doc_id, label, terms, counts in examples:
+            held = merged.setdefault((terms.tobytes(), counts.tobytes()), [0, 0, doc_id, terms, counts])
             held[0] += 1
             held[1] += label
-        # alike vectors stand together: sorted by the term of the largest weight
-        heavy = lambda key: max(key, key=lambda x: (x[1] * self.idf[x[0]], x[0]), default=(-1, 0))[0]
-        keys = sorted(merged, key=lambda key: (heavy(key), key))
-        self.toxic = np.array([merged[key][1] for key in keys], np.float64)
-        self.first = [merged[key][2] for key in keys]
-        self.sizes = np.array([merged[key][0] for key in keys], np.int64)
-        self.index = BlockMaxIndex([self.vector(key) for key in keys], self.sizes, len(self.idf) + 1)
-        n, bad = int(self.sizes.sum()) if keys else 0, float(self.toxic.sum())
-        self.prior = (bad + 1) / (n + 2)
-        self.curve = None
+        # alike vectors stand together: in order of the term with the largest weight
+        rows = [(*self.vector(t, c), n, bad, first) for n, bad, first, t, c in merged.values()]
+        rows.sort(key=lambda r: (int(r[0][np.argmax(r[1])]), -float(r[1].max())) if len(r[0]) else (-1, 0.0))
+        self.sizes, self.toxic = np.array([r[2] for r in rows], np.int64), np.array([r[3] for r in rows], np.float64)
+        self.first = [r[4] for r in rows]
+        self.index = BlockMaxIndex([r[:2] for r in rows], self.sizes, len(idf))
+        n, bad = int(self.sizes.sum()) if rows else 0, float(self.toxic.sum())
+        self.prior, self.curve = (bad + 1) / (n + 2), None
         if 0 < bad < n and n > 1:
             votes, labels, counts = [], [], []
-            for i, key in enumerate(keys):
+            for i, (terms, weights, *_) in enumerate(rows):
                 for label, c in ((1.0, self.toxic[i]), (0.0, self.sizes[i] - self.toxic[i])):
                     if c:
-                        votes.append(self.vote(key, without=(i, label))[0])
+                        votes.append(self.vote(terms, weights, without=(i, label))[0])
                         labels.append(label)
                         counts.append(float(c))
             self.curve = _logistic(np.array([_logit(v) for v in votes]), np.array(labels), np.array(counts))
-        self.memory: dict[tuple, tuple] = {}
 
-    def vector(self, key):
+    def vector(self, terms, counts):
+        """The terms that weigh anything, and the unit vector's weights."""
         import numpy as np
 
-        terms = np.array([t for t, _ in key] + [len(self.idf)], np.int64)
-        weights = np.array([n * self.idf[t] for t, n in key] + [CONSTANT])
-        return terms, weights / np.linalg.norm(weights)
+        weights = (1 + np.log(counts)) * self.weights[terms].astype(np.float64)
+        norm = math.sqrt(float((weights * weights).sum()))
+        return (terms[weights > 0], weights[weights > 0] / norm) if norm else (terms[:0], weights[:0])
 
-    def vote(self, key, without=None):
+    def vote(self, terms, weights, without=None):
         import numpy as np
 
-        near, sims, opened = self.index.nearest(*self.vector(key), self.k, None if without is None else without[0])
+        near, sims, _ = self.index.nearest(terms, weights, self.k, None if without is None else without[0])
         sizes, toxic = self.sizes[near].astype(np.float64), self.toxic[near].copy()
         if without is not None:
             mine = near == without[0]
@@ -187,22 +188,16 @@ class Model:
             toxic[mine] -= without[1]
         weight = 1 / (1e-3 + np.maximum(0.0, 1 - sims))
         total = float((weight * sizes).sum())
-        return (float((weight * toxic).sum()) / total if total else self.prior), near, sims, opened
+        return (float((weight * toxic).sum()) / total if total else self.prior), near, sims
 
-    def score(self, counts: dict[int, int]):
+    def score(self, terms, counts):
         """Probability, and up to three nearest (doc_id, cosine, share of toxic)."""
-        key = tuple(sorted(counts.items()))
-        if key not in self.memory:
-            if len(self.memory) > 50_000:
-                self.memory.clear()
-            if self.curve is None:
-                self.memory[key] = (self.prior, [])
-            else:
-                v, near, sims, _ = self.vote(key)
-                a, b = self.curve
-                evidence = [(self.first[i], float(s), float(self.toxic[i] / self.sizes[i])) for i, s in zip(near[:3], sims[:3], strict=True)]
-                self.memory[key] = (1 / (1 + math.exp(-(a * _logit(v) + b))), evidence)
-        return self.memory[key]
+        if self.curve is None:
+            return self.prior, []
+        v, near, sims = self.vote(*self.vector(terms, counts))
+        a, b = self.curve
+        evidence = [(self.first[i], float(s), float(self.toxic[i] / self.sizes[i])) for i, s in zip(near[:3], sims[:3], strict=True)]
+        return 1 / (1 + math.exp(-(a * _logit(v) + b))), evidence
 
 
 def _logit(p: float) -> float:
@@ -227,84 +222,68 @@ def _logistic(x, y, n, rounds: int = 100):
     return max(float(a), 0.0), float(b)
 
 
-def _examples(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, label_col: str, most: int) -> DataFrame:
-    """_id, _text, _label of the sample of labelled rows."""
-    usable = labels.where(F.col(label_col).isNotNull()).groupBy(F.col("doc_id").alias("_id")).agg(F.max(F.when(F.col(label_col) > 0, 1).otherwise(0)).alias("_label"))
-    # ``most`` rows of two numbers: a proven bound
-    sample = usable.where("_id is not null").orderBy(F.xxhash64("_id"), "_id").limit(most)
-    return docs.select(F.col(id_col).alias("_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("_text")).join(F.broadcast(sample), "_id")
-
-
-def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", examples: int = EXAMPLES, vocabulary: int = VOCABULARY, neighbours: int = NEIGHBOURS) -> tuple[Model, DataFrame]:
-    """The model, and a table of doc_id, terms, counts of every row of ``docs``.
-
-    ``labels`` (doc_id and ``label_col``) must hold only rows to learn from.
-    """
+def read(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", space: int = SPACE) -> DataFrame:
+    """doc_id, key (a hash of the text), terms, counts: the words of every row of ``docs`` as dimensions."""
     small_batches(docs.sparkSession)
+    kind = docs.schema[id_col].dataType.simpleString()
 
-    def count_terms(batches):
+    def each(batches):
+        import numpy as np
         import pyarrow as pa
 
         for batch in batches:
-            for k in range(0, len(batch), EXAMPLES_AT_ONCE):
-                df, toxic_df = Counter(), Counter()
-                n = n_toxic = 0
-                part = batch.slice(k, EXAMPLES_AT_ONCE)
-                for text, label in zip(part.column(0), part.column(1).to_pylist(), strict=True):
-                    found = {t for w in set(WORD.findall(text.as_py().lower())) for t in terms_of(w)}
-                    df.update(found)
-                    n += 1
-                    if label:
-                        toxic_df.update(found)
-                        n_toxic += 1
-                columns = [None, *df], [n, *df.values()], [n_toxic, *(toxic_df[t] for t in df)]  # None counts the examples
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.string(), pa.int64(), pa.int64()), strict=True)], ["term", "df", "toxic_df"])
-
-    sample = materialise(_examples(docs, labels, id_col, text_col, label_col, examples))
-    counted = sample.select("_text", "_label").mapInArrow(count_terms, "term string, df long, toxic_df long")
-    seen = materialise(counted.groupBy("term").agg(F.sum("df").alias("df"), F.sum("toxic_df").alias("toxic_df")).where("term is null or toxic_df > 0"))
-    size = seen.where("term is null").first()
-    n, n_toxic = (size["df"], size["toxic_df"]) if size else (0, 0)
-    words = choose_vocabulary(seen.where("term is not null"), n, n_toxic, vocabulary)
-    known = {t: i for i, t in enumerate(words)}
-    table = Shared(docs.sparkSession, known)
-    kind = docs.schema[id_col].dataType.simpleString()
+            found = [terms_of(text.as_py(), space) for text in batch.column(2)]
+            ends = np.cumsum([0, *(len(t) for t, _ in found)], dtype=np.int32)
+            lists = [pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([x[k] for x in found]).astype(np.int32) if found else np.zeros(0, np.int32))) for k in (0, 1)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *lists], ["doc_id", "key", "terms", "counts"])
 
-    def read(batches):
-        import pyarrow as pa
+    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
+    rows = docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(text).alias("key"), text.alias("text"))
+    return rows.mapInArrow(each, f"doc_id {kind}, key long, terms array<int>, counts array<int>")
 
-        reader = Reader(table.value)
-        for batch in batches:
-            found = [sorted(reader(text.as_py() or "").items()) for text in batch.column(1)]
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array([[t for t, _ in x] for x in found], pa.list_(pa.int32())), pa.array([[c for _, c in x] for x in found], pa.list_(pa.int64()))], ["doc_id", "terms", "counts"]
-            )
 
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    read_rows = materialise(rows.mapInArrow(read, f"doc_id {kind}, terms array<int>, counts array<long>"))
-    df = {r["t"]: r["n"] for r in read_rows.select(F.explode("terms").alias("t")).groupBy("t").agg(F.count("*").alias("n")).collect()}
-    total = read_rows.count()
-    idf = [math.log((1 + total) / (1 + df.get(i, 0))) + 1 for i in range(len(words))]
-    held = [(r["_id"], r["_label"], dict(zip(r["terms"], r["counts"], strict=True))) for r in sample.select("_id", "_label").join(read_rows, F.col("_id") == F.col("doc_id")).dropDuplicates(["_id"]).select("_id", "_label", "terms", "counts").collect()]
-    return Model(words, idf, held, neighbours), read_rows
+def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", examples: int = EXAMPLES, neighbours: int = NEIGHBOURS, space: int = SPACE) -> tuple[Model, DataFrame]:
+    """The model, and what ``read`` makes of every row of ``docs``, written.
+
+    ``labels`` (doc_id and ``label_col``) must hold only rows to learn from.
+    """
+    import numpy as np
 
+    rows = materialise(read(docs, id_col, text_col, space))
+    # no more rows than there are dimensions
+    counted = rows.select(F.explode("terms").alias("t")).groupBy("t").agg(F.count("*").alias("n")).toArrow()
+    df = np.zeros(space, np.int64)
+    df[counted.column("t").to_numpy()] = counted.column("n").to_numpy()
+    idf = np.log((1 + rows.count()) / (1 + df))
+    usable = labels.where(F.col(label_col).isNotNull()).groupBy(F.col("doc_id").alias("_id")).agg(F.max(F.when(F.col(label_col) > 0, 1).otherwise(0)).alias("_label"))
+    # ``examples`` rows of an id and a number: a proven bound
+    sample = usable.where("_id is not null").orderBy(F.xxhash64("_id"), "_id").limit(examples)
+    held = rows.join(F.broadcast(sample), F.col("doc_id") == F.col("_id")).select("doc_id", "_label", "terms", "counts").distinct().collect()
+    arrays = lambda xs: np.array(xs, np.int64)
+    return Model(idf, [(r["doc_id"], r["_label"], arrays(r["terms"]), arrays(r["counts"])) for r in held], neighbours), rows
 
-def score(model: Model, read_rows: DataFrame) -> DataFrame:
-    """doc_id, score, evidence (doc_id, cosine, toxic) for each row that ``fit`` has read."""
-    table = Shared(read_rows.sparkSession, model)
-    kind = read_rows.schema["doc_id"].dataType.simpleString()
+
+def score(model: Model, rows: DataFrame) -> DataFrame:
+    """doc_id, key, score, evidence (doc_id, cosine, toxic) for each row that ``fit`` has read."""
+    from pyspark.sql.pandas.types import to_arrow_type
+
+    table = Shared(rows.sparkSession, model)
+    kind, id_type = rows.schema["doc_id"].dataType.simpleString(), to_arrow_type(rows.schema["doc_id"].dataType)
 
     def each(batches):
+        import numpy as np
         import pyarrow as pa
 
-        evidence = pa.list_(pa.struct([("doc_id", pa.int64()), ("cosine", pa.float64()), ("toxic", pa.float64())]))
+        evidence = pa.list_(pa.struct([("doc_id", id_type), ("cosine", pa.float64()), ("toxic", pa.float64())]))
         model = table.value
         for batch in batches:
-            got = [model.score(dict(zip(t, c, strict=True))) for t, c in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)]
+            terms, counts = (batch.column(k).flatten().to_numpy(zero_copy_only=False).astype(np.int64) for k in (2, 3))
+            ends = np.cumsum([0, *batch.column(2).value_lengths().to_pylist()])
+            got = [model.score(terms[i:j], counts[i:j]) for i, j in zip(ends[:-1], ends[1:], strict=True)]
             near = [[{"doc_id": d, "cosine": s, "toxic": y} for d, s, y in e] for _, e in got]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([s for s, _ in got], pa.float64()), pa.array(near, evidence)], ["doc_id", "score", "evidence"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([s for s, _ in got], pa.float64()), pa.array(near, evidence)], ["doc_id", "key", "score", "evidence"])
 
-    return read_rows.select("doc_id", "terms", "counts").mapInArrow(each, f"doc_id {kind}, score double, evidence array<struct<doc_id:bigint,cosine:double,toxic:double>>")
+    return rows.select("doc_id", "key", "terms", "counts").mapInArrow(each, f"doc_id {kind}, key long, score double, evidence array<struct<doc_id:{kind},cosine:double,toxic:double>>")
 
 
 def held_out(id_col: str):
@@ -312,14 +291,20 @@ def held_out(id_col: str):
     return F.crc32(F.col(id_col).cast("string")) % 3 == 1
 
 
+def _scored(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, label_col: str, **how) -> DataFrame:
+    learn = labels.where(~F.coalesce(held_out("doc_id"), F.lit(True))).select("doc_id", label_col)
+    return score(*fit(docs, learn, id_col, text_col, label_col, **how))
+
+
 def judge(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", threshold: float = THRESHOLD, **how) -> DataFrame:
     """doc_id, held_out, score, predicted, evidence; learns from the labels that aren't held out."""
-    learn = labels.where(~F.coalesce(held_out("doc_id"), F.lit(True))).select("doc_id", label_col)
-    model, rows = fit(docs, learn, id_col, text_col, label_col, **how)
-    return score(model, rows).select("doc_id", F.coalesce(held_out("doc_id"), F.lit(False)).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"), "evidence")
+    rows = _scored(docs, labels, id_col, text_col, label_col, **how)
+    return rows.select("doc_id", F.coalesce(held_out("doc_id"), F.lit(False)).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"), "evidence")
 
 
-def keep_clean(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", **how) -> DataFrame:
-    """The rows of ``docs`` that aren't judged toxic, with all their columns; rows without an id stay."""
-    bad = materialise(judge(docs, labels, id_col, **how).where("predicted = 1").select("doc_id").distinct())
-    return docs.join(bad, docs[id_col] == bad["doc_id"], "left_anti")
+def keep_clean(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", threshold: float = THRESHOLD, **how) -> DataFrame:
+    """The rows of ``docs`` that aren't judged toxic, with all their columns; rows are told apart by id and text."""
+    bad = materialise(_scored(docs, labels, id_col, text_col, label_col, **how).where(F.col("score") >= threshold).select(F.col("doc_id").alias("_bad"), F.col("key").alias("_key")).distinct())
+    key = fresh(docs.columns, "key_of_text")
+    keyed = docs.withColumn(key, F.xxhash64(F.coalesce(F.col(text_col).cast("string"), F.lit(""))))
+    return keyed.join(bad, (keyed[key] == bad["_key"]) & keyed[id_col].eqNullSafe(bad["_bad"]), "left_anti").drop(key)

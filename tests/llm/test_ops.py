@@ -346,31 +346,88 @@ def test_toxicity_learns_and_copes(spark):
     assert kept.columns == docs.columns and kept.count() == sum(r.predicted == 0 or r.doc_id is None for r in got)
 
 
-def test_raking_meets_its_margins():
-    cells = [(f"s{i}", f"l{j}", f"t{k}", (i + 1) * (j + 2) * (k + 1) * 10) for i in range(5) for j in range(3) for k in range(2)]
-    targets = {"source": {f"s{i}": i + 1.0 for i in range(5)}, "lang": {"l0": 1, "l1": 1, "l2": 2, "none": 9}, "topic": {"t0": 0.3, "t1": 0.7}}
-    share, miss = mixing.rake(cells, targets)
-    assert miss < 1e-9 and abs(share.sum() - 1) < 1e-9
-    for k, margin in enumerate(mixing.MARGINS):
-        there = {v: w for v, w in targets[margin].items() if v != "none"}
-        for value, goal in there.items():
-            assert abs(sum(s for s, c in zip(share, cells, strict=True) if c[k] == value) - goal / sum(there.values())) < 1e-6
-    tokens = [c[3] for c in cells]
-    for budget in (1.0, 100.0, 0.5 * sum(tokens), sum(tokens)):
-        p = mixing.probabilities(tokens, share, budget)
-        assert 0 <= p.min() and p.max() <= 1 and abs((p * tokens).sum() - budget) < 1e-6 * max(1, budget)
+TARGETS = {"source": {f"s{i}": i + 1.0 for i in range(5)}, "lang": {"l0": 1, "l1": 1, "l2": 2, "none": 9}, "topic": {"t0": 0.3, "t1": 0.7}}
+
+
+def made_cells():
+    return [(f"s{i}", f"l{j}", f"t{k}", (i + 1) * (j + 2) * (k + 1) * 10) for i in range(5) for j in range(3) for k in range(2)]
 
 
-def test_mixing_samples_by_probability(docs, none):
+@pytest.mark.parametrize("budget", [0.1, 0.5, 0.8])
+def test_raking_meets_its_margins(budget):
+    cells = made_cells()
+    share, goals, miss = mixing.rake(cells, TARGETS, budget)
+    tokens = np.array([c[3] for c in cells], float)
+    assert miss < 1e-8 and abs(share.sum() - 1) < 1e-7
+    assert (share <= tokens / tokens.sum() / budget + 1e-12).all()
+    for k, margin in enumerate(mixing.MARGINS):
+        for value, goal in goals[margin].items():
+            assert abs(sum(s for s, c in zip(share, cells, strict=True) if c[k] == value) - goal) < 1e-7
+    # plain raking, where no bound is reached
+    if budget == 0.1:
+        plain = tokens / tokens.sum()
+        for _ in range(300):
+            for k, margin in enumerate(mixing.MARGINS):
+                there = {c[k] for c in cells}
+                whole = sum(w for v, w in TARGETS[margin].items() if v in there)
+                for v in there:
+                    mine = [i for i, c in enumerate(cells) if c[k] == v]
+                    plain[mine] *= TARGETS[margin][v] / whole / plain[mine].sum()
+        assert np.abs(plain - share).max() < 1e-6
+
+
+def test_targets_that_cannot_be_filled():
+    assert np.allclose(mixing.attainable([0.5, 0.3, 0.2], [0.1, 1, 1]), [0.1, 0.54, 0.36])
+    assert np.allclose(mixing.attainable([0.5, 0.3, 0.2, 0.0], [0.1, 0.5, 1, 1]), [0.1, 0.5, 0.4, 0.0])
+    share, goals, miss = mixing.rake([("a", "x", "t", 10), ("b", "y", "t", 90)], {"source": {"a": 1, "b": 1}, "lang": {"x": 0.9, "y": 0.1}, "topic": {"t": 1}}, 0.5)
+    assert np.allclose(share, [0.2, 0.8]) and miss < 1e-8 and np.allclose([goals["source"]["a"], goals["lang"]["y"]], [0.2, 0.8])
+    assert mixing.rake([("a", "x", "t", 50), ("b", "y", "t", 50)], {"source": {"a": 0.9, "b": 0.1}, "lang": {"x": 0.1, "y": 0.9}, "topic": {"t": 1}}, 0.1)[2] > 0.1
+
+
+def test_mixing_samples_by_probability(spark, docs, none):
     rows = mixing.mix(docs).collect()
     assert len(rows) == docs.count() and all(0 <= r.probability <= 1 for r in rows)
-    large = mixing.mix(docs, most_cells=0).collect()
-    close = lambda rs: sorted((str(r.doc_id), r.tokens, round(r.probability, 6)) for r in rs)
-    assert close(large) == close(rows)
+    # brute force from the texts: cells, targets and shares
+    import re
+
+    truth = Counter()
+    for r in docs.collect():
+        text = r.text or ""
+        n = len(re.findall(r"[^\x20\x09-\x0D]+", text))
+        form = "table" if " | " in text else "noisy" if re.search(r"[%#*&$!]{2}", text) else "brief" if n < 100 else "prose" if n < 1000 else "long"
+        truth[r.source or "", r.lang or "", form] += n
+    cells = sorted((*k, n) for k, n in truth.items())
+    targets = {m: mixing.flattened({v: sum(c[3] for c in cells if c[k] == v) for v in {c[k] for c in cells}}, mixing.FLATTEN[m]) for k, m in enumerate(mixing.MARGINS)}
+    share, goals, _ = mixing.rake(cells, targets, 0.5)
+    total = sum(truth.values())
+    want = {c[:3]: min(1.0, s * 0.5 * total / c[3]) if c[3] else 1.0 for c, s in zip(cells, share, strict=True)}
+    assert {(r.source, r.lang, r.topic): round(r.probability, 9) for r in rows} == {k: round(p, 9) for k, p in want.items()}
     kept = mixing.sample(docs)
     assert kept.columns == docs.columns and kept.count() == sum(r.sampled for r in rows)
-    assert all(r.sampled for r in mixing.mix(docs, budget_share=1.0).collect() if r.probability == 1)
+    assert all(r.sampled and r.probability == 1 for r in mixing.mix(docs, budget_share=1.0).collect())
     assert mixing.mix(none).count() == 0
+    report = mixing.margins(mixing.plan(docs), targets).collect()
+    assert all(abs(sum(r.expected for r in report if r.margin == m) - 1) < 1e-6 for m in mixing.MARGINS)
+
+
+def test_samples_have_the_shares_that_were_asked_for(spark):
+    rng = random.Random(6)
+    made = [(i, words(rng, rng.randrange(5, 60)), rng.choice("ab") if i % 4 else "c", rng.choice(("en", "de"))) for i in range(6000)]
+    frame = spark.createDataFrame(made, "doc_id long, text string, source string, lang string")
+    targets = {"source": {"a": 0.2, "b": 0.3, "c": 0.5}, "lang": {"en": 0.25, "de": 0.75}, "topic": {"brief": 1.0}}
+    taken = [r for r in mixing.mix(frame, targets=targets, budget_share=0.4, tolerance=1e-6).collect() if r.sampled]
+    n = sum(r.tokens for r in taken)
+    assert abs(n / sum(len(t.split()) for _, t, _, _ in made) - 0.4) < 0.02
+    for margin in ("source", "lang"):
+        for value, goal in targets[margin].items():
+            assert abs(sum(r.tokens for r in taken if r[margin] == value) / n - goal) < 0.03
+    # as a table, by the same steps
+    shares = lambda **how: {(r._source, r._lang): r.share for r in mixing.plan(frame, targets=targets, budget_share=0.4, **how).collect()}
+    few, many = shares(), shares(most_cells=0, close=1e-4, rounds=15)
+    assert few.keys() == many.keys() and all(abs(few[k] - many[k]) < 1e-3 for k in few)
+    with pytest.raises(ValueError):
+        only = spark.createDataFrame([(1, "x y", "a", "en"), (2, "x y", "b", "de")], "doc_id long, text string, source string, lang string")
+        mixing.plan(only, targets={"source": {"a": 0.9, "b": 0.1}, "lang": {"en": 0.1, "de": 0.9}, "topic": {"brief": 1}}, budget_share=0.1, tolerance=1e-3)
 
 
 def brute_license(text):
