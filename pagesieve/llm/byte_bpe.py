@@ -3,7 +3,7 @@
 Documents are taken in chunks of about CHUNK_BYTES. A chunk lists its distinct
 pre-tokens once, and for every position the place of its pre-token in that list, the
 commonest first, so positions cost little more than a byte. The listed words are
-dealt by word, every distinct word is encoded once, and the ids go back to the chunks,
+dealt by word into buckets whose number follows the bytes of the input, every distinct word is encoded once, and the ids go back to the chunks,
 which put them at their positions. The texts are split twice, once for the lists and once for the
 positions, which is cheaper than moving the positions twice. A word comes at most once from each chunk, so
 the commonest word is no hot key. Decoding joins the table of token bytes, which
@@ -28,10 +28,10 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pagesieve.llm.packing import pack_numbers, pack_ranks, small_batches, spans_to_indices, unpack_numbers, unpack_ranks, worker_cache
+from pagesieve.llm.packing import pack_numbers, pack_ranks, plain_scan, small_batches, spans_to_indices, unpack_numbers, unpack_ranks, worker_cache
 from pagesieve.storage import Shared, materialise
 
-CHUNK_BYTES = 5 << 20
+CHUNK_BYTES, CHUNKS_A_BUCKET = 5 << 20, 3
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -85,7 +85,9 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, id_col: str =
     small_batches(docs.sparkSession)
     spark = docs.sparkSession
     kind = docs.schema[id_col].dataType.simpleString()
-    buckets = buckets or 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))
+    # as many buckets as keep the words of one within a few chunks' worth, however large the input
+    total = docs.agg(F.sum(F.octet_length(F.col(text_col).cast("string")))).first()[0] or 0
+    buckets = buckets or max(8, -(-total // (chunk_bytes * CHUNKS_A_BUCKET)))
     table = Shared(spark, ranks)  # as large as the vocabulary
     id_type = "<u2" if max(ranks.values(), default=0) < 1 << 16 else "<u4"
     listed_row, frame_row = "route int, chunk long, places binary, a binary, b binary", f"chunk long, keys array<{kind}>, counts binary, ranks binary, listed long"
@@ -119,10 +121,9 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, id_col: str =
         for chunk, _, listed, rank, _ in read_chunks(batches):
             home = _bucket_of(listed, buckets)
             by_home = np.argsort(home, kind="stable")
-            edges = np.searchsorted(home[by_home], np.arange(buckets + 1, dtype=np.uint64))
+            found, first = np.unique(home[by_home], return_index=True)
             rows = []
-            for bucket in np.flatnonzero(np.diff(edges)):
-                mine = by_home[edges[bucket] : edges[bucket + 1]]
+            for bucket, mine in zip(found.tolist(), np.split(by_home, first[1:]), strict=True):
                 mine = mine[np.argsort(rank[mine])]
                 rows.append((int(bucket), chunk, pack_numbers(np.diff(rank[mine], prepend=0)), *_pack_words([listed[i] for i in mine])))
             if rows:
@@ -182,7 +183,7 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, id_col: str =
 
     key_type = to_arrow_type(docs.schema[id_col].dataType)
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    if "Exchange" in rows._jdf.queryExecution().executedPlan().toString():
+    if not plain_scan(rows):
         rows = materialise(rows)  # both passes over it have to see the same chunks
     named = rows.mapInArrow(list_words, listed_row).groupBy("route").applyInArrow(name_words, listed_row)
     frames = rows.mapInArrow(frame_chunks, frame_row)

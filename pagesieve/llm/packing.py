@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import sys
 import types
 
@@ -31,6 +32,16 @@ def small_batches(spark) -> None:
         spark.conf.set(size, f"{BATCH_BYTES}b")
 
 
+def plain_scan(rows) -> bool:
+    """Are ``rows`` read from files and at most projected or filtered, by expressions that always give the same?
+
+    Then every pass over them sees the same rows in the same tasks; anything else may not.
+    """
+    run = rows._jdf.queryExecution()
+    nodes = set(re.findall(r"^[\s:+\-]*(?:\*\(\d+\) )?\(?\d*\)?\s*([A-Za-z]+)", run.sparkPlan().toString(), re.M))
+    return bool(run.analyzed().deterministic()) and nodes <= {"Project", "Filter", "FileScan", "ColumnarToRow", "Scan"} and "FileScan" in nodes
+
+
 def worker_cache(key, make):
     """``make()`` once for each Python process and key."""
     held = sys.modules.setdefault("_pagesieve_worker", types.ModuleType("_pagesieve_worker")).__dict__.setdefault("cache", {})

@@ -97,16 +97,21 @@ def _licenses_sql() -> str:
     for name, text in sorted(licenses.TEMPLATES.items()):
         grams = licenses.bigrams_of(text)
         low, high = licenses.size_bounds(len(grams), licenses.THRESHOLD)
-        rows.append(f"({quoted(name)}, {len(grams)}, {low}, {high}, [{', '.join(map(quoted, grams))}])")
+        rows.append(f"({quoted(name)}, {len(grams)}, {low}, {high}, {licenses.shared_bound(len(grams), licenses.THRESHOLD)}, {len(licenses.words_of(text))}, [{', '.join(map(quoted, grams))}])")
     return rf"""
-WITH tpl(name, n, low, high, grams) AS (VALUES {", ".join(rows)}),
+WITH tpl(name, n, low, high, need, words, grams) AS (VALUES {", ".join(rows)}),
 cut AS (SELECT doc_id, t, string_split(regexp_replace(t, '([.!?])[ \t\r]+', '\1' || chr(10), 'g'), chr(10)) AS s, string_split(t, chr(10)) AS l, regexp_split_to_array(t, '\n[ \t\r]*\n') AS b
   FROM (SELECT doc_id, coalesce(text, '') AS t FROM documents)),
 units AS (SELECT doc_id, 'sentence' AS unit, unnest(s) AS x FROM cut UNION ALL SELECT doc_id, 'line', unnest(l) FROM cut WHERE len(l) <> len(s)
   UNION ALL SELECT doc_id, 'block', unnest(b) FROM cut WHERE len(b) <> len(l) AND len(b) > 1 UNION ALL SELECT doc_id, 'document', t FROM cut WHERE len(s) > 1),
 words AS (SELECT doc_id, unit, string_split(trim(regexp_replace(lower(x), '[^\p{{L}}\p{{N}}]+', ' ', 'g')), ' ') AS w FROM units),
 sets AS (SELECT doc_id, unit, list_distinct(list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1])) AS a FROM words WHERE len(w) > 1),
-scored AS (SELECT doc_id, unit, name, n, 2.0 * len(list_intersect(a, grams)) / (len(a) + n) AS dice FROM sets JOIN tpl ON len(a) BETWEEN low AND high),
+whole AS (SELECT doc_id, list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1]) AS p FROM (SELECT doc_id, string_split(trim(regexp_replace(lower(t), '[^\p{{L}}\p{{N}}]+', ' ', 'g')), ' ') AS w FROM cut)),
+starts AS (SELECT doc_id, i, name FROM (SELECT doc_id, unnest(range(1, len(p) + 1)) AS i, unnest(p) AS x FROM whole) JOIN (SELECT name, unnest(grams) AS x FROM tpl) USING (x)),
+near AS (SELECT doc_id, name FROM whole JOIN tpl ON len(list_intersect(p, grams)) >= need),
+wins AS (SELECT doc_id, 'window' AS unit, name, n, max(2.0 * len(list_intersect(p[i:i + words - 2], grams)) / (len(list_distinct(p[i:i + words - 2])) + n)) AS dice
+  FROM near JOIN starts USING (doc_id, name) JOIN whole USING (doc_id) JOIN tpl USING (name) GROUP BY ALL),
+scored AS (SELECT doc_id, unit, name, n, 2.0 * len(list_intersect(a, grams)) / (len(a) + n) AS dice FROM sets JOIN tpl ON len(a) BETWEEN low AND high UNION ALL SELECT doc_id, unit, name, n, dice FROM wins),
 ranked AS (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY dice DESC, n DESC, name, unit DESC) AS r, count(*) OVER (PARTITION BY doc_id) AS m FROM scored WHERE dice >= {licenses.THRESHOLD})
 SELECT d.doc_id, name AS license, round(dice, 6) AS dice, unit, coalesce(m, 0) AS n_matches FROM (SELECT DISTINCT doc_id FROM documents) d LEFT JOIN ranked ON ranked.doc_id = d.doc_id AND r = 1"""
 

@@ -53,6 +53,16 @@ def test_packed_numbers_come_back():
         assert packing.unpack_numbers(packing.pack_numbers(values)).tolist() == values
 
 
+def test_plain_scans_are_told_from_the_rest(spark, tmp_path):
+    from pyspark.sql import functions as F
+
+    spark.range(50).withColumn("text", F.lit("x")).write.parquet(f"{tmp_path}/t")
+    rows = spark.read.parquet(f"{tmp_path}/t")
+    assert packing.plain_scan(rows) and packing.plain_scan(rows.where("id > 3").select("id", F.upper("text").alias("u")))
+    for other in (rows.repartition(2), rows.withColumn("r", F.rand()), rows.limit(3), rows.distinct(), rows.union(rows), spark.range(3), rows.join(rows.select("id"), "id")):
+        assert not packing.plain_scan(other)
+
+
 def test_audio_round_trip(docs, none):
     got = mpeg_audio.digest(mpeg_audio.parse_media(mpeg_audio.store(docs))).collect()
     want = Counter()
@@ -304,9 +314,10 @@ def test_block_max_index_is_exact():
     rng = np.random.default_rng(4)
     vectors = []
     for _ in range(300):
-        terms = np.sort(rng.choice(40, rng.integers(1, 8), replace=False))
+        terms = np.sort(rng.choice(40, rng.integers(0, 8), replace=False))
         weights = rng.random(len(terms)) + 0.1
-        vectors.append((terms, weights / np.linalg.norm(weights)))
+        vectors.append((terms, weights / (np.linalg.norm(weights) or 1)))
+    vectors.sort(key=lambda v: tuple(v[0]))
     sizes = rng.integers(1, 4, 300)
     index = toxicity.BlockMaxIndex(vectors, sizes, 40, block=8)
     dense = np.zeros((300, 40))
@@ -317,11 +328,67 @@ def test_block_max_index_is_exact():
         near, sims, opened = index.nearest(*vectors[q], 5)
         exact = dense @ dense[q]
         order = np.argsort(-exact, kind="stable")
-        last = exact[order[np.searchsorted(np.cumsum(sizes[order]), 5)]]
-        assert set(near) == set(np.flatnonzero(exact >= last - 1e-12))
+        order = order[exact[order] > 0]
+        enough = int(np.searchsorted(np.cumsum(sizes[order]), 5))
+        last = exact[order[enough]] if enough < len(order) else 0
+        assert set(near) == set(np.flatnonzero((exact >= last - 1e-12) & (exact > 0)))
         assert np.allclose(sims, exact[near])
         skipped += opened < 38
     assert skipped
+    assert len(index.nearest(np.array([99]), np.array([1.0]), 5)[0]) == 0
+
+
+def brute_toxicity(texts, labels, k=15):
+    """Scores by the definition: vectors as dictionaries, every example compared, votes, a logistic curve by gradient."""
+    import math
+    import re
+
+    seen = {i: Counter(xxhash.xxh32_intdigest(w.encode()) % toxicity.SPACE for w in re.findall(r"\w+", (t or "").lower())) for i, t in texts.items()}
+    df = Counter(w for c in seen.values() for w in c)
+    made = {i: y for i, y in labels.items() if i in seen and zlib.crc32(str(i).encode()) % 3 != 1}
+    n, bad = len(made), sum(made.values())
+    held, ill = Counter(w for i in made for w in seen[i]), Counter(w for i, y in made.items() if y for w in seen[i])
+
+    def weight(w):
+        odds = ill[w] * n - held[w] * bad
+        chi = odds * odds * n / max(held[w] * (n - held[w]) * bad * (n - bad), 1e-9)
+        return float(np.float32(math.log((1 + len(seen)) / (1 + df[w])) * (1.0 if held[w] >= 3 and odds > 0 and chi > 10.83 else 0.3)))
+
+    def unit(c):
+        v = {w: (1 + math.log(m)) * weight(w) for w, m in c.items()}
+        norm = math.sqrt(sum(x * x for x in v.values()))
+        return {w: x / norm for w, x in v.items() if x} if norm else {}
+
+    vectors = {i: unit(seen[i]) for i in made}
+
+    def vote(v, without=None):
+        sims = sorted(((sum(x * u.get(w, 0.0) for w, x in v.items()), i) for i, u in vectors.items() if i != without), reverse=True)
+        sims = [x for x in sims if x[0] > 1e-9]
+        last = sims[k - 1][0] if len(sims) >= k else 0.0
+        near = [(1 / (1e-3 + max(0.0, 1 - s)), made[i]) for s, i in sims if s >= last - 1e-9]
+        return (sum(w * y for w, y in near) / sum(w for w, _ in near)) if near else (bad + 1) / (n + 2)
+
+    x = np.array([toxicity._logit(vote(vectors[i], i)) for i in made])
+    a, b = toxicity._logistic(x, np.array([float(y) for y in made.values()]), np.ones(n))
+    return {i: 1 / (1 + math.exp(-(a * toxicity._logit(vote(unit(c))) + b))) for i, c in seen.items()}
+
+
+def test_toxicity_against_brute_force(spark):
+    rng = random.Random(19)
+    bad = ("vile", "nasty", "awful", "rotten")
+    made = {i: " ".join(f"{rng.choice('abcdefgh')}{rng.randrange(30)}" for _ in range(rng.randrange(4, 40))) + ("".join(f" {w}" for w in rng.sample(bad, 2)) if i % 5 == 0 else "") for i in range(260)}
+    known = next(i for i in range(0, 200, 5) if zlib.crc32(str(i).encode()) % 3 != 1)
+    made |= {300: None, 301: "", 302: "quite unknown wörds", 303: made[known], 304: made[known].upper()}
+    labels = {i: int(i % 5 == 0) for i in range(200)}
+    want = brute_toxicity(made, labels)
+    frame = spark.createDataFrame(list(made.items()), "doc_id long, text string").repartition(3)
+    rows = spark.createDataFrame(list(labels.items()), "doc_id long, toxic int")
+    got = {r.doc_id: r for r in toxicity.judge(frame, rows).collect()}
+    assert {i: round(r.score, 5) for i, r in got.items()} == {i: round(x, 5) for i, x in want.items()}
+    assert not got[302].evidence and got[303].score == got[304].score == got[known].score and got[303].evidence[0].cosine > 0.999
+    # ids of another type: the same scores but for which rows are held out
+    named = toxicity.judge(frame.selectExpr("concat('d', doc_id) AS doc_id", "text"), rows.selectExpr("concat('d', doc_id) AS doc_id", "toxic")).collect()
+    assert {r.doc_id for r in named} == {f"d{i}" for i in made} and all(e.doc_id.startswith("d") for r in named for e in r.evidence)
 
 
 def test_toxicity_learns_and_copes(spark):
@@ -337,13 +404,17 @@ def test_toxicity_learns_and_copes(spark):
     assert {r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 3 == 1) for r in got if r.doc_id is not None} == {True}
     assert sum(r.predicted == truth[r.doc_id] for r in held) >= 0.97 * len(held)
     assert all(0 <= r.score <= 1 for r in got) and all(r.evidence for r in held)
+    twice = toxicity.judge(docs.union(docs.selectExpr("doc_id", "concat(text, ' vile')", "score")), labels)  # ids with two texts
+    assert sorted((r.doc_id or -1, r.score) for r in twice.collect()) == sorted((r.doc_id or -1, r.score) for r in twice.collect())
     assert len({r.score for r in got if r.doc_id in (900, 901)}) == 1
     assert next(r for r in got if r.doc_id is None).predicted == 1
     assert len({r.score for r in toxicity.judge(docs, labels.where("false")).collect()}) == 1
     assert len({r.score for r in toxicity.judge(docs, labels.where("toxic = 0")).collect()}) == 1
     assert toxicity.judge(docs.where("false"), labels).count() == 0
     kept = toxicity.keep_clean(docs, labels)
-    assert kept.columns == docs.columns and kept.count() == sum(r.predicted == 0 or r.doc_id is None for r in got)
+    assert kept.columns == docs.columns and kept.count() == sum(r.predicted == 0 for r in got)
+    both = docs.union(spark.createDataFrame([(1, "vile nasty awful", "x")], "doc_id long, text string, score string"))
+    assert [r.text for r in toxicity.keep_clean(both, labels).where("doc_id = 1").collect()] == [made[1][1]]
 
 
 TARGETS = {"source": {f"s{i}": i + 1.0 for i in range(5)}, "lang": {"l0": 1, "l1": 1, "l2": 2, "none": 9}, "topic": {"t0": 0.3, "t1": 0.7}}
@@ -434,12 +505,16 @@ def brute_license(text):
     import re
 
     best = None
-    units = [*re.split(licenses.SENTENCE_END, text), *text.split("\n"), *re.split(licenses.BLOCK, text), text]
-    for unit in units:
+    units = [(u, None) for u in (*re.split(licenses.SENTENCE_END, text), *text.split("\n"), *re.split(licenses.BLOCK, text), text)]
+    words = licenses.words_of(text)
+    for name, template in licenses.TEMPLATES.items():
+        m, grams = len(licenses.words_of(template)), set(licenses.bigrams_of(template))
+        units += [(" ".join(words[i : i + m]), name) for i in range(len(words) - 1) if f"{words[i]} {words[i + 1]}" in grams]
+    for unit, only in units:
         a = set(licenses.bigrams_of(unit))
         for name, template in licenses.TEMPLATES.items():
             b = set(licenses.bigrams_of(template))
-            dice = 2 * len(a & b) / (len(a) + len(b)) if a else 0
+            dice = 2 * len(a & b) / (len(a) + len(b)) if a and only in (None, name) else 0
             if dice >= 0.8 and (best is None or (dice, len(b)) > best[0]):
                 best = ((dice, len(b)), name)
     return (best[1], round(best[0][0], 6)) if best else (None, None)
@@ -449,11 +524,14 @@ def test_licenses(spark, none):
     mit, isc = licenses.TEMPLATES["mit:text"], licenses.TEMPLATES["isc"]
     texts = [
         None, "", "one", mit, mit.upper() + " Some more words at the end.", mit.replace(". ", ".\n"), "Intro.\n\n" + isc.replace(", ", ",\n") + "\n\nOutro.", "Prose of the day.\nReleased under the MIT License.\nMore.",
+        *(f"{'ant bee cat dog ' * 40}{t}{' eel fox gnu hen' * 40}" for t in licenses.TEMPLATES.values()),
+        "\n".join(("prose of\n" + licenses.TEMPLATES["gpl-3.0:notice"] + " and more prose").split(" ")), "x\nThis work is licensed under\nthe GNU General Public License, version 3.\ny",
         "Released under the MIT Licence by all of us, gladly and at once.", "Licensed under CC BY-NC 4.0. And more prose", "the of " * 500, "Licensed under CC BY-SA 4.0.",
     ]
-    frame = spark.createDataFrame([(i, t, "x", "y") for i, t in enumerate(texts)] + [(3, mit, "x", "y"), (None, mit, "x", "y")], "doc_id long, text string, t string, w string")
+    frame = spark.createDataFrame([(i, t, "x", "y") for i, t in enumerate(texts)] + [(3, mit, "x", "y")] * 2 + [(None, mit, "x", "y")], "doc_id long, text string, t string, w string")
     got = {r.doc_id: (r.license, r.dice) for r in licenses.scan(frame).collect()}
     assert got == {i: brute_license(t or "") for i, t in enumerate(texts)} | {None: ("mit:text", 1.0)}
+    assert len({r.n_matches for r in licenses.scan(frame.where("doc_id = 3")).collect()} | {licenses.scan(frame.where("doc_id = 3").limit(1)).first().n_matches}) == 1
     assert licenses.scan(none).count() == 0 and {r.license for r in licenses.scan(frame, templates={}).collect()} == {None}
 
 
