@@ -88,22 +88,39 @@ def _syncsafe(b: bytes) -> int:
     return b[0] << 21 | b[1] << 14 | b[2] << 7 | b[3]
 
 
+def _text_frames(body: bytes, major: int) -> dict[str, str]:
+    """Text frames of an ID3v2 tag of version 2.2, 2.3 or 2.4."""
+    found, p, head = {}, 0, 6 if major == 2 else 10
+    while p + head <= len(body) and body[p : p + head - (3 if major == 2 else 6)].isalnum():
+        name = body[p : p + (3 if major == 2 else 4)].decode("latin1")
+        n = int.from_bytes(body[p + 3 : p + 6], "big") if major == 2 else _syncsafe(body[p + 4 : p + 8]) if major >= 4 else int.from_bytes(body[p + 4 : p + 8], "big")
+        if n <= 0 or p + head + n > len(body):
+            break
+        value = body[p + head : p + head + n]
+        if major >= 4 and body[p + 9] & 2:
+            value = value.replace(b"\xff\0", b"\xff")
+        if name[0] == "T" and value[0] < 4:
+            text = value[1:].decode(("latin1", "utf-16", "utf-16-be", "utf-8")[value[0]], "replace")
+            label, _, rest = text.partition("\0") if name in ("TXXX", "TXX") else (name, "", text)
+            found[label] = rest.lstrip("\ufeff").rstrip("\0")
+        p += head + n
+    return found
+
+
 def _leading_tags(media: bytes) -> tuple[int, dict[str, str]]:
+    """Where ID3v2 tags end, and their text frames; unsynchronised tags and extended headers are undone."""
     at, found = 0, {}
     while media[at : at + 3] == b"ID3" and len(media) >= at + 10 and max(media[at + 6 : at + 10]) < 128:
-        major, size = media[at + 3], _syncsafe(media[at + 6 : at + 10])
-        end, p = min(at + 10 + size, len(media)), at + 10
-        while p + 10 <= end and media[p : p + 4].isalnum():
-            n = _syncsafe(media[p + 4 : p + 8]) if major >= 4 else int.from_bytes(media[p + 4 : p + 8], "big")
-            if n <= 0 or p + 10 + n > end:
-                break
-            name, body = media[p : p + 4].decode("latin1"), media[p + 10 : p + 10 + n]
-            if name[0] == "T" and body[0] in (0, 3):
-                text = body[1:].decode("utf-8" if body[0] == 3 else "latin1", "replace")
-                label, _, value = text.partition("\0") if name == "TXXX" else (name, "", text)
-                found[label] = value.rstrip("\0")
-            p += 10 + n
-        at = end + 10 * (media[at + 5] >> 4 & 1)
+        major, flags, size = media[at + 3], media[at + 5], _syncsafe(media[at + 6 : at + 10])
+        end = min(at + 10 + size, len(media))
+        body = media[at + 10 : end]
+        if flags & 0x80 and major < 4:
+            body = body.replace(b"\xff\0", b"\xff")
+        if flags & 0x40 and major >= 3 and len(body) >= 4:
+            body = body[_syncsafe(body[:4]) if major >= 4 else 4 + int.from_bytes(body[:4], "big") :]
+        if not (major == 2 and flags & 0x40):  # a compressed tag of the first version has no defined form
+            found |= _text_frames(body, major)
+        at = end + 10 * (flags >> 4 & 1)
     return min(at, len(media)), found
 
 
@@ -155,7 +172,10 @@ def _vbr_table(media: bytes, at: int, head: dict) -> dict | None:
                 found["toc"] = list(media[r : r + 100])
             return found
     if media[at + 36 : at + 40] == b"VBRI":
-        return {"frames": int.from_bytes(media[at + 50 : at + 54], "big"), "bytes": int.from_bytes(media[at + 46 : at + 50], "big"), "toc": None}
+        number = lambda i, n: int.from_bytes(media[at + i : at + i + n], "big")
+        entries, scale, width = number(54, 2), number(56, 2), number(58, 2)
+        there = width in (1, 2, 3, 4) and at + 62 + entries * width <= len(media)
+        return {"frames": number(50, 4), "bytes": number(46, 4), "toc": [scale * number(62 + k * width, width) for k in range(entries)] if there else None}
     return None
 
 
@@ -167,15 +187,17 @@ def parse(media: bytes | None) -> dict:
     start, tags = _leading_tags(media)
     end, last = _trailing_tag(media, start)
     out = {"tags": tags | last, "version": None, "layer": None, "hz": 0, "frames": 0, "samples": 0, "crc_checked": 0, "crc_bad": 0, "resyncs": 0, "junk_bytes": 0, "vbr_frames": None, "vbr_bytes": None, "vbr_toc": None, "kbits": 0, "offsets": np.zeros(0, np.int64), "sizes": np.zeros(0, np.int64)}
-    view, at, like, offsets, sizes, rates = np.frombuffer(media, np.uint8), start, None, [], [], {}
+    view, at, like, marks, offsets, sizes, rates = np.frombuffer(media, np.uint8), start, None, None, [], [], {}
     while at + 4 <= end:
         head = _trusted(media, at, end, like)
         if head is None:
-            left = view[at + 1 : end]
-            for q in np.flatnonzero((left[:-1] == 0xFF) & (left[1:] >= 0xE0)) if len(left) > 1 else ():
-                if (head := _trusted(media, at + 1 + int(q), end, like)) is not None:
+            if marks is None:  # where a header could begin, looked up once
+                marks = np.flatnonzero((view[:-1] == 0xFF) & (view[1:] >= 0xE0))
+            skipped = end - at
+            for q in marks[np.searchsorted(marks, at + 1) : np.searchsorted(marks, end - 1)].tolist():
+                if (head := _trusted(media, q, end, like)) is not None:
+                    skipped = q - at
                     break
-            skipped = (1 + int(q)) if head is not None else end - at
             out["junk_bytes"] += skipped
             if head is None:
                 at = end

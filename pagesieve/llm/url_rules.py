@@ -1,7 +1,7 @@
 """URL filters by rules indexed under their rarest literal token (operator 7), with DataFrame functions only.
 
-A rule has a host, a path prefix and a verdict. Its literal tokens are the labels
-of the host and the path segments that a "/" closes. The rule is filed under the
+A rule has a host, a path prefix and a verdict; in host and path a "*" stands for any signs of theirs. Its literal
+tokens are the whole labels of the host and the path segments that a "/" closes, those with a "*" left out. The rule is filed under the
 one that the fewest urls of the corpus contain; the tokens of a url fetch the rules
 filed under them, and only those run their regular expression. A rule without
 tokens is fetched by every url.
@@ -36,11 +36,11 @@ class Rule(NamedTuple):
 
     def tokens(self) -> list[str]:
         segments = self.path.split("/")[1:-1]  # the last one may go on in the url
-        return [f"h:{x}" for x in self.host.split(".") if x] + [f"p:{x}" for x in segments if x]
+        return [f"h:{x}" for x in self.host.split(".") if x and "*" not in x] + [f"p:{x}" for x in segments if x and "*" not in x]
 
     def pattern(self) -> str:
-        quoted = re.sub(r"([^A-Za-z0-9/])", r"\\\1", self.host + self.path)
-        return (r"(?s)^(?:[^/]*\.)?" if self.host else r"(?s)^[^/]*") + quoted
+        quoted = lambda text, any_: any_.join(re.sub(r"([^A-Za-z0-9/])", r"\\\1", x) for x in text.split("*"))
+        return (r"(?s)^(?:[^/]*\.)?" if self.host else r"(?s)^[^/]*") + quoted(self.host, "[^/]*") + quoted(self.path, ".*")
 
 
 #: Fixed values.

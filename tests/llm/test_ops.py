@@ -95,6 +95,45 @@ def test_audio_resynchronises_and_checks():
     assert mpeg_audio.parse(None)["frames"] == mpeg_audio.parse(b"no audio")["frames"] == 0
 
 
+def test_audio_reads_tags_of_all_versions():
+    sound = mpeg_audio.encode(b"x")[10 + mpeg_audio.encode(b"x")[9] :]
+    safe = mpeg_audio._to_syncsafe
+
+    def tag(major, flags, body):
+        return b"ID3" + bytes([major, 0, flags]) + safe(len(body)) + body
+
+    two = tag(2, 0, b"TT2" + (5).to_bytes(3, "big") + b"\0Song")
+    three = tag(3, 0x40, (6).to_bytes(4, "big") + bytes(6) + b"TIT2" + (11).to_bytes(4, "big") + b"\0\0" + b"\1" + "Song".encode("utf-16"))
+    loose = tag(3, 0x80, (b"TIT2" + (3).to_bytes(4, "big") + b"\0\0" + b"\0\xffa").replace(b"\xff", b"\xff\0"))
+    four = tag(4, 0x40, safe(6) + b"\1\0" + b"TIT2" + safe(5) + b"\0\0" + b"\3Song")
+    for made, title in ((two, ("TT2", "Song")), (three, ("TIT2", "Song")), (loose, ("TIT2", "\xffa")), (four, ("TIT2", "Song"))):
+        got = mpeg_audio.parse(made + sound)
+        assert got["tags"].get(title[0]) == title[1] and got["frames"] == 1 and got["junk_bytes"] == 0, made
+    assert mpeg_audio.parse(two + four + sound)["tags"] == {"TT2": "Song", "TIT2": "Song"}
+
+
+def test_audio_reads_the_other_table_of_variable_rates():
+    head = bytes([0xFF, 0xFB, 9 << 4, 0])
+    first = bytearray(head + bytes(mpeg_audio.header(head)["size"] - 4))
+    table = b"VBRI" + bytes(6) + (999).to_bytes(4, "big") + (3).to_bytes(4, "big") + b"".join(x.to_bytes(2, "big") for x in (2, 10, 2, 1, 41, 42))
+    first[36 : 36 + len(table)] = table
+    plain = head + bytes(mpeg_audio.header(head)["size"] - 4)
+    got = mpeg_audio.parse(bytes(first) + plain * 3)
+    assert (got["vbr_frames"], got["vbr_bytes"], got["vbr_toc"], got["frames"]) == (3, 999, [410, 420], 3)
+
+
+def test_audio_that_is_much_damaged():
+    rng = random.Random(4)
+    media = mpeg_audio.encode(rng.randbytes(60_000))
+    size = mpeg_audio.parse(media)["sizes"][0]
+    start = 10 + media[9]
+    frames = [media[k : k + size] for k in range(start, len(media), size)]
+    broken = b"".join(f + b"\xff\xf0junk" * (k % 2) for k, f in enumerate(frames))
+    got = mpeg_audio.parse(broken)
+    # the table's frame doesn't count; the second frame of each pair is borne out by its checksum
+    assert got["frames"] == len(frames) - 1 and got["resyncs"] >= len(frames) // 2 - 1 and got["crc_bad"] == 0
+
+
 def test_audio_reads_variable_rates_and_other_layers():
     def frame(h):
         head = mpeg_audio.header(h)
@@ -257,6 +296,22 @@ def test_url_rules(spark):
     assert sum(r.n_candidates for r in url_rules.judge(pages).collect()) < 5 * len(want)
 
 
+def test_url_patterns(spark):
+    rules = [url_rules.Rule("block", "ads*.example.com", "/"), url_rules.Rule("block", "shop.org", "/*/cart/*.php"), url_rules.Rule("allow", "shop.org", "/eu/cart/free"), url_rules.Rule("block", "", "/*track")]
+    want = {
+        "http://ads7.example.com/x": "block", "http://www.ads.example.com/": "block", "http://example.com/ads": "allow", "http://shop.org/us/cart/a/b.php": "block", "http://shop.org/us/cart": "allow",
+        "http://shop.org/eu/cart/free.php": "block", "http://shop.org/eu/cart/free": "allow", "http://any.net/a/b/track": "block", "http://track.net/": "allow", "http://ads.evil/example.com/": "allow",
+    }
+    pages = spark.createDataFrame(list(enumerate(want)), "page_id long, url string")
+    urls = list(want)
+    assert {urls[r.page_id]: r.verdict for r in url_rules.judge(pages, rules=rules).collect()} == want
+    old, url_rules.CONSTANT_RULES = url_rules.CONSTANT_RULES, 0
+    try:
+        assert {urls[r.page_id]: r.verdict for r in url_rules.judge(pages, rules=rules).collect()} == want
+    finally:
+        url_rules.CONSTANT_RULES = old
+
+
 @pytest.mark.parametrize("block,bits", [(4096, 64), (8, 64), (8, 3), (64, 6)])
 def test_block_names(docs, none, block, bits):
     known = texts_of(docs)
