@@ -5,7 +5,8 @@ told apart by a hash into SPACE dimensions, so that the space has the same size
 out in toxic examples (chi-squared) weigh ORDINARY times as much as those that do; none is left out. Labelled examples
 with equal vectors share an entry of an inverted index whose postings come in blocks of entries, each with the largest
 weight that a term has in it. The cosine of a query and any entry of a block is at most the sum of those, so the most
-promising blocks are opened first, and then all whose bound reaches the k-th best found: the neighbours are exact. They
+promising blocks are opened first, and then all whose bound reaches the k-th best found: the neighbours are exact. (What terms
+that many examples have add is computed beforehand, for many texts at once, as their postings would open every block.) They
 vote with weight 1/(distance + 0.001), and a logistic curve, fitted on the votes that each example gets without itself,
 makes the vote a probability. The nearest entries are given as evidence.
 
@@ -32,8 +33,10 @@ from pyspark.sql import functions as F
 from pagesieve.llm.packing import fresh, small_batches, spans_to_indices
 from pagesieve.storage import Shared, materialise
 
-EXAMPLES, NEIGHBOURS, THRESHOLD = 6000, 15, 0.7
-SPACE, ORDINARY, BLOCK, LEAST_DF = 1 << 20, 0.3, 64, 3
+EXAMPLES, NEIGHBOURS, THRESHOLD = 3000, 15, 0.7
+SPACE, ORDINARY, BLOCK, LEAST_DF, DENSE = 1 << 20, 0.3, 64, 3, 0.03
+#: Queries whose common terms are looked up at once.
+AT_ONCE = 64
 #: chi-squared of one degree of freedom at 0.1 %, a fixed value
 STANDS_OUT = 10.83
 WORD = re.compile(r"\w+")
@@ -65,17 +68,26 @@ def standing_out(terms, toxic, space: int = SPACE):
 
 
 class BlockMaxIndex:
-    """Unit vectors in blocks. ``rows``: (terms, weights) arrays; ``sizes``: examples that share each vector."""
+    """Unit vectors in blocks. ``rows``: (terms, weights) arrays; ``sizes``: examples that share each vector.
 
-    def __init__(self, rows, sizes, n_terms: int, block: int = BLOCK):
+    Terms that over DENSE of the entries have are columns of a matrix, as their postings would name nearly every block; what
+    they add to the cosines of a query is exact from the start, and the blocks' bounds hold the rest.
+    """
+
+    def __init__(self, rows, sizes, n_terms: int, block: int = BLOCK, dense: float = DENSE):
         import numpy as np
 
         self.n, self.block, self.blocks = len(rows), block, -(-len(rows) // block)
         self.sizes = np.asarray(sizes, np.int64)
-        lengths = [len(t) for t, _ in rows]
-        entry = np.repeat(np.arange(self.n, dtype=np.int32), lengths)
+        entry = np.repeat(np.arange(self.n, dtype=np.int32), [len(t) for t, _ in rows])
         term = np.concatenate([t for t, _ in rows]) if rows else np.zeros(0, np.int64)
         weight = np.concatenate([w for _, w in rows]) if rows else np.zeros(0)
+        self.common = np.flatnonzero(np.bincount(term, minlength=n_terms) > max(1, dense * self.n))
+        at = np.minimum(np.searchsorted(self.common, term), max(len(self.common) - 1, 0))
+        often = self.common[at] == term if len(self.common) else np.zeros(len(term), bool)
+        self.columns = np.zeros((self.n, len(self.common)))
+        self.columns[entry[often], at[often]] = weight[often]
+        entry, term, weight = entry[~often], term[~often], weight[~often]
         order = np.lexsort((entry, term))
         self.entry, term, self.weight = entry[order], term[order], weight[order]
         group = term * (self.blocks + 1) + self.entry // block
@@ -87,53 +99,67 @@ class BlockMaxIndex:
         self.terms, first = np.unique(term[self.start], return_index=True)
         self.of_term = np.append(first, len(self.start))
 
-    def nearest(self, terms, weights, k: int, without: int | None = None):
+    def common_parts(self, queries):
+        """What the common terms add to the cosine of each query (terms, weights) and each entry."""
+        import numpy as np
+
+        asked = np.zeros((len(queries), len(self.common)))
+        for row, (terms, weights) in zip(asked, queries, strict=True):
+            at = np.searchsorted(terms, self.common)
+            held = np.flatnonzero(at < len(terms))
+            held = held[terms[at[held]] == self.common[held]]
+            row[held] = weights[at[held]]
+        return asked @ self.columns.T
+
+    def nearest(self, terms, weights, k: int, without: int | None = None, common=None):
         """Entries that hold the ``k`` nearest examples, and all as near as the last, their cosines over zero; their cosines; blocks opened.
 
-        ``without``: one example of this entry doesn't count.
+        ``without``: one example of this entry doesn't count. ``common``: the query's row of ``common_parts``.
         """
         import numpy as np
 
+        if not self.n:
+            return np.zeros(0, np.int64), np.zeros(0), 0
+        sims = (self.common_parts([(terms, weights)])[0] if common is None else common).copy()
         at = np.searchsorted(self.terms, terms)
-        held = at < len(self.terms)
-        held[held] = self.terms[at[held]] == terms[held]
+        held = np.flatnonzero(at < len(self.terms))
+        held = held[self.terms[at[held]] == terms[held]]
         at = at[held]
-        if not len(at):
-            return np.zeros(0, np.int64), np.zeros(0), 0
         spread = self.of_term[at + 1] - self.of_term[at]
         lists = spans_to_indices(self.of_term[at], spread)
         factor = np.repeat(weights[held], spread)
         of = self.block_of[lists]
-        bound = np.bincount(of, factor * self.top[lists], minlength=self.blocks)
-        sims = np.zeros(self.n)
-
-        def open_blocks(chosen) -> None:
-            mine = chosen[of]
-            places = spans_to_indices(self.start[lists[mine]], self.length[lists[mine]])
-            sims[:] += np.bincount(self.entry[places], self.weight[places] * np.repeat(factor[mine], self.length[lists[mine]]), minlength=self.n)
-
+        bound = np.maximum.reduceat(sims, np.arange(0, self.n, self.block)) + np.bincount(of, factor * self.top[lists], minlength=self.blocks)
         sizes = self.sizes
         if without is not None:
             sizes = sizes.copy()
             sizes[without] -= 1
+        opened = np.zeros(self.blocks, bool)
+
+        def open_blocks(chosen):
+            """Whole cosines of the entries of more blocks, and the k-th best so far."""
+            mine = chosen[of]
+            length = self.length[lists[mine]]
+            places = spans_to_indices(self.start[lists[mine]], length)
+            np.add.at(sims, self.entry[places], self.weight[places] * np.repeat(factor[mine], length))
+            opened[chosen] = True
+            seen = np.where(np.repeat(opened, self.block)[: self.n] & (sizes > 0), sims, 0.0)
+            return seen, float(np.partition(seen, self.n - k)[self.n - k]) if self.n > k else 0.0
+
         # the k-th best entry of the most promising blocks is no better than the k-th best of all
         first = min(self.blocks, max(4, self.blocks // 8, 2 * -(-(k + 1) // self.block)))
         chosen = np.zeros(self.blocks, bool)
         chosen[np.argpartition(-bound, first - 1)[:first]] = True
-        open_blocks(chosen)
-        seen = np.where(sizes > 0, sims, 0.0)
-        last = float(np.partition(seen, self.n - k)[self.n - k]) if self.n > k else 0.0
+        seen, last = open_blocks(chosen)
         rest = ~chosen & (bound > 0) & (bound >= last - 1e-9)
         if rest.any():
-            open_blocks(rest)
-            seen = np.where(sizes > 0, sims, 0.0)
-            last = float(np.partition(seen, self.n - k)[self.n - k]) if self.n > k else 0.0
+            seen, last = open_blocks(rest)
         there = np.flatnonzero((seen > 0) & (seen >= last - 1e-12))
         order = there[np.argsort(-seen[there], kind="stable")]
         enough = int(np.searchsorted(np.cumsum(sizes[order]), k))
         if enough < len(order):
             order = order[seen[order] >= seen[order[enough]] - 1e-12]
-        return order, seen[order], int(chosen.sum() + rest.sum())
+        return order, seen[order], int(opened.sum())
 
 
 class Model:
@@ -161,12 +187,14 @@ class Model:
         self.prior, self.curve = (bad + 1) / (n + 2), None
         if 0 < bad < n and n > 1:
             votes, labels, counts = [], [], []
-            for i, (terms, weights, *_) in enumerate(rows):
-                for label, c in ((1.0, self.toxic[i]), (0.0, self.sizes[i] - self.toxic[i])):
-                    if c:
-                        votes.append(self.vote(terms, weights, without=(i, label))[0])
-                        labels.append(label)
-                        counts.append(float(c))
+            for at in range(0, len(rows), AT_ONCE):
+                some = [r[:2] for r in rows[at : at + AT_ONCE]]
+                for i, (vector, common) in enumerate(zip(some, self.index.common_parts(some), strict=True), at):
+                    for label, c in ((1.0, self.toxic[i]), (0.0, self.sizes[i] - self.toxic[i])):
+                        if c:
+                            votes.append(self.vote(*vector, without=(i, label), common=common)[0])
+                            labels.append(label)
+                            counts.append(float(c))
             self.curve = _logistic(np.array([_logit(v) for v in votes]), np.array(labels), np.array(counts))
 
     def vector(self, terms, counts):
@@ -177,10 +205,10 @@ class Model:
         norm = math.sqrt(float((weights * weights).sum()))
         return (terms[weights > 0], weights[weights > 0] / norm) if norm else (terms[:0], weights[:0])
 
-    def vote(self, terms, weights, without=None):
+    def vote(self, terms, weights, without=None, common=None):
         import numpy as np
 
-        near, sims, _ = self.index.nearest(terms, weights, self.k, None if without is None else without[0])
+        near, sims, _ = self.index.nearest(terms, weights, self.k, None if without is None else without[0], common)
         sizes, toxic = self.sizes[near].astype(np.float64), self.toxic[near].copy()
         if without is not None:
             mine = near == without[0]
@@ -190,14 +218,18 @@ class Model:
         total = float((weight * sizes).sum())
         return (float((weight * toxic).sum()) / total if total else self.prior), near, sims
 
-    def score(self, terms, counts):
-        """Probability, and up to three nearest (doc_id, cosine, share of toxic)."""
-        if self.curve is None:
-            return self.prior, []
-        v, near, sims = self.vote(*self.vector(terms, counts))
-        a, b = self.curve
-        evidence = [(self.first[i], float(s), float(self.toxic[i] / self.sizes[i])) for i, s in zip(near[:3], sims[:3], strict=True)]
-        return 1 / (1 + math.exp(-(a * _logit(v) + b))), evidence
+    def scores(self, texts):
+        """For each text (terms, counts): its probability, and up to three nearest (doc_id, cosine, share of toxic)."""
+        for at in range(0, len(texts), AT_ONCE):
+            if self.curve is None:
+                yield from [(self.prior, [])] * len(texts[at : at + AT_ONCE])
+                continue
+            vectors = [self.vector(*x) for x in texts[at : at + AT_ONCE]]
+            for vector, common in zip(vectors, self.index.common_parts(vectors), strict=True):
+                v, near, sims = self.vote(*vector, common=common)
+                a, b = self.curve
+                evidence = [(self.first[i], float(s), float(self.toxic[i] / self.sizes[i])) for i, s in zip(near[:3], sims[:3], strict=True)]
+                yield 1 / (1 + math.exp(-(a * _logit(v) + b))), evidence
 
 
 def _logit(p: float) -> float:
@@ -279,7 +311,7 @@ def score(model: Model, rows: DataFrame) -> DataFrame:
         for batch in batches:
             terms, counts = (batch.column(k).flatten().to_numpy(zero_copy_only=False).astype(np.int64) for k in (2, 3))
             ends = np.cumsum([0, *batch.column(2).value_lengths().to_pylist()])
-            got = [model.score(terms[i:j], counts[i:j]) for i, j in zip(ends[:-1], ends[1:], strict=True)]
+            got = list(model.scores([(terms[i:j], counts[i:j]) for i, j in zip(ends[:-1], ends[1:], strict=True)]))
             near = [[{"doc_id": d, "cosine": s, "toxic": y} for d, s, y in e] for _, e in got]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([s for s, _ in got], pa.float64()), pa.array(near, evidence)], ["doc_id", "key", "score", "evidence"])
 

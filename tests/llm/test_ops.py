@@ -468,8 +468,8 @@ def test_toxicity_learns_and_copes(spark):
     assert toxicity.judge(docs.where("false"), labels).count() == 0
     kept = toxicity.keep_clean(docs, labels)
     assert kept.columns == docs.columns and kept.count() == sum(r.predicted == 0 for r in got)
-    both = docs.union(spark.createDataFrame([(1, "vile nasty awful", "x")], "doc_id long, text string, score string"))
-    assert [r.text for r in toxicity.keep_clean(both, labels).where("doc_id = 1").collect()] == [made[1][1]]
+    both = docs.union(spark.createDataFrame([(950, "vile nasty awful", "x"), (950, made[1][1], "x")], "doc_id long, text string, score string"))
+    assert [r.text for r in toxicity.keep_clean(both, labels).where("doc_id = 950").collect()] == [made[1][1]]
 
 
 TARGETS = {"source": {f"s{i}": i + 1.0 for i in range(5)}, "lang": {"l0": 1, "l1": 1, "l2": 2, "none": 9}, "topic": {"t0": 0.3, "t1": 0.7}}
