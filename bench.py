@@ -20,6 +20,9 @@ from pyspark.sql import functions as F  # noqa: E402
 SF_DIR, CPUS = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "8")
 #: The naive loop is timed on this many documents only, as it takes time for each filter and document.
 NAIVE_DOCS = 100
+KS = (8, 16, 24, 32, 64)
+#: Crawl rate of the published configuration, and documents a batch of the document index.
+CRAWL_DOCS_PER_S, BATCHES = 100_000, (500, 1000, 2500, 10_000)
 #: The stream is all documents so many times over, so that the rate isn't that of starting a job.
 REPEATS = 5
 
@@ -40,7 +43,7 @@ def main() -> None:
         .config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").config("spark.sql.files.maxPartitionBytes", "4m").config("spark.sql.files.openCostInBytes", "64k").getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    from pagesieve.operators import blacklist, docindex, match, partition, relax, rolling
+    from pagesieve.operators import blacklist, docindex, match, metrics, partition, relax, rolling
     from pagesieve.operators.trie import node_counts
     from pagesieve.storage import materialise
     from pagesieve.workloads import apps, fixtures
@@ -48,7 +51,7 @@ def main() -> None:
     held = materialise(fixtures.sentences(spark, SF_DIR))
     docs = materialise(fixtures.documents(spark, SF_DIR).repartition(4 * int(CPUS))).cache()
     n_docs, n_filters = docs.count(), held.count()
-    anchors = {k: materialise(relax.prefix(held, k, short="tier")) for k in (16, 32, 64)}
+    anchors = {k: materialise(relax.prefix(held, k, short="tier")) for k in KS}
     protected = materialise(relax.prefix(fixtures.protected(spark, SF_DIR), 32, short="tier"))
     names = materialise(apps.patterns_as_filters(apps.names(spark, SF_DIR)))
     few = docs.orderBy("doc_id").limit(NAIVE_DOCS).repartition(int(CPUS)).cache()
@@ -63,11 +66,11 @@ def main() -> None:
         "w1_staged_p32": lambda: rolling.hits(docs, ready[32]),
         "w1_staged_p32_stream": lambda: rolling.hits(many, ready[32]),
         "w1_relaxed_p32_stream": lambda: rolling.hits(many, loose),
-        "w1_staged_p16": lambda: rolling.hits(docs, ready[16]),
-        "w1_staged_p64": lambda: rolling.hits(docs, ready[64]),
+        **{f"w1_staged_p{k}": lambda k=k: rolling.hits(docs, ready[k]) for k in KS if k != 32},
         "w1_staged_gram32": lambda: match.staged_literals(docs, anchors[32], engine="gram"),
         "w1_minimizer_staged": lambda: match.minimizer(docs, held),
-        "w7_docindex": lambda: docindex.query(docindex.build(docs), docs, held),
+        **{f"w7_docindex_n{n}": lambda n=n: docindex.run(docs, held, n) for n in BATCHES},
+        "w1_joined32": lambda: match.staged_literals(docs, anchors[32], engine="joined"),
         "w11_copies_stream": lambda: rolling.hits(many, copies),
         "w10_names_staged": lambda: match.staged(docs, relax.longest(relax.literals(names), 32), names),
         "w5_trie_nodes": lambda: node_counts(partition.shards(anchors[32], 24, "alphabetic"), "shard_id"),
@@ -76,9 +79,17 @@ def main() -> None:
     }
     took = {}
     for name, make in runs.items():
-        took[name] = round(timed(make, 1 if "naive" in name else 3), 3)
+        took[name] = round(timed(make, 1 if "naive" in name or "docindex" in name else 3), 3)
     rate = {k: round((NAIVE_DOCS if "naive" in k else n_docs * (REPEATS if "stream" in k else 1)) / v, 1) for k, v in took.items() if k.startswith(("w1", "w7", "w10", "w11"))}
-    print(json.dumps({"metric": "total of headline queries", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": SF_DIR, "docs": n_docs, "filters": n_filters, "docs_per_s": rate, "index_build_s": round(prepared_s, 3)}))
+    # what stage two has to evaluate at each anchor size, and the rate at that load
+    load = {k: match.relaxed(docs, anchors[k]).count() / n_docs for k in KS}
+    curve = {f"p{k}": {"stage2_per_doc": round(load[k], 1), "docs_per_s": rate[f"w1_staged_p{k}"]} for k in KS}
+    # machines for the crawl rate and all filters here, each holding them all
+    nodes = {name: metrics.capacity(n_filters, CRAWL_DOCS_PER_S, rate[key], n_filters)["pods"] for name, key in (("naive", f"w1_naive_{NAIVE_DOCS}_docs"), ("staged", "w1_staged_p32_stream"))}
+    # how old a match is when documents come at the crawl rate of one machine and wait for their batch
+    came = rate["w1_staged_p32_stream"]
+    fresh = {f"n{n}": {k: round(v, 3) for k, v in metrics.docindex_delay(n, came, 0.0, took[f"w7_docindex_n{n}"] * min(n, n_docs) / n_docs).items()} for n in BATCHES}
+    print(json.dumps({"nodes_for_crawl": nodes, "stage2_curve": curve, "docindex_delay_s": fresh, "metric": "total of headline queries", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": SF_DIR, "docs": n_docs, "filters": n_filters, "docs_per_s": rate, "index_build_s": round(prepared_s, 3)}))
     spark.stop()
 
 
