@@ -1,4 +1,10 @@
-"""From raw documents to token ids, in stages that each read what the one before has written."""
+"""From raw documents to token ids, in stages that each read what the one before has written.
+
+Defined cases, in every stage: rows are told apart by id and text, so rows that share an id, or have none, are judged each by
+its own text; a null text counts as empty, is clean, equals other empty ones, and has no tokens; texts are read whole; of equal
+or near texts one row stays, by id, where a null id ranks below all others for exact copies and last for near ones; null languages and
+sources are values of their own; columns besides those of documents are left out; an empty table gives no rows.
+"""
 
 from __future__ import annotations
 
@@ -23,7 +29,7 @@ def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Operator 4 and the texts it can't file: of near copies (0.8 of five-word shingles) the document with the smallest id stays."""
+    """Operator 4 and minimum hashes for what it can't file: of near copies (0.8 of five-word shingles) the document with the smallest id stays."""
     return near_copies.keep_one(docs).select(*COLUMNS)
 
 
