@@ -4,9 +4,9 @@ A text is the TF-IDF vector of all its words in lower case: (1 + ln count) * ln(
 told apart by a hash into SPACE dimensions, so that the space has the same size for any corpus. Words that don't stand
 out in toxic examples (chi-squared) weigh ORDINARY times as much as those that do; none is left out. Labelled examples
 with equal vectors share an entry of an inverted index whose postings come in blocks of entries, each with the largest
-weight that a term has in it. The cosine of a query and any entry of a block is at most the sum of those, so the most
-promising blocks are opened first, and then all whose bound reaches the k-th best found: the neighbours are exact. (What terms
-that many examples have add is computed beforehand, for many texts at once, as their postings would open every block.) They
+weight that a term has in it. What terms that many examples have add to a cosine is computed beforehand for many texts at once, as
+their postings would open every block; as all weights are positive, the k-th best of these sums is a lower bound of the k-th
+best cosine. Sums of largest weights bound the rest, and all blocks whose bound reaches the k-th best are opened: the neighbours are exact. They
 vote with weight 1/(distance + 0.001), and a logistic curve, fitted on the votes that each example gets without itself,
 makes the vote a probability. The nearest entries are given as evidence.
 
@@ -34,7 +34,7 @@ from pagesieve.llm.packing import fresh, small_batches, spans_to_indices
 from pagesieve.storage import Shared, materialise
 
 EXAMPLES, NEIGHBOURS, THRESHOLD = 3000, 15, 0.7
-SPACE, ORDINARY, BLOCK, LEAST_DF, DENSE = 1 << 20, 0.3, 64, 3, 0.03
+SPACE, ORDINARY, BLOCK, LEAST_DF, DENSE = 1 << 20, 0.3, 64, 3, 0.05
 #: Queries whose common terms are looked up at once.
 AT_ONCE = 64
 #: chi-squared of one degree of freedom at 0.1 %, a fixed value
@@ -111,55 +111,51 @@ class BlockMaxIndex:
             row[held] = weights[at[held]]
         return asked @ self.columns.T
 
-    def nearest(self, terms, weights, k: int, without: int | None = None, common=None):
-        """Entries that hold the ``k`` nearest examples, and all as near as the last, their cosines over zero; their cosines; blocks opened.
-
-        ``without``: one example of this entry doesn't count. ``common``: the query's row of ``common_parts``.
+    def nearest(self, queries, k: int, without=None):
+        """For each query (terms, weights): entries that hold the ``k`` nearest examples, and all as near as the last, their cosines over
+        zero; their cosines; blocks opened. ``without``: for each query an entry of which one example doesn't count.
         """
         import numpy as np
 
-        if not self.n:
-            return np.zeros(0, np.int64), np.zeros(0), 0
-        sims = (self.common_parts([(terms, weights)])[0] if common is None else common).copy()
+        if not self.n or not queries:
+            return [(np.zeros(0, np.int64), np.zeros(0), 0) for _ in queries]
+        m = len(queries)
+        sims = self.common_parts(queries)
+        sizes = np.broadcast_to(self.sizes, (m, self.n))
+        if without is not None:
+            sizes = sizes.copy()
+            sizes[np.arange(m), without] -= 1
+            sims[sizes == 0] = 0.0
+        kth = lambda: np.partition(sims, self.n - k, axis=1)[:, self.n - k] if self.n > k else np.zeros(m)
+        # weights are positive, so what common terms add is a lower bound of the cosine, and the k-th best of these one of the k-th best
+        least = kth()
+        asked = np.repeat(np.arange(m), [len(t) for t, _ in queries])
+        terms, weights = np.concatenate([t for t, _ in queries]), np.concatenate([w for _, w in queries])
         at = np.searchsorted(self.terms, terms)
         held = np.flatnonzero(at < len(self.terms))
         held = held[self.terms[at[held]] == terms[held]]
         at = at[held]
         spread = self.of_term[at + 1] - self.of_term[at]
         lists = spans_to_indices(self.of_term[at], spread)
-        factor = np.repeat(weights[held], spread)
-        of = self.block_of[lists]
-        bound = np.maximum.reduceat(sims, np.arange(0, self.n, self.block)) + np.bincount(of, factor * self.top[lists], minlength=self.blocks)
-        sizes = self.sizes
-        if without is not None:
-            sizes = sizes.copy()
-            sizes[without] -= 1
-        opened = np.zeros(self.blocks, bool)
-
-        def open_blocks(chosen):
-            """Whole cosines of the entries of more blocks, and the k-th best so far."""
-            mine = chosen[of]
-            length = self.length[lists[mine]]
-            places = spans_to_indices(self.start[lists[mine]], length)
-            np.add.at(sims, self.entry[places], self.weight[places] * np.repeat(factor[mine], length))
-            opened[chosen] = True
-            seen = np.where(np.repeat(opened, self.block)[: self.n] & (sizes > 0), sims, 0.0)
-            return seen, float(np.partition(seen, self.n - k)[self.n - k]) if self.n > k else 0.0
-
-        # the k-th best entry of the most promising blocks is no better than the k-th best of all
-        first = min(self.blocks, max(4, self.blocks // 8, 2 * -(-(k + 1) // self.block)))
-        chosen = np.zeros(self.blocks, bool)
-        chosen[np.argpartition(-bound, first - 1)[:first]] = True
-        seen, last = open_blocks(chosen)
-        rest = ~chosen & (bound > 0) & (bound >= last - 1e-9)
-        if rest.any():
-            seen, last = open_blocks(rest)
-        there = np.flatnonzero((seen > 0) & (seen >= last - 1e-12))
-        order = there[np.argsort(-seen[there], kind="stable")]
-        enough = int(np.searchsorted(np.cumsum(sizes[order]), k))
-        if enough < len(order):
-            order = order[seen[order] >= seen[order[enough]] - 1e-12]
-        return order, seen[order], int(opened.sum())
+        asked, factor = np.repeat(asked[held], spread), np.repeat(weights[held], spread)
+        of = asked * self.blocks + self.block_of[lists]
+        bound = np.maximum.reduceat(sims, np.arange(0, self.n, self.block), axis=1) + np.bincount(of, factor * self.top[lists], minlength=m * self.blocks).reshape(m, self.blocks)
+        opened = (bound > 0) & (bound >= least[:, None] - 1e-9)
+        mine = opened.ravel()[of]
+        lists, asked, factor = lists[mine], asked[mine], factor[mine]
+        length = self.length[lists]
+        places = spans_to_indices(self.start[lists], length)
+        sims += np.bincount(np.repeat(asked, length) * self.n + self.entry[places], self.weight[places] * np.repeat(factor, length), minlength=m * self.n).reshape(m, self.n)
+        sims[~np.repeat(opened, self.block, axis=1)[:, : self.n] | (sizes == 0)] = 0.0
+        out = []
+        for row, last, own, count in zip(sims, kth(), sizes, opened.sum(axis=1).tolist(), strict=True):
+            there = np.flatnonzero(row >= max(last - 1e-12, 1e-15))
+            order = there[np.argsort(-row[there], kind="stable")]
+            enough = int(np.searchsorted(np.cumsum(own[order]), k))
+            if enough < len(order):
+                order = order[row[order] >= row[order[enough]] - 1e-12]
+            out.append((order, row[order], count))
+        return out
 
 
 class Model:
@@ -186,16 +182,14 @@ class Model:
         n, bad = int(self.sizes.sum()) if rows else 0, float(self.toxic.sum())
         self.prior, self.curve = (bad + 1) / (n + 2), None
         if 0 < bad < n and n > 1:
-            votes, labels, counts = [], [], []
-            for at in range(0, len(rows), AT_ONCE):
-                some = [r[:2] for r in rows[at : at + AT_ONCE]]
-                for i, (vector, common) in enumerate(zip(some, self.index.common_parts(some), strict=True), at):
-                    for label, c in ((1.0, self.toxic[i]), (0.0, self.sizes[i] - self.toxic[i])):
-                        if c:
-                            votes.append(self.vote(*vector, without=(i, label), common=common)[0])
-                            labels.append(label)
-                            counts.append(float(c))
-            self.curve = _logistic(np.array([_logit(v) for v in votes]), np.array(labels), np.array(counts))
+            entries, labels = (np.concatenate(x) for x in zip((np.flatnonzero(self.toxic), np.ones(int((self.toxic > 0).sum()))), (np.flatnonzero(self.sizes > self.toxic), np.zeros(int((self.sizes > self.toxic).sum()))), strict=True))
+            counts = np.where(labels > 0, self.toxic[entries], self.sizes[entries] - self.toxic[entries])
+            votes = []
+            for at in range(0, len(entries), AT_ONCE):
+                some = entries[at : at + AT_ONCE]
+                for i, label, near in zip(some, labels[at : at + AT_ONCE], self.index.nearest([rows[i][:2] for i in some], neighbours, some), strict=True):
+                    votes.append(self.vote(near, (i, label)))
+            self.curve = _logistic(np.array([_logit(v) for v in votes]), labels, counts)
 
     def vector(self, terms, counts):
         """The terms that weigh anything, and the unit vector's weights."""
@@ -205,10 +199,11 @@ class Model:
         norm = math.sqrt(float((weights * weights).sum()))
         return (terms[weights > 0], weights[weights > 0] / norm) if norm else (terms[:0], weights[:0])
 
-    def vote(self, terms, weights, without=None, common=None):
+    def vote(self, found, without=None) -> float:
+        """The share of toxic examples among the nearest, by distance; ``without``: an entry and the label of one example of it."""
         import numpy as np
 
-        near, sims, _ = self.index.nearest(terms, weights, self.k, None if without is None else without[0], common)
+        near, sims, _ = found
         sizes, toxic = self.sizes[near].astype(np.float64), self.toxic[near].copy()
         if without is not None:
             mine = near == without[0]
@@ -216,20 +211,19 @@ class Model:
             toxic[mine] -= without[1]
         weight = 1 / (1e-3 + np.maximum(0.0, 1 - sims))
         total = float((weight * sizes).sum())
-        return (float((weight * toxic).sum()) / total if total else self.prior), near, sims
+        return float((weight * toxic).sum()) / total if total else self.prior
 
     def scores(self, texts):
         """For each text (terms, counts): its probability, and up to three nearest (doc_id, cosine, share of toxic)."""
         for at in range(0, len(texts), AT_ONCE):
+            some = texts[at : at + AT_ONCE]
             if self.curve is None:
-                yield from [(self.prior, [])] * len(texts[at : at + AT_ONCE])
+                yield from [(self.prior, [])] * len(some)
                 continue
-            vectors = [self.vector(*x) for x in texts[at : at + AT_ONCE]]
-            for vector, common in zip(vectors, self.index.common_parts(vectors), strict=True):
-                v, near, sims = self.vote(*vector, common=common)
+            for found in self.index.nearest([self.vector(*x) for x in some], self.k):
                 a, b = self.curve
-                evidence = [(self.first[i], float(s), float(self.toxic[i] / self.sizes[i])) for i, s in zip(near[:3], sims[:3], strict=True)]
-                yield 1 / (1 + math.exp(-(a * _logit(v) + b))), evidence
+                evidence = [(self.first[i], float(s), float(self.toxic[i] / self.sizes[i])) for i, s in zip(found[0][:3], found[1][:3], strict=True)]
+                yield 1 / (1 + math.exp(-(a * _logit(self.vote(found)) + b))), evidence
 
 
 def _logit(p: float) -> float:

@@ -242,7 +242,7 @@ def conversation_rows():
 
 def test_chat_round_trip_and_budgets(spark):
     made = conversation_rows()
-    turns = spark.createDataFrame(made, "conv_id long, turn long, role string, text string").withColumnRenamed("extra", "tokens")
+    turns = spark.createDataFrame(made, "conv_id long, turn long, role string, text string").selectExpr("*", "'t' AS tokens", "1 AS window", "'b' AS before", "0 AS pos", "'l' AS lead")
     laid = chat_windows.windows(turns, budget=120, history=30)
     got = {r.conv_id: r for r in chat_windows.read_back(laid).collect()}
     grouped = {}
@@ -350,6 +350,54 @@ def test_recompression_removes_repeats(docs, none, size, window):
     assert recompression.remove_repeats(none).count() == 0
 
 
+@pytest.mark.parametrize("bits", [64, 4, 0])
+def test_rows_are_equal_only_if_all_columns_are(bits):
+    rng = np.random.default_rng(bits)
+    table = rng.integers(0, 3, (4, 500)).astype(np.uint64)
+    hashed = recompression._hash_columns(lambda j: table[j], 4, 500) >> np.uint64(64 - bits) if bits else np.zeros(500, np.uint64)
+    order, new = recompression.same_rows(lambda j: table[j], 4, hashed)
+    group = recompression._groups(order, new)
+    rows = list(map(tuple, table.T.tolist()))
+    assert new.sum() == len(set(rows)) and len(set(zip(rows, group.tolist(), strict=True))) == len(set(rows))
+
+
+def test_recompression_names_are_consistent():
+    rng = random.Random(3)
+    passage = [rng.randrange(50) for _ in range(40)]
+    texts = [[rng.randrange(50) for _ in range(k)] + passage + [rng.randrange(50) for _ in range(7)] for k in (0, 3, 11)]
+    words, docs = np.array([w for t in texts for w in t], np.uint64), np.repeat(np.arange(3), [len(t) for t in texts])
+    starts = np.arange(len(words), dtype=np.int64)
+    level, names, known = recompression.Level(words, docs, starts, starts + 1), 50, {}
+    levels = [level]
+    for _ in range(2):
+        rounded = recompression.compress(levels[-1])
+        for part in map(tuple, rounded.parts.T.tolist()):
+            if part not in known:
+                known[part], names = names, names + 1
+        levels.append(rounded.named(np.array([known[p] for p in map(tuple, rounded.parts.T.tolist())], np.uint64)))
+    assert len(levels[2].names) < len(levels[1].names) < len(words)
+    # a symbol whose stretch lies within the passage is found at the same place in every copy of it
+    at = [len(t) - 7 - 40 for t in texts]
+    firsts = np.cumsum([0, *(len(t) for t in texts)])[:3] + at
+    for level in levels:
+        inside = [{(int(n), int(a - f), int(b - f)) for n, a, b, d in zip(level.names, level.low, level.high, level.docs, strict=True) if d == k and a >= f and b <= f + 40} for k, f in enumerate(firsts)]
+        assert inside[0] == inside[1] == inside[2] and inside[0]
+    anchors, whole = recompression.anchors(levels, 13)
+    copies = [anchors[f : f + 28].tolist() for f in firsts]
+    assert copies[0] == copies[1] == copies[2] and whole.sum() == sum(len(t) - 12 for t in texts)
+
+
+def test_recompression_with_ids_of_other_types(spark):
+    rng = random.Random(2)
+    passage = " ".join(f"w{rng.randrange(10**6)}" for _ in range(30))
+    rows = [("b", "x " + passage), ("a", passage + " y"), (None, passage), ("c", None), ("aa", "")]
+    frame = spark.createDataFrame(rows, "doc_id string, text string")
+    got = {r.doc_id: (r.n_words, r.n_removed, bytes(r.kept).decode()) for r in recompression.remove_repeats(frame).collect()}
+    assert got == {"b": (31, 30, "x"), "a": (31, 0, passage + " y"), None: (30, 30, ""), "c": (0, 0, ""), "aa": (0, 0, "")}
+    clash = frame.selectExpr("length(doc_id) + ascii(doc_id) AS order_id", "text", "doc_id AS chunk", "'k' AS rank", "'z' AS _id")
+    assert sorted(r.n_removed for r in recompression.remove_repeats(clash, id_col="order_id").collect()) == [0, 0, 0, 30, 30]
+
+
 def test_recompression_of_runs_and_few_words(spark):
     rng = random.Random(8)
     texts = ["a " * 50, "a " * 70, "a " * 20 + "b " * 20, "a " * 13, *(" ".join(rng.choice("ab") for _ in range(rng.randrange(10, 60))) for _ in range(60))]
@@ -374,13 +422,14 @@ def test_block_max_index_is_exact():
         vectors.append((terms, weights / (np.linalg.norm(weights) or 1)))
     vectors.sort(key=lambda v: tuple(v[0]))
     sizes = rng.integers(1, 4, 300)
-    index = toxicity.BlockMaxIndex(vectors, sizes, 40, block=8)
+    index = toxicity.BlockMaxIndex(vectors, sizes, 40, block=8, dense=0.1)
+    assert 0 < len(index.common) < 40
     dense = np.zeros((300, 40))
     for i, (t, w) in enumerate(vectors):
         dense[i, t] = w
     skipped = 0
     for q in range(0, 300, 7):
-        near, sims, opened = index.nearest(*vectors[q], 5)
+        near, sims, opened = index.nearest([vectors[q], vectors[q - 1]], 5)[0]
         exact = dense @ dense[q]
         order = np.argsort(-exact, kind="stable")
         order = order[exact[order] > 0]
@@ -390,7 +439,7 @@ def test_block_max_index_is_exact():
         assert np.allclose(sims, exact[near])
         skipped += opened < 38
     assert skipped
-    assert len(index.nearest(np.array([99]), np.array([1.0]), 5)[0]) == 0
+    assert len(index.nearest([(np.array([99]), np.array([1.0]))], 5)[0][0]) == 0
 
 
 def brute_toxicity(texts, labels, k=15):

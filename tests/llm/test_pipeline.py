@@ -79,3 +79,30 @@ def test_near_dedup_stage_against_all_pairs(spark):
     texts = {r.doc_id: r.text for r in docs.collect()}
     kept = [r.doc_id for r in corpus_pipeline.drop_near_copies(spark, docs, SF).collect()]
     assert sorted(kept) == sorted(brute_kept(texts))
+
+
+AWKWARD = "doc_id long, text string, lang string, source string, n_chars long, key string, chance double, _key string, score double"
+
+
+def test_stages_cope_with_awkward_rows(spark, tmp_path):
+    rng = random.Random(21)
+    prose = lambda n: " ".join(f"{rng.choice('abcdefgh')}{rng.randrange(400)}" for _ in range(n))
+    long, first, other = prose(30_000), prose(120), prose(120)
+    made = [(1, None, None, None, None), (2, "", "en", "s", 0), (2, "", "en", "s", 0), (None, first, "en", None, 1), (None, other, None, "s", 2), (None, other, None, "s", 2), (5, prose(90), "en", "s", 3), (5, prose(90), "en", "s", 4), (6, long, "en", "s", 5)]
+    made += [(100 + i, prose(60) + (" vile nasty awful" if i % 4 == 0 else ""), "en", "s", 60) for i in range(120)] + [(400, edited(rng, first, 2), "en", "s", 1)]
+    docs = spark.createDataFrame([(*r, "k", 0.5, "x", 0.1) for r in made], AWKWARD)
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    labels = spark.createDataFrame([(100 + i, 1, int(i % 4 == 0)) for i in range(120)], "doc_id long, quality int, toxic int")
+    labels.write.parquet(f"{tmp_path}/labels.parquet")
+    sf = str(tmp_path)
+    clean = corpus_pipeline.drop_toxic(spark, docs, sf)
+    kept = [(r.doc_id, r.text) for r in clean.collect()]
+    assert clean.columns == list(corpus_pipeline.COLUMNS) and not any("vile nasty" in (t or "") for _, t in kept) and len(kept) >= len(made) - 34
+    once = corpus_pipeline.drop_copies(spark, docs, sf)
+    assert sorted((r.text or "") for r in once.collect()) == sorted({r[1] or "" for r in made})
+    near = [(r.doc_id, r.text) for r in corpus_pipeline.drop_near_copies(spark, once, sf).collect()]
+    assert (None, first) not in near and (None, other) in near and sum(i == 5 for i, _ in near) == 2 and (6, long) in near and len(near) == once.count() - 1
+    assert corpus_pipeline.run(spark, sf).count() > 0
+    none = docs.where("false")
+    for _, stage in corpus_pipeline.STAGES:
+        assert stage(spark, none, sf).count() == 0
