@@ -44,6 +44,15 @@ def w1_staged(spark: SparkSession, sf_dir: str, k: int) -> DataFrame:
     return _hits(spark, sf_dir, lambda d, s: match.staged_literals(d, relax.prefix(s, k, short="tier")))
 
 
+def w1_rolling_staged(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _hits(spark, sf_dir, lambda d, s: match.staged_literals(d, relax.prefix(s, 32, short="tier"), engine="rolling"))
+
+
+def w1_joined_staged(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The way of an index that is too large to be sent: minimizers, and windows for short literals."""
+    return _hits(spark, sf_dir, lambda d, s: match.staged_literals(d, relax.prefix(s, 32, short="tier"), engine="joined"))
+
+
 def w1_relaxed_random32(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _hits(spark, sf_dir, lambda d, s: match.relaxed(d, relax.random_window(s, 32)))
 
@@ -202,6 +211,11 @@ def w7_docindex(spark: SparkSession, sf_dir: str, n: int) -> DataFrame:
     return _hits(spark, sf_dir, lambda d, s: docindex.run(d, s, n))
 
 
+def w7_docindex_kept(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The index of all batches kept in memory instead of written: an ablation."""
+    return _hits(spark, sf_dir, lambda d, s: docindex.run(d, s, 250, keep=True))
+
+
 def w7_docindex_batches(spark: SparkSession, sf_dir: str) -> DataFrame:
     return docindex.batches(documents(spark, sf_dir), 250).select(F.col("batch").cast("long").alias("batch"), "n_docs", F.round("mean_wait", 6).alias("mean_wait"))
 
@@ -325,8 +339,8 @@ def rebalance_rounds(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (
-    w1_naive, w1_indexed_trie, w1_indexed_gram, w1_relaxed_random32, w1_relaxed_rarest32, w1_relaxed_gram32, w1_relaxed_trie32, w1_staged_gram32, w1_minimizer_staged, w1_partially_staged, w1_auto_staged, w1_bytes32, w1_short_literals, w1_raw_bytes,
-    w2_sweep, w3_footprint, w4_capacity, w4_evaluations, w5_pack, w5_trie_nodes_by_policy, w5_sharded_equals, w6_stage2_per_doc, w7_docindex_batches, w7_delay, w8_collision_hist, w8_collision_top,
+    w1_naive, w1_indexed_trie, w1_indexed_gram, w1_rolling_staged, w1_joined_staged, w1_relaxed_random32, w1_relaxed_rarest32, w1_relaxed_gram32, w1_relaxed_trie32, w1_staged_gram32, w1_minimizer_staged, w1_partially_staged, w1_auto_staged, w1_bytes32, w1_short_literals, w1_raw_bytes,
+    w2_sweep, w3_footprint, w4_capacity, w4_evaluations, w5_pack, w5_trie_nodes_by_policy, w5_sharded_equals, w6_stage2_per_doc, w7_docindex_kept, w7_docindex_batches, w7_delay, w8_collision_hist, w8_collision_top,
     w9_blacklist_collisions, w9_hot, w9_reselected, w9_staged_after_blacklist, w9_node_load, w9_anomalous, w9_node_curve, w9_imbalance, rebalance_once, rebalance_rounds,
 )}
 QUERIES |= {f"w1_relaxed_p{k}": partial(w1_relaxed, k=k) for k in KS} | {f"w1_staged_p{k}": partial(w1_staged, k=k) for k in KS}
@@ -394,7 +408,7 @@ post AS (SELECT DISTINCT r, w FROM (SELECT r, unnest(string_split(regexp_replace
 cutw AS (SELECT filter_id, string_split(regexp_replace(s, '[^\\p{{L}}\\p{{N}}]+', ' ', 'g'), ' ') AS ws FROM f),
 each AS (SELECT DISTINCT filter_id, unnest(ws[2:len(ws) - 1]) AS w FROM cutw), inn AS (SELECT filter_id, w, count(*) OVER (PARTITION BY filter_id) AS words FROM each WHERE w <> '')"""
 ORACLES = {
-    **{name: EXACT for name in ("w1_naive", "w1_indexed_trie", "w1_indexed_gram", "w1_staged_gram32", "w1_minimizer_staged", "w1_bytes32", "w9_staged_after_blacklist", *(f"w1_staged_p{k}" for k in KS), *(f"w7_docindex_n{n}" for n in (100, 250, 1000)))},
+    **{name: EXACT for name in ("w1_naive", "w1_indexed_trie", "w1_indexed_gram", "w1_rolling_staged", "w1_joined_staged", "w7_docindex_kept", "w1_staged_gram32", "w1_minimizer_staged", "w1_bytes32", "w9_staged_after_blacklist", *(f"w1_staged_p{k}" for k in KS), *(f"w7_docindex_n{n}" for n in (100, 250, 1000)))},
     **{name: f"{WITH}, {partial_sql(k)} SELECT doc_id, filter_id FROM part" for k in KS for name in (f"w1_relaxed_p{k}",)},
     "w1_relaxed_gram32": f"{WITH}, {partial_sql(32)} SELECT doc_id, filter_id FROM part",
     "w1_relaxed_trie32": f"{WITH}, {partial_sql(32)} SELECT doc_id, filter_id FROM part",
