@@ -284,9 +284,11 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     usable = labels.where(F.col(label_col).isNotNull()).groupBy(F.col("doc_id").alias("_id")).agg(F.max(F.when(F.col(label_col) > 0, 1).otherwise(0)).alias("_label"))
     # ``examples`` rows of an id and a number: a proven bound
     sample = usable.where("_id is not null").orderBy(F.xxhash64("_id"), "_id").limit(examples)
-    held = rows.join(F.broadcast(sample), F.col("doc_id") == F.col("_id")).select("doc_id", "_label", "terms", "counts").distinct().collect()
-    arrays = lambda xs: np.array(xs, np.int64)
-    return Model(idf, [(r["doc_id"], r["_label"], arrays(r["terms"]), arrays(r["counts"])) for r in held], neighbours), rows
+    held = rows.join(F.broadcast(sample), F.col("doc_id") == F.col("_id")).select("doc_id", "_label", "terms", "counts").distinct().toArrow()
+    lists = ([x.values.to_numpy().astype(np.int64) for x in held.column(c)] for c in ("terms", "counts"))
+    known = list(zip(held.column("doc_id").to_pylist(), held.column("_label").to_pylist(), *lists, strict=True))
+    del counted, df, held
+    return Model(idf, known, neighbours), rows
 
 
 def score(model: Model, rows: DataFrame) -> DataFrame:
