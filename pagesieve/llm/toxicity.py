@@ -331,8 +331,8 @@ def judge(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
 
 
 def keep_clean(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", threshold: float = THRESHOLD, **how) -> DataFrame:
-    """The rows of ``docs`` that aren't judged toxic, with all their columns; rows are told apart by id and text."""
-    bad = materialise(_scored(docs, labels, id_col, text_col, label_col, **how).where(F.col("score") >= threshold).select(F.col("doc_id").alias("_bad"), F.col("key").alias("_key")).distinct())
+    """The rows of ``docs`` that aren't judged toxic, with all their columns. A score depends on the text alone, so each row is judged by its own text."""
+    bad = materialise(_scored(docs, labels, id_col, text_col, label_col, **how).where(F.col("score") >= threshold).select(F.col("key").alias("_key")).distinct())
     key = fresh(docs.columns, "key_of_text")
     keyed = docs.withColumn(key, F.xxhash64(F.coalesce(F.col(text_col).cast("string"), F.lit(""))))
-    return keyed.join(bad, (keyed[key] == bad["_key"]) & keyed[id_col].eqNullSafe(bad["_bad"]), "left_anti").drop(key)
+    return keyed.join(bad, keyed[key] == bad["_key"], "left_anti").drop(key)
