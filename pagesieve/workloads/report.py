@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pagesieve.operators import match, metrics, notify, partition, relax, stage
+from pagesieve.operators import match, metrics, notify, partition, relax
 from pagesieve.sources import ingest
 from pagesieve.storage import materialise
 from pagesieve.workloads.apps import _NAMES, _SIGS, html, names, patterns_as_filters, signatures
@@ -87,8 +87,8 @@ def table3_like(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = [("copies", docs, copies.count(), match.relaxed(docs, copies_anchors), match.staged_literals(docs, copies_anchors))]
     for name, over, made in (("names", docs, names(spark, sf_dir)), ("signatures", pages, signatures(spark, sf_dir))):
         filters = materialise(patterns_as_filters(made))
-        partial = materialise(match.partial(over, relax.longest(relax.literals(filters), 32)))
-        rows.append((name, over, filters.count(), partial, stage.verify(partial, over, filters)))
+        partial = match.partial(over, materialise(relax.longest(relax.literals(filters), 32)))
+        rows.append((name, over, filters.count(), partial, match.staged_patterns(over, filters)))
     out = None
     for name, over, n_filters, partial, exact in rows:
         n = over.count()
