@@ -74,6 +74,38 @@ def test_near_copies_against_all_pairs(spark, drawer):
     assert sorted(kept) == sorted(brute_kept(docs)) and len(kept) < len(texts) - 20
 
 
+def test_sketches_bound_the_shingles_of_one_text_only():
+    import numpy as np
+
+    rng = np.random.default_rng(5)
+    for n, cut, more in ((1, 0, 0), (40, 3, 5), (400, 60, 90), (3000, 900, 10)):
+        hashed = np.unique(rng.integers(0, 2**63, n + more, np.uint64))
+        a, b = hashed[:n], hashed[cut:]
+        bits = int(np.unpackbits((near_copies.sketch(a) ^ near_copies.sketch(b)).view(np.uint8)).sum())
+        assert bits <= cut + more and bits % 2 == (cut + more) % 2
+
+
+@pytest.mark.parametrize("most_sent", [0, 1 << 20])
+def test_texts_with_a_common_passage_are_not_paired_off(spark, monkeypatch, most_sent):
+    rng = random.Random(12)
+    passage = " ".join(f"c{i}" for i in range(120))
+    texts = [f"{passage} " + " ".join(f"w{rng.randrange(10**6)}" for _ in range(50)) for _ in range(44)]
+    docs = dict(enumerate([*texts, edited(rng, texts[3], 2), edited(rng, texts[7], 2)]))
+    compared, alike = [], near_copies._alike
+
+    def counting(pairs, *others):
+        compared.append(pairs.count())
+        return alike(pairs, *others)
+
+    monkeypatch.setattr(near_copies, "_alike", counting)
+    monkeypatch.setattr(near_copies, "MOST_SENT", most_sent, raising=False)
+    frame = spark.createDataFrame(list(docs.items()), "doc_id long, text string")
+    kept = [r.doc_id for r in near_copies.keep_one(frame).collect()]
+    assert sorted(kept) == sorted(brute_kept(docs)) == list(range(44))
+    # of 1035 pairs, 2 of them near copies
+    assert sum(compared) < 100
+
+
 def test_near_dedup_stage_against_all_pairs(spark):
     docs = corpus_pipeline.drop_copies(spark, spark.read.parquet(f"{SF}/documents.parquet"), SF)
     texts = {r.doc_id: r.text for r in docs.collect()}
